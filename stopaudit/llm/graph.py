@@ -1,0 +1,41 @@
+"""Connected components by alternating star contraction, in DataFrame operations."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from stopaudit.llm.common import cut
+
+
+def _stars(edges: DataFrame, large: bool) -> DataFrame:
+    """One contraction: neighbours of a node (larger ones, or the smaller ones and itself) go to its smallest neighbour."""
+    both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))) if large else edges
+    lowest = both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("k"), F.least("a", "m").alias("m"))
+    joined = both.join(lowest, both.a == lowest.k).select("a", "b", "m")
+    if large:
+        moved = joined.where(F.col("b") > F.col("a")).select(F.col("b").alias("a"), F.col("m").alias("b"))
+    else:
+        moved = joined.select(F.explode(F.array(F.struct(F.col("a").alias("a"), F.col("m").alias("b")), F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("e")).select("e.*")
+    return moved.where(F.col("a") != F.col("b")).distinct()
+
+
+def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
+    """(node, component) for every node of the links (a, b): the smallest node reached.
+
+    Rounds grow with the logarithm of the longest chain; each is cut by a checkpoint, and only a count
+    and a checksum reach the driver.
+    """
+    edges = links.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where(F.col("a") != F.col("b")).distinct()
+    edges = cut(edges)
+    seen = None
+    for _ in range(most_rounds):
+        edges = cut(_stars(_stars(edges, large=True), large=False))
+        state = edges.agg(F.count(F.lit(1)).alias("n"), F.sum(F.pmod(F.xxhash64("a", "b"), F.lit(1 << 40))).alias("s")).first()
+        if state == seen:
+            break
+        seen = state
+    else:
+        raise RuntimeError("components did not settle")
+    roots = edges.select(F.col("b").alias("node"), F.col("b").alias("component")).distinct()
+    return edges.select(F.col("a").alias("node"), F.col("b").alias("component")).unionByName(roots)

@@ -16,12 +16,25 @@ def byte_vocabulary() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
+def op3_language_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from stopaudit.llm.language import fit_language, identify
+
+    docs = load(spark, sf_dir, "documents", "doc_id", "text", "lang")
+    return identify(docs, fit_language(docs))
+
+
 def op5_minimax_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     from stopaudit.llm.shards import minimax_shards
 
     return minimax_shards(load(spark, sf_dir, "documents", "doc_id", "text"), shards=24)
 
 
+def op6_simhash_components(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from stopaudit.llm.simhash import simhash_components
+
+    return simhash_components(load(spark, sf_dir, "documents", "doc_id", "text"), words=3, radius=3)
+
+
 def op8_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     from stopaudit.llm.token_files import token_files
 
@@ -34,9 +47,16 @@ def op9_bpe_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_decode(load(spark, sf_dir, "documents", "doc_id", "text"), byte_vocabulary())
 
 
+def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from stopaudit.llm.toxicity import fit_toxicity, score_toxicity
+
+    docs = load(spark, sf_dir, "documents", "doc_id", "text")
+    return score_toxicity(docs, fit_toxicity(docs, load(spark, sf_dir, "labels", "doc_id", "toxic")))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     """Query of each operator."""
-    found = [op5_minimax_shards, op8_token_files, op9_bpe_roundtrip]
+    found = [op3_language_spans, op5_minimax_shards, op6_simhash_components, op8_token_files, op9_bpe_roundtrip, op10_toxicity]
     return {f.__name__: f for f in found}
 
 
