@@ -16,6 +16,12 @@ def byte_vocabulary() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
+def op2_robust_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from stopaudit.llm.quality import quality
+
+    return quality(load(spark, sf_dir, "documents", "doc_id", "text", "lang", "source"))
+
+
 def op3_language_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
     from stopaudit.llm.language import fit_language, identify
 
@@ -56,7 +62,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     """Query of each operator."""
-    found = [op3_language_spans, op5_minimax_shards, op6_simhash_components, op8_token_files, op9_bpe_roundtrip, op10_toxicity]
+    found = [op2_robust_quality, op3_language_spans, op5_minimax_shards, op6_simhash_components, op8_token_files, op9_bpe_roundtrip, op10_toxicity]
     return {f.__name__: f for f in found}
 
 
