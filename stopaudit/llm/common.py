@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import re
 import tempfile
+import uuid
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -66,3 +67,16 @@ def slices(batch: pa.RecordBatch, column: str, most_bytes: int = 8 << 20) -> Ite
 def sql_text(source: str) -> str:
     """Collapse the white space of a query text."""
     return re.sub(r"\s+", " ", source).strip()
+
+
+def store(df: DataFrame, name: str) -> DataFrame:
+    """Write an intermediate table to the shared folder and read it back; it goes when the driver ends.
+
+    For tables too large for ``cut``: columns are compressed and pruned on reading.
+    """
+    spark = df.sparkSession
+    path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    folder = spark._jvm.org.apache.hadoop.fs.Path(path)
+    folder.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(folder)
+    return spark.read.parquet(path)

@@ -29,6 +29,12 @@ def op3_language_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return identify(docs, fit_language(docs))
 
 
+def op4_repeated_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from stopaudit.llm.substrings import remove_repeats
+
+    return remove_repeats(load(spark, sf_dir, "documents", "doc_id", "text"), window=35)
+
+
 def op5_minimax_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     from stopaudit.llm.shards import minimax_shards
 
@@ -62,7 +68,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     """Query of each operator."""
-    found = [op2_robust_quality, op3_language_spans, op5_minimax_shards, op6_simhash_components, op8_token_files, op9_bpe_roundtrip, op10_toxicity]
+    found = [op2_robust_quality, op3_language_spans, op4_repeated_passages, op5_minimax_shards, op6_simhash_components, op8_token_files, op9_bpe_roundtrip, op10_toxicity]
     return {f.__name__: f for f in found}
 
 
