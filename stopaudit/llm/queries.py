@@ -47,6 +47,12 @@ def op6_simhash_components(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash_components(load(spark, sf_dir, "documents", "doc_id", "text"), words=3, radius=3)
 
 
+def op7_benchmark_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from stopaudit.llm.decontaminate import find_leaks
+
+    return find_leaks(load(spark, sf_dir, "documents", "doc_id", "text"), load(spark, sf_dir, "benchmark", "item_id", "text"))
+
+
 def op8_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     from stopaudit.llm.token_files import token_files
 
@@ -68,7 +74,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     """Query of each operator."""
-    found = [op2_robust_quality, op3_language_spans, op4_repeated_passages, op5_minimax_shards, op6_simhash_components, op8_token_files, op9_bpe_roundtrip, op10_toxicity]
+    found = [op2_robust_quality, op3_language_spans, op4_repeated_passages, op5_minimax_shards, op6_simhash_components, op7_benchmark_leaks, op8_token_files, op9_bpe_roundtrip, op10_toxicity]
     return {f.__name__: f for f in found}
 
 
