@@ -16,6 +16,12 @@ def byte_vocabulary() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
+def op1_template_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from stopaudit.llm.html import extract_pages
+
+    return extract_pages(load(spark, sf_dir, "pages", "page_id", "url", "html"))
+
+
 def op2_robust_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     from stopaudit.llm.quality import quality
 
@@ -74,7 +80,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     """Query of each operator."""
-    found = [op2_robust_quality, op3_language_spans, op4_repeated_passages, op5_minimax_shards, op6_simhash_components, op7_benchmark_leaks, op8_token_files, op9_bpe_roundtrip, op10_toxicity]
+    found = [op1_template_extraction, op2_robust_quality, op3_language_spans, op4_repeated_passages, op5_minimax_shards, op6_simhash_components, op7_benchmark_leaks, op8_token_files, op9_bpe_roundtrip, op10_toxicity]
     return {f.__name__: f for f in found}
 
 
