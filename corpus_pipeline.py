@@ -1,13 +1,64 @@
-"""Training-data pipeline: stages in order, each written as Parquet and read again by the next."""
+"""Training-data pipeline: stages in order, each written as Parquet and read again by the next.
+
+toxic documents go; of near copies one document stays; passages that repeat are removed from the texts;
+documents with benchmark passages go; the rest is encoded and checked by decoding.
+"""
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 
-STAGES: list = []
+from stopaudit.llm.bpe import encode_documents
+from stopaudit.llm.common import drop_keys, load, shared_folder
+from stopaudit.llm.decontaminate import find_leaks
+from stopaudit.llm.queries import byte_vocabulary
+from stopaudit.llm.simhash import drop_near_duplicates
+from stopaudit.llm.substrings import cut_repeats
+from stopaudit.llm.toxicity import drop_toxic, fit_toxicity
+
+COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+
+
+def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the classifier does not call toxic; it learns from the labels of these documents."""
+    model = fit_toxicity(docs, load(spark, sf_dir, "labels", "doc_id", "toxic"))
+    return drop_toxic(docs, model)
+
+
+def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near copies: five-word shingles, similarity 0.8."""
+    return drop_near_duplicates(docs, words=5, similarity=0.8)
+
+
+def repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Texts without the passages that occur more than once."""
+    return cut_repeats(docs, window=35)
+
+
+def leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents without benchmark passages."""
+    found = find_leaks(docs, load(spark, sf_dir, "benchmark", "item_id", "text"))
+    return drop_keys(docs, found.where("doc_id is not null").select("doc_id").distinct())
+
+
+def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Token ids of every document, and whether they decode to its text."""
+    return encode_documents(docs, byte_vocabulary())
+
+
+STAGES = [("toxicity", toxicity), ("simhash near copies", near_copies), ("substring repeats", repeats), ("benchmark leaks", leaks), ("bpe encoding", encode)]
+
+#: Training, fingerprints and automata have no SQL form: tested against brute force instead.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Apply the stages to documents."""
-    raise NotImplementedError
+    folder = f"{shared_folder(spark)}/pipeline-{uuid.uuid4().hex}"
+    docs = load(spark, sf_dir, "documents", *COLUMNS)
+    for i, (_, stage) in enumerate(STAGES):
+        stage(spark, docs, sf_dir).write.parquet(f"{folder}/{i}")
+        docs = spark.read.parquet(f"{folder}/{i}")
+    return docs

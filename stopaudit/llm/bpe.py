@@ -143,7 +143,7 @@ class Vocabulary:
 class Encoder:
     """Whole texts: special tokens first, then pieces, each encoded once while it stays in the cache."""
 
-    def __init__(self, path: str, cache_size: int = 500_000):
+    def __init__(self, path: str, cache_size: int = 1_000_000):
         self.vocabulary = Vocabulary(path)
         self.cache: dict[str, bytes] = {}
         self.cache_size = cache_size
@@ -173,6 +173,16 @@ class Encoder:
         return own.join(self._with_special(part, names[1:]) if part else b"" for part in text.split(names[0]))
 
 
+_encoders: dict[str, Encoder] = {}
+
+
+def worker_encoder(path: str) -> Encoder:
+    """The encoder of this worker process; what it has met serves all its tasks."""
+    if path not in _encoders:
+        _encoders[path] = Encoder(path)
+    return _encoders[path]
+
+
 def encode_decode(docs: DataFrame, tokenizer_path: str, key: str = "doc_id", text: str = "text") -> DataFrame:
     """Per document: number of ids, digest of the ids in decimal, digest of the text decoded from them.
 
@@ -180,7 +190,7 @@ def encode_decode(docs: DataFrame, tokenizer_path: str, key: str = "doc_id", tex
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = Encoder(tokenizer_path)
+        encode = worker_encoder(tokenizer_path)
         vocabulary = encode.vocabulary
         numerals = [b"%d," % i for i in range(len(vocabulary.tokens))]
         digits = np.frombuffer(b"".join(numerals), np.uint8)
@@ -202,15 +212,18 @@ def encode_decode(docs: DataFrame, tokenizer_path: str, key: str = "doc_id", tex
     return rows.mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
 
 
-def encode_column(docs: DataFrame, tokenizer_path: str, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """Per document its ids as an array, for users who want the ids themselves."""
+def encode_documents(docs: DataFrame, tokenizer_path: str, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """Per document its ids, their number, and whether decoding them gives the text back."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = Encoder(tokenizer_path)
+        encode = worker_encoder(tokenizer_path)
         for batch in batches:
             for some in slices(batch, "text"):
-                ids = [encode(t or "").astype(np.int32) for t in some["text"].to_pylist()]
-                yield pa.RecordBatch.from_arrays([some["key"], pa.array(ids, pa.list_(pa.int32()))], ["doc_id", "ids"])
+                texts = [t or "" for t in some["text"].to_pylist()]
+                ids = [encode(t) for t in texts]
+                same = [encode.vocabulary.decode(x) == t for x, t in zip(ids, texts, strict=True)]
+                columns = [some["key"], pa.array([len(x) for x in ids], pa.int64()), pa.array([x.astype(np.int32) for x in ids], pa.list_(pa.int32())), pa.array(same)]
+                yield pa.RecordBatch.from_arrays(columns, ["doc_id", "n_tokens", "ids", "decoded_same"])
 
     rows = docs.select(F.col(key).cast("long").alias("key"), F.col(text).cast("string").alias("text"))
-    return rows.mapInArrow(run, "doc_id long, ids array<int>")
+    return rows.mapInArrow(run, "doc_id long, n_tokens long, ids array<int>, decoded_same boolean")

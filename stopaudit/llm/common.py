@@ -80,3 +80,10 @@ def store(df: DataFrame, name: str) -> DataFrame:
     folder = spark._jvm.org.apache.hadoop.fs.Path(path)
     folder.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(folder)
     return spark.read.parquet(path)
+
+
+def drop_keys(docs: DataFrame, keys: DataFrame, key: str = "doc_id", most_broadcast: int = 1_000_000) -> DataFrame:
+    """Rows whose key is not among the keys. Up to ``most_broadcast`` keys go to the rows, else both are shuffled."""
+    keys = cut(keys.select(key))
+    few = keys.count() <= most_broadcast
+    return docs.join(F.broadcast(keys) if few else keys, key, "left_anti").select(*docs.columns)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 
 import numpy as np
 
@@ -57,6 +57,7 @@ class WordScores:
     def clear(self) -> None:
         self.at: dict[str, int] = {}
         self.scores = np.zeros((1 << 14, self.weights.shape[1]), np.float32)
+        self.letters = np.zeros(1 << 14, np.int32)
 
     def reserve(self, words: set[str]) -> list[str]:
         """Make sure that the words have scores; returns those that are new."""
@@ -68,14 +69,35 @@ class WordScores:
         n, start = len(new), len(self.at)
         while start + n > len(self.scores):
             self.scores = np.concatenate([self.scores, np.zeros_like(self.scores)])
+            self.letters = np.concatenate([self.letters, np.zeros_like(self.letters)])
         for a in range(0, n, 20_000):
             some = new[a : a + 20_000]
             bucket, owner = word_ngrams(some, self.sizes, self.bits)
             for k in range(self.weights.shape[1]):
                 self.scores[start + a : start + a + len(some), k] = np.bincount(owner, self.weights[bucket, k], len(some))
+        self.finish(new, start)
         self.at.update(zip(new, range(start, start + n), strict=True))
         return new
 
+    def finish(self, new: list[str], start: int) -> None:
+        """What a user of the table adds for rows from ``start`` on."""
+
+    def split(self, texts: Sequence[str | None], most: int = 1 << 18) -> Iterator[list[str]]:
+        """Lower-cased words of each text; words not met before are worked out for many texts at once."""
+        group: list[list[str]] = []
+        met: set[str] = set()
+        size = 0
+        for text in texts:
+            group.append(text.lower().split() if text else [])
+            met.update(group[-1])
+            size += len(group[-1])
+            if size > most >> 3:
+                self.reserve(met)
+                yield from group
+                group, met, size = [], set(), 0
+        self.reserve(met)
+        yield from group
+
     def rows(self, words: list[str]) -> np.ndarray:
         """Row numbers in ``scores`` of words that have been reserved."""
         return np.fromiter(map(self.at.__getitem__, words), np.int64, len(words))

@@ -24,6 +24,7 @@ than a shingle are one shingle. Null keys take part, but never name a component
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from itertools import combinations
 
@@ -34,7 +35,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from stopaudit.llm.common import cut, split_words
+from stopaudit.llm.common import cut, drop_keys, split_words
 from stopaudit.llm.graph import components
 
 FULL = np.uint64(0xFFFFFFFFFFFFFFFF)
@@ -56,14 +57,18 @@ def shingle_hashes(text: str | None, words: int, seed: int = 42) -> np.ndarray:
     return np.fromiter((digest(s, seed) for s in shingles), np.uint64, len(shingles))
 
 
+_LANES = np.arange(8) * 256
+_BITS_OF_BYTE = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1, bitorder="little").astype(np.int64)
+
+
 def majority_bits(hashes: np.ndarray) -> int:
-    """Word whose bits are set in over half of the hashes."""
+    """Word whose bits are set in over half of the hashes; bits are counted through a histogram of bytes."""
     if not len(hashes):
         return 0
-    count = np.zeros(64, np.int64)
+    bytes_ = np.zeros(2048, np.int64)
     for a in range(0, len(hashes), 1 << 14):
-        bits = np.unpackbits(hashes[a : a + (1 << 14)].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
-        count += bits.sum(axis=0, dtype=np.int64)
+        bytes_ += np.bincount((hashes[a : a + (1 << 14)].view(np.uint8).reshape(-1, 8) + _LANES).ravel(), minlength=2048)
+    count = (bytes_.reshape(8, 256) @ _BITS_OF_BYTE).ravel()
     return int(np.packbits(2 * count > len(hashes), bitorder="little").view(np.uint64)[0])
 
 
@@ -244,22 +249,37 @@ def exact_tables(radius: int) -> list[Column]:
     return [F.xxhash64(F.lit(t), _bits("words", edges[i], edges[i + 1]), _bits("words", edges[j], edges[j + 1])) for t, (i, j) in enumerate(tables)]
 
 
+def exact_parts(radius: int) -> list[Column]:
+    """Parts of 64 bits of which pairs within the radius share one at least."""
+    edges = _edges_of(64, radius + 1)
+    return [_bits("words", edges[i], edges[i + 1]) for i in range(radius + 1)]
+
+
 def banded_tables(width: int, band_bits: int) -> list[Column]:
     """Bucket keys for wide fingerprints: bands of adjacent bits. Pairs that agree on no band are missed."""
     n = 64 * width // band_bits
     return [F.xxhash64(F.lit(t), _bits("words", t * band_bits, (t + 1) * band_bits)) for t in range(n)]
 
 
-def similar_links(prints: DataFrame, tables: list[Column], radius: int, width: int, most: int = 4096) -> DataFrame:
-    """Links (a, b), b smaller, between nodes of distinct fingerprints (``node``, ``words``)."""
-    rows = prints.select("node", "words", F.explode(F.array(*tables)).alias("bucket"))
-    crowded = rows.groupBy("bucket").count().where(F.col("count") > most).select("bucket", F.lit(True).alias("crowded"))
-    rows = rows.join(crowded, "bucket", "left")
-    edges = _edges_of(64 * width, radius + 1)
-    parts = F.array(*[F.xxhash64("bucket", F.lit(i), _bits("words", edges[i], edges[i + 1])) for i in range(radius + 1)])
-    rows = rows.select("node", "words", F.explode(F.when(F.col("crowded"), parts).otherwise(F.array("bucket"))).alias("bucket"))
+def banded_parts(width: int, n: int = 8, bits: int = 12) -> list[Column]:
+    """Further bands, from other places, that split crowded buckets of wide fingerprints."""
+    step = 64 * width // n
+    return [_bits("words", i * step + 7, i * step + 7 + bits) for i in range(n)]
+
+
+def similar_links(prints: DataFrame, tables: list[Column], parts: list[Column], radius: int, compared: int, most: int = 4096) -> DataFrame:
+    """Links (a, b), b smaller, between nodes of distinct fingerprints (``node``, ``words``).
+
+    Distances are taken over the first ``compared`` words of a fingerprint.
+    """
+    bucket = F.explode(F.array(*tables)).alias("bucket")
+    crowded = cut(prints.select(bucket).groupBy("bucket").count().where(F.col("count") > most).select("bucket", F.lit(True).alias("crowded")))
+    few = crowded.count() <= 200_000
+    rows = prints.select("node", "words", bucket).join(F.broadcast(crowded) if few else crowded, "bucket", "left")
+    split = F.array(*[F.xxhash64("bucket", F.lit(i), p) for i, p in enumerate(parts)])
+    rows = rows.select("node", F.slice("words", 1, compared).alias("words"), F.explode(F.when(F.col("crowded"), split).otherwise(F.array("bucket"))).alias("bucket"))
     rows = rows.repartition("bucket").sortWithinPartitions("bucket", "node")
-    return rows.mapInArrow(_link_partition(radius, width), "a long, b long").distinct()
+    return rows.mapInArrow(_link_partition(radius, compared), "a long, b long").distinct()
 
 
 def fingerprint_table(docs: DataFrame, words: int = 3, width: int = 1, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -267,16 +287,46 @@ def fingerprint_table(docs: DataFrame, words: int = 3, width: int = 1, key: str
     return docs.select(F.col(key).cast("long").alias("doc_id"), fingerprint_column(F.col(text).cast("string"), words, width).alias("words"))
 
 
-def near_duplicates(prints: DataFrame, radius: int = 3, width: int = 1, tables: list[Column] | None = None) -> DataFrame:
+def near_duplicates(prints: DataFrame, radius: int = 3, compared: int = 1, tables: list[Column] | None = None, parts: list[Column] | None = None) -> DataFrame:
     """Component of every document of a fingerprint table: the smallest key that links reach."""
     distinct = cut(prints.groupBy("words").agg(F.min("doc_id").alias("node")))
-    tables = tables or exact_tables(radius)
     named = distinct.where(F.col("node").isNotNull())
-    reached = components(similar_links(named, tables, radius, width))
-    classes = distinct.join(reached, "node", "left").select("words", F.coalesce("component", "node").alias("component_id"))
+    links = similar_links(named, tables or exact_tables(radius), parts or exact_parts(radius), radius, compared)
+    classes = distinct.join(components(links), "node", "left").select("words", F.coalesce("component", "node").alias("component_id"))
     return prints.join(classes, "words", "left")
 
 
+def drop_near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8, width: int = 8, compared: int = 4, slack: float = 0.03) -> DataFrame:
+    """One document of each group of near copies, the one with the smallest key; rows and columns as they are.
+
+    For shingle sets of that Jaccard similarity, a bit differs with probability acos(2s / (1 + s)) / pi.
+    The radius is that share of the compared bits, and ``slack`` for the spread of the estimate. Pairs
+    that far apart share no exact blocks, so candidates agree on a band of bits; the bands are as narrow
+    as the number of documents allows (a bucket holds a handful of unrelated ones), which makes them a
+    probabilistic search. Recall at the similarity itself is about nine in ten, and rises quickly with it.
+    """
+    prints = cut(fingerprint_table(docs, words, width))
+    n = prints.count()
+    band = min(24, max(16, n.bit_length() - 2))
+    radius = int(64 * compared * (math.acos(2 * similarity / (1 + similarity)) / math.pi + slack))
+    found = cut(near_duplicates(prints, radius, compared, banded_tables(width, band), banded_parts(width)).select("doc_id", "component_id"))
+    kept = drop_keys(docs, found.where((F.col("doc_id") != F.col("component_id"))).select("doc_id").distinct())
+    kept = kept.where(F.col("doc_id").isNotNull()).unionByName(_without_key(kept, found))
+    again = cut(found.groupBy("doc_id").count().where((F.col("count") > 1) & F.col("doc_id").isNotNull()).select("doc_id"))
+    if again.isEmpty():
+        return kept
+    # repeated keys: equal or not, one row of a key stays if its component says so
+    once = kept.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    return drop_keys(kept, again).unionByName(once.select(*kept.columns))
+
+
+def _without_key(docs: DataFrame, found: DataFrame) -> DataFrame:
+    """Rows without a key stay unless all of them have a copy with one."""
+    lost = found.where(F.col("doc_id").isNull()).agg(F.count(F.lit(1)).alias("n"), F.count("component_id").alias("named")).first()
+    rows = docs.where(F.col("doc_id").isNull())
+    return rows if lost.n != lost.named else rows.limit(0)
+
+
 def simhash_components(docs: DataFrame, words: int = 3, radius: int = 3) -> DataFrame:
     """Per document: fingerprint as 16 hexadecimal digits and its component."""
     prints = cut(fingerprint_table(docs, words))

@@ -27,9 +27,11 @@ occurrences of their own. Null keys are carried through.
 from __future__ import annotations
 
 import hashlib
+import re
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
@@ -263,3 +265,32 @@ def remove_repeats(docs: DataFrame, window: int = 35, **options) -> DataFrame:
     """Per document: words, words removed, digest of what is kept."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     return with_spans(rows, window, **options).select("doc_id", "text", "spans").mapInArrow(_digest, "doc_id long, n_words long, n_removed long, kept_sha256 string")
+
+
+WORD_RUN = re.compile(rb"[^\x20\x09-\x0D]+[\x20\x09-\x0D]*")
+
+
+def without_spans(text: str, spans: list[dict] | None) -> str:
+    """The text less the words of the spans and the white space behind them; the rest stays as it is."""
+    if not spans:
+        return text
+    raw = text.encode("utf-8", "replace")
+    runs = [(m.start(), m.end()) for m in WORD_RUN.finditer(raw)]
+    keep = kept_mask(len(runs), spans)
+    head = raw[: runs[0][0]] if runs else raw
+    return (head + b"".join([raw[a:b] for (a, b), k in zip(runs, keep, strict=True) if k])).decode()
+
+
+def cut_repeats(docs: DataFrame, window: int = 35, **options) -> DataFrame:
+    """Rows of documents with repeated passages cut out of the texts and ``n_chars`` counted again.
+
+    A text that is nothing but repeats stays as an empty one.
+    """
+
+    @F.pandas_udf("string")
+    def cut_out(texts: pd.Series, spans: pd.Series) -> pd.Series:
+        return pd.Series([t if t is None or s is None else without_spans(t, list(s)) for t, s in zip(texts.tolist(), spans.tolist(), strict=True)], dtype=object)
+
+    rows = with_spans(docs.withColumn("text", F.col("text").cast("string")), window, **options)
+    rows = rows.withColumn("text", F.when(F.col("spans").isNull(), F.col("text")).otherwise(cut_out("text", "spans"))).drop("spans")
+    return rows.withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns) if "n_chars" in docs.columns else rows.select(*docs.columns)

@@ -46,10 +46,8 @@ class ToxicityModel:
     def score(self, texts: list[str | None], words: WordScores) -> np.ndarray:
         """Scores between 0 and 1."""
         out = np.full(len(texts), self.bias)
-        for i, text in enumerate(texts):
-            split = text.lower().split() if text else []
+        for i, split in enumerate(words.split(texts)):
             if split:
-                words.reserve(set(split))
                 out[i] += float(words.scores[words.rows(split), 0].sum(dtype=np.float64)) / len(split)
         return 1 / (1 + np.exp(-np.clip(out, -40, 40)))
 
@@ -155,3 +153,8 @@ def score_toxicity(docs: DataFrame, model: ToxicityModel, threshold: float = 0.5
     scored = docs.select(F.col("doc_id").cast("long").alias("doc_id"), model.column(F.col("text").cast("string")).alias("score"))
     held = F.coalesce(crc_mod("doc_id", 5) == 0, F.lit(False))
     return scored.select("doc_id", held.alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+
+
+def drop_toxic(docs: DataFrame, model: ToxicityModel, threshold: float = 0.5) -> DataFrame:
+    """Rows of documents below the threshold, as they are."""
+    return docs.where(model.column(F.col("text").cast("string")) < threshold)
