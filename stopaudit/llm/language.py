@@ -51,7 +51,7 @@ _NUMBER = {n: i for i, n in enumerate(SCRIPTS)}
 
 def script_of(word: str) -> int:
     """Number of the script of most of a word's letters."""
-    if word.isascii():
+    if max(word) < "\u0370":
         return _NUMBER["latin"]
     found = Counter(bisect.bisect_right(_STARTS, ord(c)) - 1 for c in word if c.isalpha())
     return _NUMBER[SCRIPT_STARTS[min(found, key=lambda k: (-found[k], k))][1]] if found else _NUMBER["other"]
@@ -60,11 +60,15 @@ def script_of(word: str) -> int:
 def best_path(scores: np.ndarray, penalty: float) -> np.ndarray:
     """Viterbi over rows of scores with one penalty for each change."""
     n, k = scores.shape
-    total = scores.sum(axis=0, dtype=np.float64)
-    best = int(total.argmax())
-    gains = np.cumsum(scores.astype(np.float64) - scores[:, best : best + 1], axis=0)
-    gains = np.concatenate([np.zeros((1, k)), gains])
-    if (gains - np.minimum.accumulate(gains, axis=0)).max() <= penalty / 2:
+    sums = np.zeros((k, n + 1))
+    np.cumsum(scores.T, axis=1, out=sums[:, 1:])
+    best = int(sums[:, -1].argmax())
+    for other in range(k):
+        if other != best:
+            gains = sums[other] - sums[best]
+            if (gains - np.minimum.accumulate(gains)).max() > penalty / 2:
+                break
+    else:
         return np.full(n, best)
     value = [0.0] * k
     back: list[list[int]] = []
@@ -83,6 +87,26 @@ def best_path(scores: np.ndarray, penalty: float) -> np.ndarray:
     return path
 
 
+class LanguageWords(WordScores):
+    """Scores of words per language; words without letters score nothing, scripts narrow the rest."""
+
+    def __init__(self, model: LanguageModel):
+        self.uses, self.narrow = model.uses, not model.uses.all(axis=1)[_NUMBER["latin"]]
+        super().__init__(model.weights, SIZES, BITS)
+
+    def finish(self, new: list[str], start: int) -> None:
+        count = np.fromiter(map(letters, new), np.int32, len(new))
+        part = self.scores[start : start + len(new)]
+        part[count == 0] = 0
+        foreign = np.arange(len(new)) if self.narrow else np.array([i for i, w in enumerate(new) if not w.isascii()], np.int64)
+        if len(foreign):
+            allowed = self.uses[[script_of(new[i]) for i in foreign]]
+            narrowed = allowed.any(axis=1) & ~allowed.all(axis=1) & (count[foreign] > 0)
+            rows = foreign[narrowed]
+            part[rows] = np.where(allowed[narrowed], part[rows], part[rows].min(axis=1, keepdims=True) - 50)
+        self.letters[start : start + len(new)] = count
+
+
 @dataclass
 class LanguageModel:
     """Log-probability table per language and the scripts each uses."""
@@ -92,47 +116,38 @@ class LanguageModel:
     uses: np.ndarray  # scripts x languages, boolean
     penalty: float = 12.0
 
-    def label(self, text: str, words: WordScores, known: dict[str, tuple[int, int]]) -> tuple[list[str], np.ndarray, np.ndarray]:
-        """Words of a text, the language number of each and its letters."""
-        split = text.split()
-        lower = [w.lower() for w in split]
-        distinct = set(lower)
-        words.reserve({w for w in distinct if w})
-        if len(known) > 400_000:
-            known.clear()
-        for w in distinct:
-            if w not in known:
-                known[w] = (letters(w), script_of(w))
-        facts = np.array([known[w] for w in lower], np.int64).reshape(-1, 2)
-        scores = words.scores[words.rows(lower)]
-        count = facts[:, 0]
-        scores = np.where(count[:, None] > 0, scores, 0)
-        allowed = self.uses[facts[:, 1]]
-        narrowed = allowed.any(axis=1) & ~allowed.all(axis=1) & (count > 0)
-        if narrowed.any():
-            scores = np.where(narrowed[:, None] & ~allowed, scores.min() - 50, scores)
-        return split, best_path(scores, self.penalty), count
-
-    def predict(self, texts: list[str | None]) -> Iterator[tuple[str, float]]:
+    def table(self) -> LanguageWords:
+        """A word table for a run of texts."""
+        return LanguageWords(self)
+
+    def label(self, split: list[str], words: LanguageWords) -> tuple[np.ndarray, np.ndarray]:
+        """The language number of each word of a text and its letters."""
+        rows = words.rows(split)
+        return best_path(words.scores[rows], self.penalty), words.letters[rows]
+
+    def predict(self, texts: list[str | None], words: LanguageWords) -> list[tuple[str, float]]:
         """Language and score of each text."""
-        words, known = WordScores(self.weights, SIZES, BITS), {}
-        yield from (self.one(t, words, known) for t in texts)
+        return [self.one(split, words) for split in words.split(texts)]
 
-    def one(self, text: str | None, words: WordScores, known: dict) -> tuple[str, float]:
-        if not text or not self.names:
+    def one(self, split: list[str], words: LanguageWords) -> tuple[str, float]:
+        """Language and score of the words of a text."""
+        if not split or not self.names:
             return "und", 0.0
-        split, path, count = self.label(text, words, known) if text.strip() else ([], None, None)
-        if not split or not count.sum():
+        path, count = self.label(split, words)
+        total = int(count.sum())
+        if not total:
             return "und", 0.0
         held = np.bincount(path, count, len(self.names))
         best = int(held.argmax())
-        return self.names[best], float(held[best] / held.sum())
+        return self.names[best], float(held[best] / total)
 
     def spans(self, text: str) -> list[tuple[str, str]]:
         """Runs of one language: its name and the words."""
         if not text or not text.split() or not self.names:
             return []
-        split, path, _ = self.label(text, WordScores(self.weights, SIZES, BITS), {})
+        split = text.split()
+        words = self.table()
+        path, _ = self.label(next(words.split([text])), words)
         cuts = [0, *(np.flatnonzero(np.diff(path)) + 1).tolist(), len(split)]
         return [(self.names[path[a]], " ".join(split[a:b])) for a, b in zip(cuts, cuts[1:])]
 
@@ -142,9 +157,9 @@ class LanguageModel:
 
         @F.pandas_udf("lang_pred string, score double")
         def language(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
-            words, known = WordScores(model.weights, SIZES, BITS), {}
+            words = model.table()
             for texts in batches:
-                yield pd.DataFrame([model.one(t, words, known) for t in texts.tolist()], columns=["lang_pred", "score"])
+                yield pd.DataFrame(model.predict(texts.tolist(), words), columns=["lang_pred", "score"])
 
         return language(text)
 
