@@ -2,12 +2,20 @@
 
 from __future__ import annotations
 
+from stopaudit.queries.base import ORACLES, QUERIES, Query
 
-def queries() -> dict:
+
+def _load() -> None:
+    from stopaudit.queries import core  # noqa: F401
+
+
+def queries() -> dict[str, Query]:
     """Query by name."""
-    return {}
+    _load()
+    return dict(QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
     """DuckDB SQL by query name."""
-    return {}
+    _load()
+    return dict(ORACLES)
