@@ -10,9 +10,11 @@ import regex
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 
 _general = regex.compile(PATTERN)
-# The standard module has no \p classes. Within Basic Latin to Latin Extended-B, less the characters
-# on which its \w, \d and \s differ from \p{L}, \p{N} and Unicode white space, both patterns agree.
-_quick = re.compile(r"""'s|'t|'re|'ve|'m|'ll|'d| ?[^\W\d_]+| ?\d+| ?(?:[^\s\w]|_)+|\s+(?!\S)|\s+""")
+# The standard module has no \p classes. Within Basic Latin to Latin Extended-B, less the superscript and
+# fraction digits and unusual blanks, letters and digits are plain ranges, and both patterns agree. Words
+# come first, as they are the most common and start with nothing that the contractions start with.
+_L = "A-Za-z\xaa\xb5\xba\xc0-\xd6\xd8-\xf6\xf8-\u024f"
+_quick = re.compile(rf" ?[{_L}]+|'(?:s|t|re|ve|m|ll|d)| ?[0-9]+| ?[^\s{_L}0-9]+|\s+(?!\S)|\s+")
 _uncommon = re.compile("[^\t\n\r\x20-\x7e\xa1-\xb1\xb4-\xb8\xba\xbb\xbf-ɏ–-•…€]")
 
 

@@ -35,6 +35,7 @@ SHARD_SCHEMA = (
     " level_cells array<int>, bits binary, prints binary, ordinals binary, runs binary"
 )
 GAMMA, MOST_LEVELS = 2, 48
+MOST_BROADCAST = 200_000
 
 
 def _mix(keys: np.ndarray, seed: int) -> np.ndarray:
@@ -138,7 +139,7 @@ class LibraryEncoder:
     library whole.
     """
 
-    def __init__(self, path: str, cache_size: int = 500_000):
+    def __init__(self, path: str, cache_size: int = 1_000_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # tasks share the cores already
         from tokenizers import Tokenizer
 
@@ -166,15 +167,52 @@ class LibraryEncoder:
                 group, size = [], 0
         yield from self._group(group)
 
+    def _pieces(self, pieces: list[str]) -> dict[str, bytes]:
+        """Ids of single pieces. Words stay apart behind a blank or a line end, so many go through as one text."""
+        found: dict[str, bytes] = {}
+        behind, bare, rest = [], [], []
+        for p in pieces:
+            (bare if p.isalpha() else behind if p[0] == " " and p[1:].isalpha() else rest).append(p)
+        found.update(zip(rest, self._whole(rest), strict=True))
+        letter = "H" if self.width == 2 else "I"
+        for words, seam in ((behind, ""), (bare, "\n")):
+            for a in range(0, len(words), 256):
+                some = words[a : a + 256]
+                encoding = self.tokenizer.encode(seam.join(some), add_special_tokens=False)
+                raw = array(letter, encoding.ids).tobytes()
+                cuts = (np.flatnonzero(np.diff(np.array(encoding.word_ids, np.int32), prepend=-1, append=-1)) * self.width).tolist()
+                step = 2 if seam else 1
+                found.update(zip(some, [raw[x:y] for x, y in zip(cuts[::step], cuts[1::step])], strict=True))
+        return found
+
     def _group(self, texts: list[str]) -> Iterator[bytes]:
         cache = self.cache
         if len(cache) > self.cache_size:
             cache.clear()
         split = [pretokens(t) if is_common(t) and not any(s in t for s in self.special) else None for t in texts]
-        new = list({p for pieces in split if pieces for p in pieces if p not in cache})
-        cache.update(zip(new, self._whole(new), strict=True))
-        for text, pieces in zip(texts, split, strict=True):
-            yield self._whole([text])[0] if pieces is None else b"".join([cache[p] for p in pieces])
+        ids = [None if pieces is None else list(map(cache.get, pieces)) for pieces in split]
+        gaps = []  # (text, place) of pieces that are new
+        for i, row in enumerate(ids):
+            at = -1
+            for _ in range(row.count(None) if row else 0):
+                at = row.index(None, at + 1)
+                gaps.append((i, at))
+        new = list({split[i][at] for i, at in gaps})
+        cache.update(self._pieces(new))
+        for i, at in gaps:
+            ids[i][at] = cache[split[i][at]]
+        for text, row in zip(texts, ids, strict=True):
+            yield self._whole([text])[0] if row is None else b"".join(row)
+
+
+_encoders: dict[str, LibraryEncoder] = {}
+
+
+def worker_encoder(path: str) -> LibraryEncoder:
+    """The encoder of this worker process; what it has met serves all its tasks."""
+    if path not in _encoders:
+        _encoders[path] = LibraryEncoder(path)
+    return _encoders[path]
 
 
 def write_shards(
@@ -189,7 +227,7 @@ def write_shards(
     """
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = LibraryEncoder(tokenizer_path)
+        encode = worker_encoder(tokenizer_path)
         end = np.array([end_id], encode.kind).tobytes()
         schema = pa.schema([
             ("first_key", pa.int64()), ("n_docs", pa.int64()), ("n_ids", pa.int64()), ("width", pa.int32()), ("keys", pa.list_(pa.int64())), ("lengths", pa.list_(pa.int32())),
@@ -219,7 +257,8 @@ def read_shards(spark: SparkSession, path: str) -> DataFrame:
     order = Window.orderBy(F.col("first_key").asc_nulls_first(), "shard_id")
     sizes = shards.select("first_key", "n_docs", "n_ids", _shard_id().alias("shard_id"))
     starts = sizes.select("shard_id", (F.sum("n_ids").over(order.rowsBetween(Window.unboundedPreceding, 0)) - F.col("n_ids")).alias("start"))
-    return shards.withColumn("shard_id", _shard_id()).join(starts, "shard_id")
+    few = shards.count() <= MOST_BROADCAST  # a row of a few bytes each; payloads stay where they are
+    return shards.withColumn("shard_id", _shard_id()).join(F.broadcast(starts) if few else starts, "shard_id")
 
 
 def _shard_id():
