@@ -2,10 +2,10 @@
 
 A window of ``window`` words is repeated if its sequence starts at another place too, in any document.
 
-1. Anchors. Every window picks the word 8-gram with the smallest hash inside it. Equal windows pick
+1. Anchors. Every window picks the word 12-gram with the smallest hash inside it. Equal windows pick
    equal anchors, so a window's other occurrences are among the windows of the same anchor value. Adjacent
    windows mostly share their anchor: the stretch of words under one anchor position is a segment. About
-   one word in fifteen starts one; only hashes and positions travel.
+   one word in twelve starts one; only hashes and positions travel.
 2. Counts. Segments are counted by (anchor, segment). One that occurs twice or more is repeated as a
    whole, whatever the size of its group. Anchors met once need nothing more. What is left are anchors
    under which segments differ, at the ends of shared passages and around edits.
@@ -16,7 +16,10 @@ A window of ``window`` words is repeated if its sequence starts at another place
    documents: a window can only be repeated inside its own shard, so each segment meets one automaton, and
    no shard ever has to fit next to all the others.
 4. Anchors with more than ``crowd`` distinct segments (a line that thousands of documents quote in other
-   surroundings) are not sent to one task. Their windows are counted by their hash, which spreads them.
+   surroundings) are not sent to one task. Their windows go in blocks of ``BLOCK``, aligned to the anchor. The
+   words that all windows of a block share, its core, are counted first: under a core met once no window
+   is repeated. Blocks met twice are repeated as a whole. Only what is left is counted window by window.
+   All of this is keyed by hashes of content, which spreads it.
 
 Windows are judged on the input. Equality of whole segments rests on two 64-bit hashes.
 
@@ -40,9 +43,11 @@ from pyspark.sql import functions as F
 from stopaudit.llm.automaton import SuffixAutomaton
 from stopaudit.llm.common import slices, split_words, store
 
-GRAM = 8
+GRAM = 12
 BASE = 0x9E3779B97F4A7C15
 INVERSE = pow(BASE, -1, 1 << 64)
+BLOCK = 4
+MOST_KEYS = 1_000_000
 PACK = 256  # position = start * PACK + windows of the segment
 
 
@@ -50,7 +55,7 @@ class _Hashes(dict):
     """64-bit hash of words, worked out once each."""
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 1_000_000:
+        if len(self) > 400_000:
             self.clear()
         value = self[word] = xxhash.xxh64_intdigest(word, 9)
         return value
@@ -85,17 +90,21 @@ def word_values(words: list[bytes], hashes: dict) -> np.ndarray:
 def segments(values: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Anchor hash, segment hash, first window and number of windows of each segment."""
     rolling = Rolling(values)
-    n = len(values)
+    grams, at = anchors_of(rolling, len(values), window)
+    first = np.flatnonzero(np.concatenate([[True], at[1:] != at[:-1]]))
+    count = np.diff(np.append(first, len(at)))
+    return grams[at[first]], rolling.of(first, first + count + window - 1), first, count
+
+
+def anchors_of(rolling: Rolling, n: int, window: int) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of all grams, and for each window the place of its smallest one."""
     grams = rolling.of(np.arange(n - GRAM + 1), np.arange(GRAM, n + 1))
     windows = n - window + 1
     at = np.empty(windows, np.int64)
     view = np.lib.stride_tricks.sliding_window_view(grams, window - GRAM + 1)
     for a in range(0, windows, 1 << 16):
         at[a : a + (1 << 16)] = view[a : a + (1 << 16)].argmin(axis=1)
-    at += np.arange(windows)
-    first = np.flatnonzero(np.concatenate([[True], at[1:] != at[:-1]]))
-    count = np.diff(np.append(first, windows))
-    return grams[at[first]], rolling.of(first, first + count + window - 1), first, count
+    return grams, at + np.arange(windows)
 
 
 def _anchor_rows(window: int):
@@ -173,31 +182,58 @@ def _match_shards(window: int, shard_words: int):
     return run
 
 
-def _window_rows(window: int):
-    """Hash of every window of the segments of crowded anchors."""
+BLOCKS = "doc long, mark long, weight long, start int, size int, c1 long, c2 long, w1 long, w2 long, windows array<struct<h1:long,h2:long>>"
+
+
+def _block_rows(window: int):
+    """Blocks of windows of the segments of crowded anchors, with the hashes of their core, of all their words and of each window."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = _Hashes()
         for batch in batches:
-            at, start, first, second = [], [], [], []
-            for i, (s, text) in enumerate(zip(batch["start"].to_pylist(), batch["words"].to_pylist(), strict=True)):
+            out: dict[str, list] = {c.split()[0]: [] for c in BLOCKS.split(", ")}
+            for doc, mark, anchor, start, weight, text in zip(*(batch[c].to_pylist() for c in ("doc", "mark", "anchor", "start", "weight", "words")), strict=True):
                 values = word_values(text.encode().split(), hashes)
-                a = np.arange(len(values) - window + 1)
                 with np.errstate(over="ignore"):
-                    first.append(Rolling(values).of(a, a + window))
-                    second.append(Rolling(values ^ np.uint64(0x5555555555555555)).of(a, a + window))
-                at.append(np.full(len(a), i))
-                start.append(a + s)
-            if at:
-                take = pa.array(np.concatenate(at))
-                yield pa.RecordBatch.from_arrays(
-                    [batch["doc"].take(take), batch["mark"].take(take), batch["weight"].take(take), pa.array(np.concatenate(start).astype(np.int32)), *[pa.array(np.concatenate(x).view(np.int64)) for x in (first, second)]],
-                    ["doc", "mark", "weight", "start", "h1", "h2"],
-                )
+                    rolls = [Rolling(values), Rolling(values ^ np.uint64(0x5555555555555555))]
+                    at = int(anchors_of(rolls[0], len(values), window)[1][0])
+                    windows = np.arange(len(values) - window + 1)
+                    each = [r.of(windows, windows + window).view(np.int64).tolist() for r in rolls]
+                    blocks = (at - windows) // BLOCK  # falls from left to right
+                    cuts = [0, *(np.flatnonzero(np.diff(blocks)) + 1).tolist(), len(windows)]
+                    first, last = np.array(cuts[:-1]), np.array(cuts[1:])
+                    left = at - BLOCK * blocks[first]
+                    salt = np.uint64(anchor & 0xFFFFFFFFFFFFFFFF) + blocks[first].astype(np.uint64)
+                    core = [(r.of(left, left + window - BLOCK + 1) ^ salt).view(np.int64).tolist() for r in rolls]
+                    whole = [r.of(first, last + window - 1).view(np.int64).tolist() for r in rolls]
+                for i in range(len(first)):
+                    a, b = cuts[i], cuts[i + 1]
+                    row = (doc, mark, weight, start + a, b - a + window - 1, core[0][i], core[1][i], whole[0][i], whole[1][i], [{"h1": x, "h2": y} for x, y in zip(each[0][a:b], each[1][a:b], strict=True)])
+                    for k, v in zip(out, row, strict=True):
+                        out[k].append(v)
+            if out["doc"]:
+                long, int_ = pa.int64(), pa.int32()
+                kinds = (long, long, long, int_, int_, long, long, long, long, pa.list_(pa.struct([("h1", long), ("h2", long)])))
+                yield pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(out.values(), kinds, strict=True)], list(out))
 
     return run
 
 
+def crowded_spans(segments: DataFrame, window: int) -> DataFrame:
+    """Repeated windows among the segments of crowded anchors, from counts of cores, blocks and single windows."""
+    blocks = store(segments.mapInArrow(_block_rows(window), BLOCKS), "blocks")
+    place = F.struct("doc", "mark", "start", "size")
+    whole = blocks.groupBy("c1", "c2", "w1", "w2").agg(F.sum("weight").alias("n"), F.min(place).alias("place"), F.first("windows").alias("windows"))
+    cores = whole.groupBy("c1", "c2").agg(F.sum("n").alias("met")).where(F.col("met") > 1)
+    open_ = whole.join(cores, ["c1", "c2"])
+    taken = open_.where(F.col("n") > 1).select("c1", "c2", "w1", "w2")
+    in_blocks = blocks.where(F.col("weight") == 1).join(taken, ["c1", "c2", "w1", "w2"]).select("doc", "mark", "start", "size")
+    single = open_.select("n", "place", F.posexplode("windows").alias("i", "h")).select("n", "place", "i", "h.h1", "h.h2")
+    again = single.groupBy("h1", "h2").agg(F.sum("n").alias("met")).where(F.col("met") > 1).select("h1", "h2")
+    alone = single.where(F.col("n") == 1).join(again, ["h1", "h2"]).select("place.doc", "place.mark", (F.col("place.start") + F.col("i")).cast("int").alias("start"), F.lit(window).alias("size"))
+    return in_blocks.unionByName(alone)
+
+
 def repeated_spans(docs: DataFrame, window: int = 35, crowd: int = 256, shard_words: int = 20_000) -> DataFrame:
     """Spans (doc, mark, start, size) of the texts (doc, mark, text) that consist of repeated windows."""
     anchors = store(docs.where(F.col("text").isNotNull()).mapInArrow(_anchor_rows(window), "doc long, mark long, anchor long, segment long, place long"), "anchors")
@@ -213,14 +249,16 @@ def repeated_spans(docs: DataFrame, window: int = 35, crowd: int = 256, shard_wo
     met = store(met, "met")
     whole = met.where(F.col("n") > 1).select("doc", "mark", F.expr(f"cast(place div {PACK} as int)").alias("start"), F.expr(f"cast(place % {PACK} + {window - 1} as int)").alias("size"))
     tasks = met.where("supplies").groupBy("doc", "mark").agg(F.collect_list(F.struct("place", "anchor", "n", "crowded")).alias("tasks"))
-    needed = store(docs.join(tasks, ["doc", "mark"]).select("doc", "mark", "text", "tasks").dropDuplicates(["doc", "mark"]).mapInArrow(_cut_segments(window), TASKS), "segments")
+    tasks = store(tasks, "tasks")
+    # texts without a task stay where they are, as long as the keys of the others are few enough to be sent
+    keys = tasks.select("doc", "mark")
+    asked = docs.join(F.broadcast(keys), ["doc", "mark"], "left_semi") if tasks.count() <= MOST_KEYS else docs
+    needed = store(asked.join(tasks, ["doc", "mark"]).select("doc", "mark", "text", "tasks").dropDuplicates(["doc", "mark"]).mapInArrow(_cut_segments(window), TASKS), "segments")
     columns = ["doc", "mark", "anchor", "start", "weight", "words"]
     routed = needed.where(~F.col("crowded")).select(*columns).repartition("anchor").sortWithinPartitions("anchor")
     spans = "doc long, mark long, start int, size int"
     matched = routed.mapInArrow(_match_shards(window, shard_words), spans)
-    windows = needed.where("crowded").mapInArrow(_window_rows(window), "doc long, mark long, weight long, start int, h1 long, h2 long")
-    again = windows.groupBy("h1", "h2").agg(F.sum("weight").alias("n")).where(F.col("n") > 1).drop("n")
-    crowded = windows.where(F.col("weight") == 1).join(again, ["h1", "h2"]).select("doc", "mark", "start", F.lit(window).alias("size"))
+    crowded = crowded_spans(needed.where("crowded").select(*columns), window)
     return whole.unionByName(matched).unionByName(crowded)
 
 
