@@ -24,6 +24,7 @@ import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 from functools import reduce
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
@@ -37,29 +38,37 @@ WORD = re.compile(r"\w+")
 MATCH, MISMATCH, GAP = 2, -1, -1
 
 
-class WordIds(dict):
-    """64-bit value of each word."""
+class ItemWords(dict):
+    """64-bit value of each word of the test items; every other word is 0."""
 
-    def __missing__(self, word: str) -> int:
-        if len(self) > 1_000_000:
-            self.clear()
-        value = self[word] = xxhash.xxh64_intdigest(word.encode("utf-8", "replace"), 3)
-        return value
+    def learn(self, text: str | None) -> np.ndarray:
+        words = WORD.findall(text.lower()) if text else []
+        for w in words:
+            if w not in self:
+                self[w] = xxhash.xxh64_intdigest(w.encode("utf-8", "replace"), 3) or 1
+        return self.of(text)
 
     def of(self, text: str | None) -> np.ndarray:
         words = WORD.findall(text.lower()) if text else []
-        return np.fromiter(map(self.__getitem__, words), np.uint64, len(words))
+        return np.fromiter(map(self.get, words, repeat(0)), np.uint64, len(words))
 
 
-def gram_hashes(ids: np.ndarray, n: int) -> np.ndarray:
-    """One hash for every run of n words."""
+def known_grams(ids: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Places of the runs of n words that all occur in test items, and their hashes."""
     if len(ids) < n:
-        return np.zeros(0, np.uint64)
-    out = np.zeros(len(ids) - n + 1, np.uint64)
+        return np.zeros(0, np.int64), np.zeros(0, np.uint64)
+    unknown = np.concatenate([[0], np.cumsum(ids == 0)])
+    at = np.flatnonzero(unknown[n:] == unknown[:-n])
+    out = np.zeros(len(at), np.uint64)
     with np.errstate(over="ignore"):
         for k in range(n):
-            out = (out ^ (out >> np.uint64(31))) * np.uint64(0x9E3779B97F4A7C15) + ids[k : len(ids) - n + 1 + k]
-        return (out ^ (out >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+            out = (out ^ (out >> np.uint64(31))) * np.uint64(0x9E3779B97F4A7C15) + ids[at + k]
+        return at, (out ^ (out >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+
+
+def gram_hashes(ids: np.ndarray, n: int) -> np.ndarray:
+    """One hash for every run of n words of a test item."""
+    return known_grams(ids, n)[1]
 
 
 def smith_waterman(a: np.ndarray, b: np.ndarray) -> tuple[int, int, int]:
@@ -99,6 +108,7 @@ class Items:
     keys: list
     ids: list[np.ndarray]
     n: int
+    words: ItemWords
 
     def grams(self) -> np.ndarray:
         return np.unique(np.concatenate([np.zeros(0, np.uint64), *[gram_hashes(x, self.n) for x in self.ids]]))
@@ -118,9 +128,11 @@ class Items:
         return np.array(h, np.uint64), np.array(item, np.int64), np.array(place, np.int64)
 
 
-def _count_grams(grams: np.ndarray, n: int):
+def _count_grams(grams: np.ndarray, items: Items):
+    words, n = items.words, items.n
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen, words = np.zeros(len(grams), np.int64), WordIds()
+        seen = np.zeros(len(grams), np.int64)
         for batch in batches:
             for text in batch["text"].to_pylist():
                 own = gram_hashes(words.of(text), n)
@@ -137,14 +149,14 @@ def _count_grams(grams: np.ndarray, n: int):
 def align_document(words: np.ndarray, items: Items, seeds: tuple[np.ndarray, np.ndarray, np.ndarray], least_score: float, slack: float = 0.25) -> list[tuple[int, float, int, int]]:
     """Items found in a document: item number, score, first word and word behind the last one."""
     hashes, item_of, place_of = seeds
-    own = gram_hashes(words, items.n)
+    places, own = known_grams(words, items.n)
     if not len(own) or not len(hashes):
         return []
     low, high = np.searchsorted(hashes, own, "left"), np.searchsorted(hashes, own, "right")
     hits: dict[int, list[int]] = {}
     for at in np.flatnonzero(high > low).tolist():
         for s in range(low[at], high[at]):
-            hits.setdefault(int(item_of[s]), []).append(at - int(place_of[s]))
+            hits.setdefault(int(item_of[s]), []).append(int(places[at]) - int(place_of[s]))
     out = []
     for item, offsets in sorted(hits.items()):
         ids = items.ids[item]
@@ -172,7 +184,7 @@ def align_document(words: np.ndarray, items: Items, seeds: tuple[np.ndarray, np.
 
 def _align(items: Items, seeds: tuple[np.ndarray, np.ndarray, np.ndarray], least_score: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words = WordIds()
+        words = items.words
         for batch in batches:
             for some in slices(batch, "text"):
                 rows = []
@@ -189,20 +201,20 @@ FOUND = "doc_id long, item_id long, score double, first_word int, end_word int"
 
 
 def _item_slices(benchmark: DataFrame, n: int, most_words: int) -> Iterator[Items]:
-    words = WordIds()
-    keys, ids, size = [], [], 0
+    keys, ids, size, words = [], [], 0, ItemWords()
     for row in benchmark.select(F.col("item_id").cast("long").alias("k"), F.col("text").cast("string").alias("t")).orderBy("k", "t").toLocalIterator():
-        x = words.of(row.t)
+        x = words.learn(row.t)
         if len(x) < n:
             continue
         if keys and size + len(x) > most_words:
-            yield Items(keys, ids, n)
-            keys, ids, size = [], [], 0
+            yield Items(keys, ids, n, words)
+            keys, ids, size, words = [], [], 0, ItemWords()
+            x = words.learn(row.t)
         keys.append(row.k)
         ids.append(x)
         size += len(x)
     if keys:
-        yield Items(keys, ids, n)
+        yield Items(keys, ids, n, words)
 
 
 def find_leaks(docs: DataFrame, benchmark: DataFrame, n: int = 3, stride: int = 4, least_score: float = 0.5, most_words: int = 1_000_000) -> DataFrame:
@@ -212,7 +224,7 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, n: int = 3, stride: int =
     for items in _item_slices(benchmark, n, most_words):
         grams = items.grams()
         counts = np.zeros(len(grams), np.int64)
-        found = rows.select("text").mapInArrow(_count_grams(grams, n), "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n")).toArrow()
+        found = rows.select("text").mapInArrow(_count_grams(grams, items), "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n")).toArrow()
         counts[found["gram"].to_numpy()] = found["n"].to_numpy()
         parts.append(rows.mapInArrow(_align(items, items.seeds(grams, counts, stride), least_score), FOUND))
     return reduce(DataFrame.unionByName, parts) if parts else rows.sparkSession.createDataFrame([], FOUND)
