@@ -143,7 +143,7 @@ class Vocabulary:
 class Encoder:
     """Whole texts: special tokens first, then pieces, each encoded once while it stays in the cache."""
 
-    def __init__(self, path: str, cache_size: int = 1_000_000):
+    def __init__(self, path: str, cache_size: int = 400_000):
         self.vocabulary = Vocabulary(path)
         self.cache: dict[str, bytes] = {}
         self.cache_size = cache_size
@@ -173,16 +173,6 @@ class Encoder:
         return own.join(self._with_special(part, names[1:]) if part else b"" for part in text.split(names[0]))
 
 
-_encoders: dict[str, Encoder] = {}
-
-
-def worker_encoder(path: str) -> Encoder:
-    """The encoder of this worker process; what it has met serves all its tasks."""
-    if path not in _encoders:
-        _encoders[path] = Encoder(path)
-    return _encoders[path]
-
-
 def encode_decode(docs: DataFrame, tokenizer_path: str, key: str = "doc_id", text: str = "text") -> DataFrame:
     """Per document: number of ids, digest of the ids in decimal, digest of the text decoded from them.
 
@@ -190,7 +180,7 @@ def encode_decode(docs: DataFrame, tokenizer_path: str, key: str = "doc_id", tex
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = worker_encoder(tokenizer_path)
+        encode = Encoder(tokenizer_path)
         vocabulary = encode.vocabulary
         numerals = [b"%d," % i for i in range(len(vocabulary.tokens))]
         digits = np.frombuffer(b"".join(numerals), np.uint8)
@@ -216,7 +206,7 @@ def encode_documents(docs: DataFrame, tokenizer_path: str, key: str = "doc_id",
     """Per document its ids, their number, and whether decoding them gives the text back."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = worker_encoder(tokenizer_path)
+        encode = Encoder(tokenizer_path)
         for batch in batches:
             for some in slices(batch, "text"):
                 texts = [t or "" for t in some["text"].to_pylist()]
