@@ -7,7 +7,7 @@ from dataclasses import replace
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from stopaudit.config import UNIT, AuditConfig
+from stopaudit.config import AuditConfig
 from stopaudit.functions.geo import grid_positions
 from stopaudit.functions.text import fold_ascii, platform_hint, trigrams
 from stopaudit.operators import features, ingest, pairs, recluster, verdicts
@@ -253,18 +253,17 @@ def null_model_town(spark: SparkSession, d: str) -> DataFrame:
 def _votes(predicate):
     def run(spark: SparkSession, d: str) -> DataFrame:
         a = audited(spark, d)
-        return verdicts.votes(a.dest, CFG).select("object_id", predicate.alias("holds"))
+        return verdicts.votes(a.dest, CFG).select("object_id", predicate().alias("holds"))
 
     return run
 
 
-HALF = "2 * {0} > n"
 for _name, _pred, _sql in (
-    ("v_ok_town", verdicts.is_ok(), "n_left = 0"),
-    ("v_dl_town", verdicts.vote_leave(CFG), "area_id IS NOT NULL AND 2 * n_outside > n"),
-    ("v_mv_town", verdicts.vote_move(CFG), "area_id IS NOT NULL AND 2 * n_area > n"),
-    ("v_gr_town", verdicts.vote_join(CFG), "area_id IS NULL AND 2 * n_area > n"),
-    ("v_cr_town", verdicts.vote_found(CFG), "2 * n_new > n"),
+    ("v_ok_town", verdicts.is_ok, "n_left = 0"),
+    ("v_dl_town", lambda: verdicts.vote_leave(CFG), "area_id IS NOT NULL AND 2 * n_outside > n"),
+    ("v_mv_town", lambda: verdicts.vote_move(CFG), "area_id IS NOT NULL AND 2 * n_area > n"),
+    ("v_gr_town", lambda: verdicts.vote_join(CFG), "area_id IS NULL AND 2 * n_area > n"),
+    ("v_cr_town", lambda: verdicts.vote_found(CFG), "2 * n_new > n"),
 ):
     query(_name, sql(f"SELECT object_id, {_sql} holds FROM votes"))(_votes(_pred))
 
@@ -374,5 +373,3 @@ def rank_matches_town(spark: SparkSession, d: str) -> DataFrame:
     w = Window.partitionBy("i").orderBy(F.col("sim").desc(), "oj", "lj")
     return rows.withColumn("rank", F.row_number().over(w)).where("rank <= 3").select(F.col("oi").alias("object_id"), F.col("li").alias("label"), F.col("oj").alias("other"), F.col("lj").alias("other_label"), "rank")
 
-
-THRESHOLD = int(CFG.threshold * UNIT)
