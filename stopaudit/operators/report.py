@@ -56,7 +56,7 @@ def auc(rows: DataFrame, score: str, label: str) -> DataFrame:
     upto = F.sum("n").over(w.rowsBetween(Window.unboundedPreceding, 0))
     ranked = per.withColumn("rank", upto - (F.col("n") - 1) / 2.0)
     sums = ranked.agg(F.sum(F.col("rank") * F.col("p")).alias("r"), F.sum("p").alias("p"), F.sum("n").alias("n"))
-    return sums.select(F.round((F.col("r") - F.col("p") * (F.col("p") + 1) / 2.0) / (F.col("p") * (F.col("n") - F.col("p"))), 6).alias("auc"), F.col("p").alias("positives"), F.col("n").alias("n"))
+    return sums.select(F.round(F.try_divide(F.col("r") - F.col("p") * (F.col("p") + 1) / 2.0, (F.col("p") * (F.col("n") - F.col("p"))).cast("double")), 6).alias("auc"), F.col("p").alias("positives"), F.col("n").alias("n"))
 
 
 def threshold_sweep(rows: DataFrame, score: str, label: str, thresholds) -> DataFrame:

@@ -6,7 +6,7 @@ from stopaudit.queries.base import ORACLES, QUERIES, Query
 
 
 def _load() -> None:
-    from stopaudit.queries import core, measures  # noqa: F401
+    from stopaudit.queries import core, learned, measures, relational  # noqa: F401
 
 
 def queries() -> dict[str, Query]:
