@@ -329,6 +329,10 @@ def cut_repeats(docs: DataFrame, window: int = 35, **options) -> DataFrame:
     def cut_out(texts: pd.Series, spans: pd.Series) -> pd.Series:
         return pd.Series([t if t is None or s is None else without_spans(t, list(s)) for t, s in zip(texts.tolist(), spans.tolist(), strict=True)], dtype=object)
 
-    rows = with_spans(docs.withColumn("text", F.col("text").cast("string")), window, **options)
-    rows = rows.withColumn("text", F.when(F.col("spans").isNull(), F.col("text")).otherwise(cut_out("text", "spans"))).drop("spans")
-    return rows.withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns) if "n_chars" in docs.columns else rows.select(*docs.columns)
+    # other columns travel packed, so that their names cannot clash; the text is shuffled once
+    other = [c for c in docs.columns if c not in ("doc_id", "text", "n_chars")]
+    packed = docs.select(F.col("doc_id"), F.col("text").cast("string").alias("text"), F.struct(F.lit(0).alias("_"), *other).alias("row"))
+    rows = with_spans(packed, window, **options)
+    text = F.when(F.col("spans").isNull(), F.col("text")).otherwise(cut_out("text", "spans"))
+    rows = rows.select("doc_id", text.alias("text"), "row").select("doc_id", "text", F.length("text").cast("long").alias("n_chars"), "row")
+    return rows.select(*[c if c in ("doc_id", "text", "n_chars") else F.col("row")[c].alias(c) for c in docs.columns])
