@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from stopaudit.operators import features, learn, pairs, report
+from stopaudit.operators.graph import cut
 from stopaudit.plans.engine import audit
 from stopaudit.queries.base import query
 from stopaudit.queries.core import CFG
@@ -22,7 +23,7 @@ def _training(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame, DataFr
     objects, members = carriers.town(spark, d)
     idents = ingest.build_identifiers(objects, members)
     rows = features.pair_features(pairs.pairs_within(idents, CFG.radius), idents, CFG)
-    return objects, members, idents, learn.training_pairs(rows, idents, members)
+    return objects, members, idents, cut(learn.training_pairs(rows, idents, members))
 
 
 @query("training_counts_town", sql("SELECT CAST(label AS INT) label, count(*) n FROM labelled WHERE label IS NOT NULL GROUP BY label", [("labelled", LABELLED)]))
