@@ -20,7 +20,7 @@ def stream_edits(spark: SparkSession, folder: str, schema, files_per_trigger: in
 
 def with_lateness(edits: DataFrame, delay: str = "2 hours") -> DataFrame:
     """Bound the state: edits later than the delay are dropped."""
-    return edits.withWatermark("ts", delay)
+    return edits.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", delay)
 
 
 def edits_tumbling(edits: DataFrame, width: str = "1 hour") -> DataFrame:
