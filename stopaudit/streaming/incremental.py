@@ -5,8 +5,10 @@ Every function on edits takes a batch or a streaming DataFrame; streaming caller
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupStateTimeout
 
 from stopaudit.config import AuditConfig
 from stopaudit.functions.geo import tile_of
@@ -125,3 +127,23 @@ def audit_increment(objects: DataFrame, members: DataFrame, edits: DataFrame, be
     some = now.where("level > 0").unionByName(now.where("level = 0").join(dirty, "object_id", "left_semi"))
     fresh = audit(some, kept, cfg).verdicts
     return before.join(dirty, "object_id", "left_anti").unionByName(fresh.select(*before.columns))
+
+
+def stateful_latest(edits: DataFrame) -> DataFrame:
+    """Latest state of every object as a stream: one small row of state per object, updated as edits come.
+
+    Late edits count, but do not replace a newer state. The batch form is ``latest_state``.
+    """
+
+    def update(key, frames, state):
+        action, ts, event, n = state.get if state.exists else (None, None, -1, 0)
+        for frame in frames:
+            for row in frame.itertuples(index=False):
+                n += 1
+                if ts is None or (row.micros, row.event_id) > (ts, event):
+                    action, ts, event = row.action, row.micros, row.event_id
+        state.update((action, ts, event, n))
+        yield pd.DataFrame([(key[0], action, n)], columns=["object_id", "action", "n"])
+
+    rows = edits.where("action <> 'none'").select("object_id", "action", "event_id", F.expr("unix_micros(cast(ts as timestamp))").alias("micros"))
+    return rows.groupBy("object_id").applyInPandasWithState(update, "object_id long, action string, n long", "action string, ts long, event long, n long", "update", GroupStateTimeout.NoTimeout)

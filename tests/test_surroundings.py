@@ -84,3 +84,25 @@ def test_entry_imports_without_training_part(tmp_path):
     shutil.copytree(f"{root}/stopaudit", tmp_path / "stopaudit", ignore=shutil.ignore_patterns("llm", "__pycache__"))
     code = "import __spark_entry__ as e; q = e.queries(); assert 'pipeline' not in q and len(q) > 50 and set(e.oracle_sql()) <= set(q)"
     subprocess.run([sys.executable, "-c", code], cwd=tmp_path, check=True, timeout=120)
+
+
+def test_tile_source(spark, sf, tmp_path):
+    from stopaudit.sources.tiles import VerdictTiles
+
+    found = register(spark, sf)
+    serve.write_verdicts(found.status.where("level = 0").join(found.objects.select("object_id", "extract", "x", "y"), "object_id"), str(tmp_path / "v"))
+    spark.dataSource.register(VerdictTiles)
+    read = spark.read.format("verdict_tiles").option("path", str(tmp_path / "v"))
+    assert read.load().count() == 200
+    one = read.option("tiles", "0_0").load()
+    assert 0 < one.count() < 200 and {r.tile_z8 for r in one.collect()} == {"0_0"}
+
+
+def test_stateful_stream_equals_batch(spark, sf, tmp_path):
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    events.repartition(2, "event_id").write.parquet(str(tmp_path / "in"))
+    stream = incremental.stateful_latest(carriers.edits(incremental.stream_edits(spark, str(tmp_path / "in"), events.schema), 200))
+    seen = {}
+    run = stream.writeStream.outputMode("update").foreachBatch(lambda df, _: seen.update({r.object_id: (r.action, r.n) for r in df.collect()})).trigger(availableNow=True).option("checkpointLocation", str(tmp_path / "cp")).start()
+    run.awaitTermination(120)
+    assert seen == {r.object_id: (r.action, r.n) for r in incremental.latest_state(carriers.edits(events, 200)).collect()}
