@@ -303,7 +303,7 @@ def drop_near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.
     The radius is that share of the compared bits, and ``slack`` for the spread of the estimate. Pairs
     that far apart share no exact blocks, so candidates agree on a band of bits; the bands are as narrow
     as the number of documents allows (a bucket holds a handful of unrelated ones), which makes them a
-    probabilistic search. Recall at the similarity itself is about nine in ten, and rises quickly with it.
+    probabilistic search. Recall at the similarity itself is about eight in ten, and rises quickly with it.
     """
     prints = cut(fingerprint_table(docs, words, width))
     n = prints.count()
