@@ -93,7 +93,7 @@ class Vocabulary:
         """Entry of the pair table, filled as pairs are met."""
         known = self.pairs.get((a, b))
         if known is None:
-            if len(self.pairs) > 2_000_000:
+            if len(self.pairs) > 150_000:
                 self.pairs.clear()
             known = self.pairs[a, b] = self._compatible(a, b)
         return known
@@ -143,7 +143,7 @@ class Vocabulary:
 class Encoder:
     """Whole texts: special tokens first, then pieces, each encoded once while it stays in the cache."""
 
-    def __init__(self, path: str, cache_size: int = 400_000):
+    def __init__(self, path: str, cache_size: int = 150_000):
         self.vocabulary = Vocabulary(path)
         self.cache: dict[str, bytes] = {}
         self.cache_size = cache_size

@@ -50,7 +50,7 @@ def letters(word: str) -> int:
 class WordScores:
     """Score vectors of words, each worked out once while it stays in the table."""
 
-    def __init__(self, weights: np.ndarray, sizes: Sequence[int], bits: int, most: int = 400_000):
+    def __init__(self, weights: np.ndarray, sizes: Sequence[int], bits: int, most: int = 250_000):
         self.weights, self.sizes, self.bits, self.most = weights, sizes, bits, most
         self.clear()
 

@@ -55,7 +55,7 @@ class _Hashes(dict):
     """64-bit hash of words, worked out once each."""
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 400_000:
+        if len(self) > 200_000:
             self.clear()
         value = self[word] = xxhash.xxh64_intdigest(word, 9)
         return value
