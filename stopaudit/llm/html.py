@@ -240,7 +240,7 @@ def _occurrences(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                     x = ((page & _MASK) ^ (n * 0x9E3779B97F4A7C15 & _MASK)) * 0xBF58476D1CE4E5B9 & _MASK
                     entry[1] += 1
                     entry[2] += (x ^ (x >> 31)) * 0x94D049BB133111EB
-        if len(sums) > 200_000:
+        if len(sums) > 40_000:
             yield flush(sums)
             sums = {}
     if sums:
