@@ -35,7 +35,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from stopaudit.llm.common import cut, drop_keys, split_words
+from stopaudit.llm.common import cut, drop_keys, slices, split_words, store
 from stopaudit.llm.graph import components
 
 FULL = np.uint64(0xFFFFFFFFFFFFFFFF)
@@ -255,16 +255,28 @@ def exact_parts(radius: int) -> list[Column]:
     return [_bits("words", edges[i], edges[i + 1]) for i in range(radius + 1)]
 
 
-def banded_tables(width: int, band_bits: int) -> list[Column]:
-    """Bucket keys for wide fingerprints: bands of adjacent bits. Pairs that agree on no band are missed."""
-    n = 64 * width // band_bits
-    return [F.xxhash64(F.lit(t), _bits("words", t * band_bits, (t + 1) * band_bits)) for t in range(n)]
+#: Min-wise hashes: so many bands of so many rows, the same for any number of documents.
+BANDS, ROWS = 16, 5
+_RNG = np.random.default_rng(17)
+_FLIP, _SPREAD = (_RNG.integers(0, 1 << 63, BANDS * ROWS, dtype=np.uint64) << np.uint64(1) | np.uint64(1) for _ in range(2))
 
 
-def banded_parts(width: int, n: int = 8, bits: int = 12) -> list[Column]:
-    """Further bands, from other places, that split crowded buckets of wide fingerprints."""
-    step = 64 * width // n
-    return [_bits("words", i * step + 7, i * step + 7 + bits) for i in range(n)]
+def band_recall(similarity: float) -> float:
+    """Share of the pairs of that similarity that agree on a band."""
+    return 1 - (1 - similarity**ROWS) ** BANDS
+
+
+def min_bands(hashes: np.ndarray) -> np.ndarray:
+    """One value for each band of min-wise hashes of a set of shingles; the empty set has the largest."""
+    low = np.full(BANDS * ROWS, FULL, np.uint64)
+    with np.errstate(over="ignore"):
+        for a in range(0, len(hashes), 2048):
+            low = np.minimum(low, ((hashes[a : a + 2048, None] ^ _FLIP) * _SPREAD).min(0))
+        low = low.reshape(BANDS, ROWS)
+        out = np.arange(BANDS, dtype=np.uint64)
+        for r in range(ROWS):
+            out = (out ^ (out >> np.uint64(29)) ^ low[:, r]) * np.uint64(0xBF58476D1CE4E5B9)
+    return out ^ (out >> np.uint64(31))
 
 
 def similar_links(prints: DataFrame, tables: list[Column], parts: list[Column], radius: int, compared: int, most: int = 4096) -> DataFrame:
@@ -296,20 +308,53 @@ def near_duplicates(prints: DataFrame, radius: int = 3, compared: int = 1, table
     return prints.join(classes, "words", "left")
 
 
-def drop_near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8, width: int = 8, compared: int = 4, slack: float = 0.03) -> DataFrame:
+def set_prints(docs: DataFrame, words: int, width: int) -> DataFrame:
+    """Per document a digest of its set of shingles (``same``), the set's fingerprint and its bands."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for some in slices(batch, "text"):
+                same, prints, bands = [], [], []
+                for text in some["text"].to_pylist():
+                    hashes = np.unique(shingle_hashes(text, words))
+                    same.append(xxhash.xxh3_128_hexdigest(hashes.tobytes()))
+                    prints.append(np.array([majority_bits(remix(hashes, r)) for r in range(width)], np.uint64).view(np.int64))
+                    bands.append(min_bands(hashes).view(np.int64))
+                yield pa.RecordBatch.from_arrays([some["doc_id"], pa.array(same), pa.array(prints, pa.list_(pa.int64())), pa.array(bands, pa.list_(pa.int64()))], ["doc_id", "same", "words", "bands"])
+
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    return rows.mapInArrow(run, "doc_id long, same string, words array<long>, bands array<long>")
+
+
+def near_links(prints: DataFrame, radius: int, width: int) -> DataFrame:
+    """Links (a, b), b smaller, between nodes (``node``, ``words``, ``bands``) that share a band."""
+    met = prints.select("node", F.explode("bands").alias("bucket"))
+    several = cut(met.groupBy("bucket").count().where(F.col("count") > 1).select("bucket"))
+    rows = met.join(several, "bucket").join(prints.select("node", "words"), "node").select("node", "words", "bucket")
+    rows = rows.repartition("bucket").sortWithinPartitions("bucket", "node")
+    return rows.mapInArrow(_link_partition(radius, width), "a long, b long").distinct()
+
+
+def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8, width: int = 4, slack: float = 0.03) -> DataFrame:
+    """Component of every document (``doc_id``, ``component_id``): the smallest key that links reach."""
+    prints = store(set_prints(docs, words, width), "prints")
+    radius = int(64 * width * (math.acos(2 * similarity / (1 + similarity)) / math.pi + slack))
+    nodes = cut(prints.where(F.col("doc_id").isNotNull()).groupBy("same").agg(F.min("doc_id").alias("node")))
+    named = store(prints.join(nodes, "same").where("doc_id = node").dropDuplicates(["same"]).select("node", "words", "bands"), "named")
+    classes = nodes.join(components(near_links(named, radius, width)), "node", "left").select("same", F.coalesce("component", "node").alias("component_id"))
+    return prints.select("doc_id", "same").join(classes, "same", "left").select("doc_id", "component_id")
+
+
+def drop_near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFrame:
     """One document of each group of near copies, the one with the smallest key; rows and columns as they are.
 
-    For shingle sets of that Jaccard similarity, a bit differs with probability acos(2s / (1 + s)) / pi.
-    The radius is that share of the compared bits, and ``slack`` for the spread of the estimate. Pairs
-    that far apart share no exact blocks, so candidates agree on a band of bits; the bands are as narrow
-    as the number of documents allows (a bucket holds a handful of unrelated ones), which makes them a
-    probabilistic search. Recall at the similarity itself is about eight in ten, and rises quickly with it.
+    Candidates share one of 16 bands of five min-wise hashes of their shingle sets, whatever the number of
+    documents: 0.998 of the pairs at similarity 0.8 do (``band_recall``), and more beyond.
+
+    For shingle sets of that Jaccard similarity, a fingerprint's bit differs with probability
+    acos(2s / (1 + s)) / pi. The radius is that share of the bits, and a slack for the spread.
     """
-    prints = cut(fingerprint_table(docs, words, width))
-    n = prints.count()
-    band = min(24, max(16, n.bit_length() - 2))
-    radius = int(64 * compared * (math.acos(2 * similarity / (1 + similarity)) / math.pi + slack))
-    found = cut(near_duplicates(prints, radius, compared, banded_tables(width, band), banded_parts(width)).select("doc_id", "component_id"))
+    found = cut(near_copies(docs, words, similarity))
     kept = drop_keys(docs, found.where((F.col("doc_id") != F.col("component_id"))).select("doc_id").distinct())
     kept = kept.where(F.col("doc_id").isNotNull()).unionByName(_without_key(kept, found))
     again = cut(found.groupBy("doc_id").count().where((F.col("count") > 1) & F.col("doc_id").isNotNull()).select("doc_id"))
