@@ -326,11 +326,22 @@ def set_prints(docs: DataFrame, words: int, width: int) -> DataFrame:
     return rows.mapInArrow(run, "doc_id long, same string, words array<long>, bands array<long>")
 
 
-def near_links(prints: DataFrame, radius: int, width: int) -> DataFrame:
-    """Links (a, b), b smaller, between nodes (``node``, ``words``, ``bands``) that share a band."""
+def near_links(prints: DataFrame, radius: int, width: int, most: int = 1024) -> DataFrame:
+    """Links (a, b), b smaller, between nodes (``node``, ``words``, ``bands``) that share a band.
+
+    Buckets with more than ``most`` nodes are dealt to blocks by node, and each pair of blocks is a bucket
+    of its own; so every pair of nodes still meets in one task, and no task holds more than two blocks.
+    """
     met = prints.select("node", F.explode("bands").alias("bucket"))
-    several = cut(met.groupBy("bucket").count().where(F.col("count") > 1).select("bucket"))
-    rows = met.join(several, "bucket").join(prints.select("node", "words"), "node").select("node", "words", "bucket")
+    several = cut(met.groupBy("bucket").count().where(F.col("count") > 1).select("bucket", F.ceil(F.col("count") * 2 / most).cast("int").alias("blocks")))
+    few = several.where(F.col("blocks") > 2).count() <= 200_000
+    crowded = several.where(F.col("blocks") > 2)
+    own = F.pmod(F.xxhash64("node", F.lit(5)), F.col("blocks")).cast("int")
+    mates = F.filter(F.sequence(F.lit(0), F.col("blocks") - 1), lambda j: j != F.col("own"))
+    pairs = F.transform(mates, lambda j: F.xxhash64("bucket", F.least(j, F.col("own")), F.greatest(j, F.col("own"))))
+    rows = met.join(several.select("bucket"), "bucket", "left_semi").join(F.broadcast(crowded) if few else crowded, "bucket", "left")
+    rows = rows.withColumn("own", own).select("node", F.explode(F.when(F.col("blocks").isNull(), F.array("bucket")).otherwise(pairs)).alias("bucket"))
+    rows = rows.join(prints.select("node", "words"), "node").select("node", "words", "bucket")
     rows = rows.repartition("bucket").sortWithinPartitions("bucket", "node")
     return rows.mapInArrow(_link_partition(radius, width), "a long, b long").distinct()
 

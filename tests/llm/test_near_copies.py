@@ -27,3 +27,13 @@ def test_copies_at_the_similarity_are_found(spark):
     assert min(jaccard(*p) for p in pairs) == max(jaccard(*p) for p in pairs) == 0.8
     lost = len(kept(spark, [t for p in pairs for t in p])) - 400
     assert lost <= 400 * 0.15
+
+
+def test_crowded_buckets_are_compared_whole(spark):
+    from stopaudit.llm.graph import components
+
+    # one bucket; neighbours along a chain differ in 20 bits, others in 40 or more
+    prints = [(i, [sum(1 << b for b in range(64) if (i * 20 <= 64 * w + b < i * 20 + 20)) - (1 << 64) * (i * 20 <= 64 * w + 63 < i * 20 + 20) for w in range(4)], [7]) for i in range(12)]
+    table = spark.createDataFrame(prints, "node long, words array<long>, bands array<long>")
+    chains = [{tuple(r) for r in components(simhash.near_links(table, 40, 4, most)).collect()} for most in (1024, 6)]
+    assert chains[0] == chains[1] == {(i, 0) for i in range(12)}
