@@ -134,13 +134,25 @@ def sliced_matches(planes: np.ndarray, lanes: np.ndarray, query: np.ndarray, blo
     return out
 
 
-def link_batch(bucket: np.ndarray, node: np.ndarray, words: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
-    """Links (node, smaller node) that connect the local components of all buckets; rows sorted by bucket."""
+def alike(a: np.ndarray, b: np.ndarray, similarity: float) -> bool:
+    """Whether two sorted sets reach a Jaccard similarity; empty sets are equal."""
+    both = len(a) + len(b)
+    if min(len(a), len(b)) < similarity * max(len(a), len(b)) - 1e-9:
+        return False
+    return len(np.intersect1d(a, b, assume_unique=True)) * (1 + similarity) >= similarity * both - 1e-9
+
+
+def link_batch(bucket: np.ndarray, node: np.ndarray, words: np.ndarray, radius: int, sets: list[bytes] | None = None, similarity: float = 0.0) -> tuple[np.ndarray, np.ndarray]:
+    """Links (node, smaller node) that connect the local components of all buckets; rows sorted by bucket.
+
+    With ``sets``, pairs within the radius that are not connected yet are linked only if their sets are alike.
+    """
     n = len(bucket)
     first = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]])) if n else np.zeros(0, np.int64)
     size = np.diff(np.append(first, n))
     keep = np.repeat(size > 1, size)
     node, words = node[keep], words[keep]
+    sets = None if sets is None else [np.frombuffer(sets[i], np.uint32) for i in np.flatnonzero(keep)]
     size = size[size > 1]
     if not len(size):
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
@@ -180,8 +192,9 @@ def link_batch(bucket: np.ndarray, node: np.ndarray, words: np.ndarray, radius:
             a = root(m)
             while mask:
                 low = mask & -mask
-                b = root(base + low.bit_length() - 1)
-                if a != b:  # the smaller node leads
+                other = base + low.bit_length() - 1
+                b = root(other)
+                if a != b and (sets is None or alike(sets[m], sets[other], similarity)):  # the smaller node leads
                     if node[b] < node[a]:
                         a, b = b, a
                     parent[b] = a
@@ -192,32 +205,34 @@ def link_batch(bucket: np.ndarray, node: np.ndarray, words: np.ndarray, radius:
     return node[moved], node[roots]
 
 
-def _link_partition(radius: int, width: int, at_once: int = 200_000):
-    """Stream over rows sorted by bucket; a bucket is never cut."""
+def _link_partition(radius: int, width: int, at_once: int = 200_000, similarity: float | None = None, most_bytes: int = 16 << 20):
+    """Stream over rows sorted by bucket; a bucket is never cut. With a similarity, rows have sets to verify links."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+        held: list[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]] = []
 
         def flush(last: bool) -> Iterator[pa.RecordBatch]:
             nonlocal held
             if not held:
                 return
-            bucket, node, words = (np.concatenate(x) for x in zip(*held, strict=True))
+            bucket, node, words, sets = (np.concatenate(x) for x in zip(*held, strict=True))
             edge = len(bucket) if last else int(np.searchsorted(-(bucket != bucket[-1]).astype(np.int8), 0))
-            held = [] if edge == len(bucket) else [(bucket[edge:], node[edge:], words[edge:])]
-            a, b = link_batch(bucket[:edge], node[:edge], words[:edge], radius)
+            held = [] if edge == len(bucket) else [(bucket[edge:], node[edge:], words[edge:], sets[edge:])]
+            a, b = link_batch(bucket[:edge], node[:edge], words[:edge], radius, *(() if similarity is None else (sets[:edge].tolist(), similarity)))
             yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
 
-        n = 0
-        for batch in batches:
+        n = size = 0
+        for batch in batches if similarity is None else (some for b in batches if b.num_rows for some in slices(b, "sets")):
             if not batch.num_rows:
                 continue
+            sets = np.zeros(batch.num_rows, np.int8) if similarity is None else batch["sets"].to_numpy(zero_copy_only=False)
             flat = batch["words"].flatten().to_numpy(zero_copy_only=False).view(np.uint64).reshape(-1, width)
-            held.append((batch["bucket"].to_numpy(zero_copy_only=False), batch["node"].to_numpy(zero_copy_only=False), flat))
+            held.append((batch["bucket"].to_numpy(zero_copy_only=False), batch["node"].to_numpy(zero_copy_only=False), flat, sets))
             n += batch.num_rows
-            if n >= at_once:
+            size += 0 if similarity is None else batch["sets"].nbytes
+            if n >= at_once or size >= most_bytes:
                 yield from flush(False)
-                n = sum(len(x[0]) for x in held)
+                n, size = sum(len(x[0]) for x in held), 0
         yield from flush(True)
 
     return run
@@ -309,28 +324,31 @@ def near_duplicates(prints: DataFrame, radius: int = 3, compared: int = 1, table
 
 
 def set_prints(docs: DataFrame, words: int, width: int) -> DataFrame:
-    """Per document a digest of its set of shingles (``same``), the set's fingerprint and its bands."""
+    """Per document a digest of its set of shingles (``same``), the set's fingerprint, its bands, and the set as 32-bit hashes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for some in slices(batch, "text"):
-                same, prints, bands = [], [], []
+                same, prints, bands, sets = [], [], [], []
                 for text in some["text"].to_pylist():
                     hashes = np.unique(shingle_hashes(text, words))
                     same.append(xxhash.xxh3_128_hexdigest(hashes.tobytes()))
                     prints.append(np.array([majority_bits(remix(hashes, r)) for r in range(width)], np.uint64).view(np.int64))
                     bands.append(min_bands(hashes).view(np.int64))
-                yield pa.RecordBatch.from_arrays([some["doc_id"], pa.array(same), pa.array(prints, pa.list_(pa.int64())), pa.array(bands, pa.list_(pa.int64()))], ["doc_id", "same", "words", "bands"])
+                    sets.append(np.unique((hashes >> np.uint64(32)).astype(np.uint32)).tobytes())
+                yield pa.RecordBatch.from_arrays([some["doc_id"], pa.array(same), pa.array(prints, pa.list_(pa.int64())), pa.array(bands, pa.list_(pa.int64())), pa.array(sets, pa.binary())], ["doc_id", "same", "words", "bands", "sets"])
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return rows.mapInArrow(run, "doc_id long, same string, words array<long>, bands array<long>")
+    return rows.mapInArrow(run, "doc_id long, same string, words array<long>, bands array<long>, sets binary")
 
 
-def near_links(prints: DataFrame, radius: int, width: int, most: int = 1024) -> DataFrame:
+def near_links(prints: DataFrame, radius: int, width: int, most: int = 1024, similarity: float | None = None) -> DataFrame:
     """Links (a, b), b smaller, between nodes (``node``, ``words``, ``bands``) that share a band.
 
     Buckets with more than ``most`` nodes are dealt to blocks by node, and each pair of blocks is a bucket
     of its own; so every pair of nodes still meets in one task, and no task holds more than two blocks.
+    With a similarity, links are verified on the shingle ``sets``; a link between parts of a bucket is always
+    one of a pair that was verified, so components have no others.
     """
     met = prints.select("node", F.explode("bands").alias("bucket"))
     several = cut(met.groupBy("bucket").count().where(F.col("count") > 1).select("bucket", F.ceil(F.col("count") * 2 / most).cast("int").alias("blocks")))
@@ -341,18 +359,19 @@ def near_links(prints: DataFrame, radius: int, width: int, most: int = 1024) ->
     pairs = F.transform(mates, lambda j: F.xxhash64("bucket", F.least(j, F.col("own")), F.greatest(j, F.col("own"))))
     rows = met.join(several.select("bucket"), "bucket", "left_semi").join(F.broadcast(crowded) if few else crowded, "bucket", "left")
     rows = rows.withColumn("own", own).select("node", F.explode(F.when(F.col("blocks").isNull(), F.array("bucket")).otherwise(pairs)).alias("bucket"))
-    rows = rows.join(prints.select("node", "words"), "node").select("node", "words", "bucket")
+    carried = ["node", "words"] if similarity is None else ["node", "words", "sets"]
+    rows = rows.join(prints.select(*carried), "node").select(*carried, "bucket")
     rows = rows.repartition("bucket").sortWithinPartitions("bucket", "node")
-    return rows.mapInArrow(_link_partition(radius, width), "a long, b long").distinct()
+    return rows.mapInArrow(_link_partition(radius, width, similarity=similarity), "a long, b long").distinct()
 
 
-def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8, width: int = 4, slack: float = 0.03) -> DataFrame:
+def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8, width: int = 4, slack: float = 0.16) -> DataFrame:
     """Component of every document (``doc_id``, ``component_id``): the smallest key that links reach."""
     prints = store(set_prints(docs, words, width), "prints")
     radius = int(64 * width * (math.acos(2 * similarity / (1 + similarity)) / math.pi + slack))
     nodes = cut(prints.where(F.col("doc_id").isNotNull()).groupBy("same").agg(F.min("doc_id").alias("node")))
-    named = store(prints.join(nodes, "same").where("doc_id = node").dropDuplicates(["same"]).select("node", "words", "bands"), "named")
-    classes = nodes.join(components(near_links(named, radius, width)), "node", "left").select("same", F.coalesce("component", "node").alias("component_id"))
+    named = store(prints.join(nodes, "same").where("doc_id = node").dropDuplicates(["same"]).select("node", "words", "bands", "sets"), "named")
+    classes = nodes.join(components(near_links(named, radius, width, similarity=similarity)), "node", "left").select("same", F.coalesce("component", "node").alias("component_id"))
     return prints.select("doc_id", "same").join(classes, "same", "left").select("doc_id", "component_id")
 
 
@@ -363,7 +382,8 @@ def drop_near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.
     documents: 0.998 of the pairs at similarity 0.8 do (``band_recall``), and more beyond.
 
     For shingle sets of that Jaccard similarity, a fingerprint's bit differs with probability
-    acos(2s / (1 + s)) / pi. The radius is that share of the bits, and a slack for the spread.
+    acos(2s / (1 + s)) / pi. The radius is that share of the bits, and a slack of several deviations, so
+    that it only spares comparisons: what counts is the similarity of the sets themselves.
     """
     found = cut(near_copies(docs, words, similarity))
     kept = drop_keys(docs, found.where((F.col("doc_id") != F.col("component_id"))).select("doc_id").distinct())

@@ -26,7 +26,7 @@ def test_copies_at_the_similarity_are_found(spark):
     pairs = [pair_of(i, 229, 5) for i in range(400)]  # 200 of 250 shingles
     assert min(jaccard(*p) for p in pairs) == max(jaccard(*p) for p in pairs) == 0.8
     lost = len(kept(spark, [t for p in pairs for t in p])) - 400
-    assert lost <= 400 * 0.15
+    assert lost <= 8, lost
 
 
 def test_crowded_buckets_are_compared_whole(spark):
@@ -37,3 +37,9 @@ def test_crowded_buckets_are_compared_whole(spark):
     table = spark.createDataFrame(prints, "node long, words array<long>, bands array<long>")
     chains = [{tuple(r) for r in components(simhash.near_links(table, 40, 4, most)).collect()} for most in (1024, 6)]
     assert chains[0] == chains[1] == {(i, 0) for i in range(12)}
+
+
+def test_texts_below_the_similarity_stay(spark):
+    pairs = [pair_of(i, 228, 6) for i in range(200)]  # 194 of 254 shingles
+    assert 0.76 < min(jaccard(*p) for p in pairs) <= max(jaccard(*p) for p in pairs) < 0.77
+    assert len(kept(spark, [t for p in pairs for t in p])) == 400
