@@ -1,21 +1,23 @@
-"""Benchmark passages inside documents: rare n-gram seeds, then Smith-Waterman alignment.
+"""Benchmark passages inside documents: pairs of close words as seeds, then Smith-Waterman alignment.
 
-Words are runs of letters, digits and underscores, lower-cased. Three passes, none of which moves a
-text:
+Words are runs of letters, digits and underscores, lower-cased. One pass, which moves no text.
 
-1. How often each word n-gram of the test items occurs in the documents, counted over all of them.
-2. Seeds: along an item, of every ``stride`` adjacent n-grams the one that is rarest in the documents.
-   Rare seeds keep accidental meetings few, and their even spread means that an edited copy still holds
-   some of them.
-3. Documents that hold a seed are joined with the item there: the stretch of the document that the item
-   could cover is cut out, and where it shares enough of the item's words, the two are aligned word by
-   word. The score is the best local alignment's share of the score of a perfect copy.
+An alignment with M matched words and E errors scores 2M - E, and ``least_score`` asks for 2 * least_score
+times the L words of the item, so E is at most 2M - 2 * least_score * L. Of the M - 1 steps from a matched
+word to the next, those with two errors or more are E / 2 at most; so least_score * L - 1 steps or more have
+one error or none, and both their words lie at a distance of one or two in the item and in the document.
+Such pairs are the seeds, all of them. A document is aligned with an item where so many different pairs
+stand within the longest stretch that an alignment can have, (3 - 2 * least_score) * L words. No alignment
+that reaches the score is lost. Items so short that this asks for no pair are aligned where a word of
+theirs stands.
+
+The score is the best local alignment's share of the score of a perfect copy.
 
 The index of items is sent to all tasks only up to ``most_words`` words; larger test sets go through in
-slices of that size, each with passes of its own.
+slices of that size, each with a pass of its own.
 
-Defined cases: null texts have no words. Items with fewer words than an n-gram have no seeds and are
-never found. Repeated items and documents each report. Pairs below ``least_score`` are not reported.
+Defined cases: null texts and items without words are never found. Repeated items and documents each
+report. Pairs below ``least_score`` are not reported.
 """
 
 from __future__ import annotations
@@ -53,22 +55,23 @@ class ItemWords(dict):
         return np.fromiter(map(self.get, words, repeat(0)), np.uint64, len(words))
 
 
-def known_grams(ids: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
-    """Places of the runs of n words that all occur in test items, and their hashes."""
-    if len(ids) < n:
-        return np.zeros(0, np.int64), np.zeros(0, np.uint64)
-    unknown = np.concatenate([[0], np.cumsum(ids == 0)])
-    at = np.flatnonzero(unknown[n:] == unknown[:-n])
-    out = np.zeros(len(at), np.uint64)
+def pair_hashes(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """One hash for every two words in order."""
     with np.errstate(over="ignore"):
-        for k in range(n):
-            out = (out ^ (out >> np.uint64(31))) * np.uint64(0x9E3779B97F4A7C15) + ids[at + k]
-        return at, (out ^ (out >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+        out = (a ^ (a >> np.uint64(31))) * np.uint64(0x9E3779B97F4A7C15) + b
+        return (out ^ (out >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
 
 
-def gram_hashes(ids: np.ndarray, n: int) -> np.ndarray:
-    """One hash for every run of n words of a test item."""
-    return known_grams(ids, n)[1]
+def close_pairs(ids: np.ndarray, short: bool = False) -> tuple[np.ndarray, np.ndarray]:
+    """Places and hashes of the pairs of known words at a distance of one or two; with ``short`` also of single words."""
+    known = np.flatnonzero(ids)
+    places, hashes = [], []
+    for step in (0, 1, 2) if short else (1, 2):
+        at = known[known < len(ids) - step]
+        at = at[ids[at + step] != 0]
+        places.append(at)
+        hashes.append(ids[at] if step == 0 else pair_hashes(ids[at], ids[at + step]))
+    return np.concatenate(places), np.concatenate(hashes)
 
 
 def smith_waterman(a: np.ndarray, b: np.ndarray) -> tuple[int, int, int]:
@@ -103,93 +106,84 @@ def smith_waterman(a: np.ndarray, b: np.ndarray) -> tuple[int, int, int]:
 
 @dataclass
 class Items:
-    """Words of test items and, once chosen, where their seeds stand."""
+    """Words of test items and where their seeds stand, sorted by hash."""
 
     keys: list
     ids: list[np.ndarray]
-    n: int
     words: ItemWords
-
-    def grams(self) -> np.ndarray:
-        return np.unique(np.concatenate([np.zeros(0, np.uint64), *[gram_hashes(x, self.n) for x in self.ids]]))
-
-    def seeds(self, grams: np.ndarray, counts: np.ndarray, stride: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Hash, item and place of each seed, sorted by hash."""
-        found = []
-        for k, x in enumerate(self.ids):
-            own = gram_hashes(x, self.n)
-            seen = counts[np.searchsorted(grams, own)] if len(own) else own
-            for a in range(0, len(own), stride):
-                at = a + int(seen[a : a + stride].argmin())
-                found.append((int(own[at]), k, at))
-        found.sort()
-        columns = zip(*found, strict=True) if found else ((), (), ())
-        h, item, place = columns
-        return np.array(h, np.uint64), np.array(item, np.int64), np.array(place, np.int64)
-
-
-def _count_grams(grams: np.ndarray, items: Items):
-    words, n = items.words, items.n
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen = np.zeros(len(grams), np.int64)
-        for batch in batches:
-            for text in batch["text"].to_pylist():
-                own = gram_hashes(words.of(text), n)
-                at = np.minimum(np.searchsorted(grams, own), len(grams) - 1)
-                at = at[grams[at] == own]
-                if len(at):
-                    np.add.at(seen, at, 1)
-        at = np.flatnonzero(seen)
-        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(seen[at])], ["gram", "n"])
-
-    return run
+    least_score: float
+
+    def __post_init__(self):
+        size = np.array([len(x) for x in self.ids], np.int64)
+        self.need = np.ceil(self.least_score * size - 1 - 1e-9).astype(np.int64)
+        self.reach = np.ceil((3 - 2 * self.least_score) * size).astype(np.int64) + 2
+        self.short = bool((self.need < 1).any())
+        found = [close_pairs(x, bool(n < 1)) for x, n in zip(self.ids, self.need, strict=True)]
+        hashes = np.concatenate([h for _, h in found])
+        order = np.argsort(hashes, kind="stable")
+        self.hashes = hashes[order]
+        self.item_of = np.repeat(np.arange(len(self.ids)), [len(h) for _, h in found])[order]
+        self.place_of = np.concatenate([p for p, _ in found])[order]
+
+
+def stretches(at: np.ndarray, need: int, reach: int) -> list[tuple[int, int]]:
+    """First and last of the sorted places in which ``need`` different ones stand within ``reach``, overlapping runs as one."""
+    need = max(1, need)
+    if len(at) < need:
+        return []
+    first, last = at[: len(at) - need + 1], at[need - 1 :]
+    dense = np.flatnonzero(last - first <= reach)
+    out: list[tuple[int, int]] = []
+    for a, b in zip(first[dense].tolist(), last[dense].tolist(), strict=True):
+        if out and a - reach <= out[-1][1] + reach:
+            out[-1] = (out[-1][0], b)
+        else:
+            out.append((a, b))
+    return out
 
 
-def align_document(words: np.ndarray, items: Items, seeds: tuple[np.ndarray, np.ndarray, np.ndarray], least_score: float, slack: float = 0.25) -> list[tuple[int, float, int, int]]:
+def align_document(words: np.ndarray, items: Items) -> list[tuple[int, float, int, int]]:
     """Items found in a document: item number, score, first word and word behind the last one."""
-    hashes, item_of, place_of = seeds
-    places, own = known_grams(words, items.n)
-    if not len(own) or not len(hashes):
+    places, own = close_pairs(words, items.short)
+    low = np.searchsorted(items.hashes, own, "left")
+    count = np.searchsorted(items.hashes, own, "right") - low
+    if not count.any():
         return []
-    low, high = np.searchsorted(hashes, own, "left"), np.searchsorted(hashes, own, "right")
-    hits: dict[int, list[int]] = {}
-    for at in np.flatnonzero(high > low).tolist():
-        for s in range(low[at], high[at]):
-            hits.setdefault(int(item_of[s]), []).append(int(places[at]) - int(place_of[s]))
+    seed = np.repeat(low - (np.cumsum(count) - count), count) + np.arange(count.sum())
+    at, item, place = np.repeat(places, count), items.item_of[seed], items.place_of[seed]
+    different = np.unique(item << 32 | place) >> 32
+    enough = np.bincount(different, minlength=len(items.ids)) >= np.maximum(items.need, 1)
+    keep = enough[item]
+    hits = np.unique(item[keep] << 40 | at[keep])
+    item, at = hits >> 40, hits & ((1 << 40) - 1)
+    edges = np.flatnonzero(np.diff(item, prepend=-1)).tolist() + [len(item)]
     out = []
-    for item, offsets in sorted(hits.items()):
-        ids = items.ids[item]
-        pad = 4 + int(slack * len(ids))
+    for lo, hi in zip(edges[:-1], edges[1:], strict=True):
+        i = int(item[lo])
+        ids, reach = items.ids[i], int(items.reach[i])
         best: tuple[int, int, int] = (0, 0, 0)
-        done = -1
-        for offset in sorted(set(offsets)):
-            if offset <= done:
-                continue
-            # one stretch serves all seeds whose item would begin near the same word
-            last = max(o for o in offsets if o <= offset + 2 * pad)
-            a, b = max(0, offset - pad), min(len(words), last + len(ids) + pad)
-            done = last
+        for first, last in stretches(at[lo:hi], int(items.need[i]), reach):
+            a, b = max(0, first - reach), min(len(words), last + reach + 1)
             part = words[a:b]
-            if np.isin(ids, part).mean() < least_score * 0.75:
+            if np.isin(ids, part).sum() < items.least_score * len(ids):
                 continue
             score, start, end = smith_waterman(ids, part)
             if score > best[0]:
                 best = (score, start + a, end + a)
         share = best[0] / (MATCH * len(ids))
-        if share >= least_score:
-            out.append((item, share, best[1], best[2]))
+        if share >= items.least_score:
+            out.append((i, share, best[1], best[2]))
     return out
 
 
-def _align(items: Items, seeds: tuple[np.ndarray, np.ndarray, np.ndarray], least_score: float):
+def _align(items: Items):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = items.words
         for batch in batches:
             for some in slices(batch, "text"):
                 rows = []
                 for doc, text in zip(some["doc_id"].to_pylist(), some["text"].to_pylist(), strict=True):
-                    rows += [(doc, items.keys[i], round(s, 4), a, b) for i, s, a, b in align_document(words.of(text), items, seeds, least_score)]
+                    rows += [(doc, items.keys[i], round(s, 4), a, b) for i, s, a, b in align_document(words.of(text), items)]
                 if rows:
                     kinds = (pa.int64(), pa.int64(), pa.float64(), pa.int32(), pa.int32())
                     yield pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["doc_id", "item_id", "score", "first_word", "end_word"])
@@ -200,31 +194,25 @@ def _align(items: Items, seeds: tuple[np.ndarray, np.ndarray, np.ndarray], least
 FOUND = "doc_id long, item_id long, score double, first_word int, end_word int"
 
 
-def _item_slices(benchmark: DataFrame, n: int, most_words: int) -> Iterator[Items]:
+def _item_slices(benchmark: DataFrame, least_score: float, most_words: int) -> Iterator[Items]:
     keys, ids, size, words = [], [], 0, ItemWords()
     for row in benchmark.select(F.col("item_id").cast("long").alias("k"), F.col("text").cast("string").alias("t")).orderBy("k", "t").toLocalIterator():
         x = words.learn(row.t)
-        if len(x) < n:
+        if not len(x):
             continue
         if keys and size + len(x) > most_words:
-            yield Items(keys, ids, n, words)
+            yield Items(keys, ids, words, least_score)
             keys, ids, size, words = [], [], 0, ItemWords()
             x = words.learn(row.t)
         keys.append(row.k)
         ids.append(x)
         size += len(x)
     if keys:
-        yield Items(keys, ids, n, words)
+        yield Items(keys, ids, words, least_score)
 
 
-def find_leaks(docs: DataFrame, benchmark: DataFrame, n: int = 3, stride: int = 4, least_score: float = 0.5, most_words: int = 1_000_000) -> DataFrame:
+def find_leaks(docs: DataFrame, benchmark: DataFrame, least_score: float = 0.5, most_words: int = 1_000_000) -> DataFrame:
     """Pairs of documents and test items whose alignment reaches ``least_score``."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    parts = []
-    for items in _item_slices(benchmark, n, most_words):
-        grams = items.grams()
-        counts = np.zeros(len(grams), np.int64)
-        found = rows.select("text").mapInArrow(_count_grams(grams, items), "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n")).toArrow()
-        counts[found["gram"].to_numpy()] = found["n"].to_numpy()
-        parts.append(rows.mapInArrow(_align(items, items.seeds(grams, counts, stride), least_score), FOUND))
+    parts = [rows.mapInArrow(_align(items), FOUND) for items in _item_slices(benchmark, least_score, most_words)]
     return reduce(DataFrame.unionByName, parts) if parts else rows.sparkSession.createDataFrame([], FOUND)
