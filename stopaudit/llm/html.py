@@ -10,8 +10,8 @@
 3. Extraction. A page is walked along its host's template. The template's own text nodes are dropped, its
    tags part the page into slots, and the blocks of text in the slots are what varies. Slots in elements
    that say they are no content (navigation, headers and footers of the page, asides, forms, scripts,
-   notices, adverts, comments) are dropped; if the page marks its article, only that remains, else the
-   slots whose text is not mostly links.
+   notices, adverts, comments) are dropped; if the page marks its article, what varies in it remains, else
+   the slots whose text is not mostly links.
 
 A page of a host with too few pages has no template and is extracted by its own elements alone.
 
@@ -20,8 +20,8 @@ than ``most_broadcast`` tokens; beyond, pages and templates are joined by host,
 that are too large for a task.
 
 Defined cases: null pages are empty; unclosed and cut tags are closed by what follows; a null address is a
-host of its own. Inside a marked article text is never dropped for being in the template, so that
-hosts of equal pages keep theirs.
+host of its own. A marked article of which the template holds more than half of the text stays whole, so
+that hosts of equal pages keep theirs.
 """
 
 from __future__ import annotations
@@ -208,9 +208,12 @@ def main_text(source: str | None, tags: set[int], texts: set[int]) -> str:
     if not source:
         return ""
     blocks = [b for b in blocks_of(source, tags) if not b.dropped and b.text()]
-    if any(b.main for b in blocks):
-        return "\n".join(b.text() for b in blocks if b.main)
     varying = [b for b in blocks if not all(t in texts for s, t in b.pieces if s.strip())]
+    marked, left = ([b for b in some if b.main] for some in (blocks, varying))
+    if marked:
+        # an article that is template for the most part is an article on equal pages
+        length = lambda some: sum(len(b.text()) for b in some)
+        return "\n".join(b.text() for b in (left if 2 * length(left) >= length(marked) else marked))
     size: dict[int, list[int]] = {}
     for b in varying:
         n = size.setdefault(b.slot, [0, 0])
