@@ -7,6 +7,7 @@ are exact and every engine finds the same order.
 
 from __future__ import annotations
 
+import heapq
 from collections.abc import Callable
 
 import pandas as pd
@@ -169,24 +170,30 @@ def merge_clusters(pairs: DataFrame, idents: DataFrame, cfg: AuditConfig, log: l
         edges, clusters = cut(edges), cut(clusters)
         step = names.join(moved.withColumnRenamed("old", "cluster_id"), "cluster_id", "left")
         names = cut(step.select("cluster1", F.coalesce("new", "cluster_id").alias("cluster_id"), F.when(F.col("new").isNotNull(), number).otherwise(F.col("round")).alias("round")))
+    else:
+        raise RuntimeError("merges did not end within max_rounds")
     return names
 
 
 def merge_by_component(pairs: DataFrame, idents: DataFrame, cfg: AuditConfig, most_clusters: int = 20_000) -> DataFrame:
-    """The same result with one task per connected set of matching clusters, where all sets are small enough."""
+    """The same result with one task per connected set of matching clusters, where all sets are small enough.
+
+    With the policy ``one``, a set merges its single best pair a round, to the end; sets do not touch each other,
+    so this is the clustering of one best pair of all, and rounds count within a set.
+    """
     clusters = cut(cluster_table(idents))
     edges = cut(cluster_edges(pairs, idents, clusters))
     # single pairs at the threshold connect; sums of a set never pull in a cluster from outside it
     strong = pairs.where(F.col("sim") >= int(cfg.merge_threshold * UNIT)).join(idents.select(F.col("ident_id").alias("ia"), F.col("cluster1").alias("c1")), "ia").join(idents.select(F.col("ident_id").alias("ib"), F.col("cluster1").alias("c2")), "ib").where("c1 <> c2")
     component = cut(connected_components(strong.select(F.least("c1", "c2").alias("a"), F.greatest("c1", "c2").alias("b")).distinct()))
     largest = component.groupBy("component").count().agg(F.max("count")).first()[0] or 0
-    if largest > most_clusters:
+    if largest > most_clusters and cfg.merge_policy != "one":
         return merge_clusters(pairs, idents, cfg)
     inner = edges.join(component.select(F.col("node").alias("ca"), F.col("component").alias("part")), "ca").join(component.select(F.col("node").alias("cb"), F.col("component").alias("part_b")), "cb").where("part = part_b").drop("part_b")
     bound = int(cfg.merge_threshold * UNIT) * 1000
 
     def solve(part: pd.DataFrame) -> pd.DataFrame:
-        return merge_component(part, bound)
+        return merge_best_pairs(part, bound) if cfg.merge_policy == "one" else merge_component(part, bound)
 
     moved = inner.groupBy("part").applyInPandas(solve, "cluster1 string, cluster_id string, round int")
     alone = clusters.select(F.col("c").alias("cluster1"), F.col("c").alias("cluster_id"), F.lit(0).alias("round")).join(moved.select("cluster1"), "cluster1", "left_anti")
@@ -228,12 +235,50 @@ def merge_component(part: pd.DataFrame, bound: int) -> pd.DataFrame:
     return pd.DataFrame({"cluster1": list(name), "cluster_id": list(name.values()), "round": [last[c] for c in name]})
 
 
+def merge_best_pairs(part: pd.DataFrame, bound: int) -> pd.DataFrame:
+    """Average linkage over the edges of one connected set, in memory: the best pair of a round merges, until none reaches the bound."""
+    size, area, total = {}, {}, {}
+    for r in part.itertuples(index=False):
+        for c, n, a in ((r.ca, r.na, r.area_a), (r.cb, r.nb, r.area_b)):
+            size[c], area[c] = int(n), None if pd.isna(a) else int(a)
+        total.setdefault(r.ca, {})[r.cb] = total.setdefault(r.cb, {})[r.ca] = int(r.total)
+    mean = lambda a, b: int((total[a][b] * 1000.0) / (size[a] * size[b]) + 0.5)
+    queue = [(-m, a, b) for a, mates in total.items() for b in mates if a < b and (m := mean(a, b)) >= bound]
+    heapq.heapify(queue)
+    into, last, number = {}, dict.fromkeys(size, 0), 0
+    while queue:
+        value, a, b = heapq.heappop(queue)
+        if a in into or b in into or b not in total[a] or mean(a, b) != -value:
+            continue
+        number += 1
+        x, y = area[a] is not None, area[b] is not None
+        first = x if x != y else (size[a] > size[b] if size[a] != size[b] else (area[a] <= area[b] if x else a <= b))
+        old, new = (b, a) if first else (a, b)
+        into[old] = (new, number)
+        size[new] += size[old]
+        for c, t in total.pop(old).items():
+            del total[c][old]
+            if c != new:
+                total[new][c] = total[c][new] = total[new].get(c, 0) + t
+        for c in total[new]:
+            p, q = min(c, new), max(c, new)
+            if (m := mean(p, q)) >= bound:
+                heapq.heappush(queue, (-m, p, q))
+    name = {}
+    for c in size:
+        at = c
+        while at in into:
+            at, last[c] = into[at]
+        name[c] = at
+    return pd.DataFrame({"cluster1": list(name), "cluster_id": list(name.values()), "round": [last[c] for c in name]})
+
+
 def recluster(idents: DataFrame, pairs: DataFrame, cfg: AuditConfig, log: list | None = None) -> DataFrame:
     """Identifiers with ``removed``, ``cluster1``, ``cluster_id``, ``round`` and ``dest_area``, the area their cluster now stems from."""
     if not cfg.recluster:
         return idents.select("*", F.lit(False).alias("removed"), F.col("cluster0").alias("cluster1"), F.col("cluster0").alias("cluster_id"), F.lit(0).alias("round"), F.col("area_id").alias("dest_area"))
     parted = cut(split_outliers(idents, pairs, cfg))
-    names = merge_by_component(pairs, parted, cfg) if cfg.merge_policy == "component" else merge_clusters(pairs, parted, cfg, log)
+    names = merge_by_component(pairs, parted, cfg) if cfg.merge_policy in ("component", "one") else merge_clusters(pairs, parted, cfg, log)
     rows = parted.join(names, "cluster1")
     # a cluster's key tells its area: the surviving side of every merge keeps both
     area = F.when(F.col("cluster_id").startswith("R"), F.expr("try_cast(substring(cluster_id, 2) as bigint)"))

@@ -312,10 +312,10 @@ def alt_scope_none_town(spark: SparkSession, d: str) -> DataFrame:
 
 @query("merge_one_town")
 def merge_one_town(spark: SparkSession, d: str) -> DataFrame:
-    """Textbook average linkage on the first rows of merges only: one best pair per round, three rounds."""
+    """Textbook average linkage: one best pair per round inside each connected set, to the end."""
     a = audited(spark, d)
     parted = recluster.split_outliers(a.identifiers, a.pairs, CFG)
-    names = recluster.merge_clusters(a.pairs, parted, replace(CFG, merge_policy="one", max_rounds=3))
+    names = recluster.merge_by_component(a.pairs, parted, replace(CFG, merge_policy="one"))
     return names.groupBy("round").agg(F.count(F.lit(1)).alias("clusters"))
 
 
