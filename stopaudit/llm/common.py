@@ -82,6 +82,14 @@ def store(df: DataFrame, name: str) -> DataFrame:
     return spark.read.parquet(path)
 
 
+def discard(df: DataFrame) -> None:
+    """Delete a table of ``store`` that nothing reads any more."""
+    files = df.inputFiles()
+    if files:
+        folder = df.sparkSession._jvm.org.apache.hadoop.fs.Path(files[0]).getParent()
+        folder.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(folder, True)
+
+
 def drop_keys(docs: DataFrame, keys: DataFrame, key: str = "doc_id", most_broadcast: int = 1_000_000) -> DataFrame:
     """Rows whose key is not among the keys. Up to ``most_broadcast`` keys go to the rows, else both are shuffled."""
     keys = cut(keys.select(key))

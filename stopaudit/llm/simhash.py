@@ -35,7 +35,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from stopaudit.llm.common import cut, drop_keys, slices, split_words, store
+from stopaudit.llm.common import cut, discard, drop_keys, slices, split_words, store
 from stopaudit.llm.graph import components
 
 FULL = np.uint64(0xFFFFFFFFFFFFFFFF)
@@ -370,9 +370,11 @@ def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8, width:
     prints = store(set_prints(docs, words, width), "prints")
     radius = int(64 * width * (math.acos(2 * similarity / (1 + similarity)) / math.pi + slack))
     nodes = cut(prints.where(F.col("doc_id").isNotNull()).groupBy("same").agg(F.min("doc_id").alias("node")))
-    named = store(prints.join(nodes, "same").where("doc_id = node").dropDuplicates(["same"]).select("node", "words", "bands", "sets"), "named")
+    named = prints.join(nodes, "same").where("doc_id = node").dropDuplicates(["same"]).select("node", "words", "bands", "sets")
     classes = nodes.join(components(near_links(named, radius, width, similarity=similarity)), "node", "left").select("same", F.coalesce("component", "node").alias("component_id"))
-    return prints.select("doc_id", "same").join(classes, "same", "left").select("doc_id", "component_id")
+    found = cut(prints.select("doc_id", "same").join(classes, "same", "left").select("doc_id", "component_id"))
+    discard(prints)
+    return found
 
 
 def drop_near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFrame:
@@ -385,7 +387,7 @@ def drop_near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.
     acos(2s / (1 + s)) / pi. The radius is that share of the bits, and a slack of several deviations, so
     that it only spares comparisons: what counts is the similarity of the sets themselves.
     """
-    found = cut(near_copies(docs, words, similarity))
+    found = near_copies(docs, words, similarity)
     kept = drop_keys(docs, found.where((F.col("doc_id") != F.col("component_id"))).select("doc_id").distinct())
     kept = kept.where(F.col("doc_id").isNotNull()).unionByName(_without_key(kept, found))
     again = cut(found.groupBy("doc_id").count().where((F.col("count") > 1) & F.col("doc_id").isNotNull()).select("doc_id"))
