@@ -17,8 +17,9 @@ class AuditConfig:
     alt_scope: str = "both"  # both, verdict, removal, none
     majority: str = "strict"  # strict: more than half; half: half or more
     count_inherited: bool = True
-    merge_policy: str = "rounds"  # rounds, one, driver, component
-    max_rounds: int = 50
+    merge_policy: str = "component"  # component, rounds, one, driver
+    max_rounds: int | None = None  # raise beyond; rounds end by themselves
+    multi_parent: str = "smallest"  # a stop in several areas: smallest area, or closure of areas that share stops
     tiling: str = "half"  # tile, half, cross
     crs: str = "plane"
     grids: tuple[tuple[float, float], ...] = field(default=((5000.0, 0.0), (5000.0, 0.5), (50000.0, 0.0), (50000.0, 0.5), (500000.0, 0.0), (500000.0, 0.5)))

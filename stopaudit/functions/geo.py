@@ -101,14 +101,59 @@ def inside_ring(points: Column, px: Column, py: Column) -> Column:
     return F.aggregate(F.transform(F.sequence(F.lit(0), n - 1), crosses), F.lit(0), lambda s, v: s + v) % 2 == 1
 
 
-def shape_distance(a: Column, b: Column) -> Column:
-    """Smallest distance between two vertex lists, over vertices and segments; single points are lists of one."""
+def bind(value: Column, body) -> Column:
+    """A value under a name, so that lambdas over it do not work it out again for every element."""
+    return F.transform(F.array(value), body)[0]
 
-    def from_vertices(p: Column, q: Column) -> Column:
-        def nearest(v: Column) -> Column:
-            last = F.greatest(F.size(q) - 2, F.lit(0))
-            return F.array_min(F.transform(F.sequence(F.lit(0), last), lambda i: segment_distance(v["x"], v["y"], F.get(q, i)["x"], F.get(q, i)["y"], F.coalesce(F.get(q, i + 1), F.get(q, i))["x"], F.coalesce(F.get(q, i + 1), F.get(q, i))["y"])))
 
-        return F.array_min(F.transform(p, nearest))
+def edges(kind: Column, points: Column) -> Column:
+    """Edges of a shape as an array of (ax, ay, bx, by): a point is one edge without length, a polygon's ring is closed."""
+    n = F.size(points)
+    last = F.when(kind == "polygon", n - 1).otherwise(F.greatest(n - 2, F.lit(0)))
+
+    def edge(i: Column) -> Column:
+        a, b = F.get(points, i), F.get(points, F.pmod(i + 1, n))
+        return F.struct(a["x"].alias("ax"), a["y"].alias("ay"), b["x"].alias("bx"), b["y"].alias("by"))
+
+    return F.transform(F.sequence(F.lit(0), last), edge)
+
+
+def edge_distance(s: Column, t: Column) -> Column:
+    """Smallest distance of two edges: zero where they cross, else from an end of one to the other."""
+
+    def side(e: Column, x: Column, y: Column) -> Column:
+        return (e["bx"] - e["ax"]) * (y - e["ay"]) - (e["by"] - e["ay"]) * (x - e["ax"])
+
+    def end(e: Column, f: Column, x: str, y: str) -> Column:
+        return segment_distance(e[x], e[y], f["ax"], f["ay"], f["bx"], f["by"])
+
+    apart = F.least(end(s, t, "ax", "ay"), end(s, t, "bx", "by"), end(t, s, "ax", "ay"), end(t, s, "bx", "by"))
+    cross = (side(s, t["ax"], t["ay"]) * side(s, t["bx"], t["by"]) < 0) & (side(t, s["ax"], s["ay"]) * side(t, s["bx"], s["by"]) < 0)
+    return F.when(cross, F.lit(0.0)).otherwise(apart)
+
+
+def shape_distance(kind_a: Column, a: Column, kind_b: Column, b: Column) -> Column:
+    """Smallest distance of two shapes (kind: point, line or polygon; vertices): zero where they meet or one holds the other."""
+
+    def holds(kind: Column, ring: Column, other: Column) -> Column:
+        return (kind == "polygon") & (F.size(ring) > 2) & inside_ring(ring, other[0]["x"], other[0]["y"])
+
+    nearest = bind(edges(kind_b, b), lambda far: F.array_min(F.transform(edges(kind_a, a), lambda s: F.array_min(F.transform(far, lambda t: edge_distance(s, t))))))
+    return F.when(holds(kind_a, a, b) | holds(kind_b, b, a), F.lit(0.0)).otherwise(nearest)
+
+
+def on_plane(points: Column, lon: Column, lat: Column) -> Column:
+    """Vertices in degrees as metres around a place; true to scale for the few kilometres that a pair spans."""
+    turn = lambda d: F.pmod(d + 540.0, F.lit(360.0)) - 180.0
+    return F.transform(points, lambda p: F.struct((F.radians(turn(p["x"] - lon)) * F.cos(F.radians(lat)) * EARTH).alias("x"), (F.radians(p["y"] - lat) * EARTH).alias("y")))
+
+
+def middle(alon: Column, blon: Column) -> Column:
+    """Longitude half-way between two, the short way around."""
+    half = (F.pmod(blon - alon + 540.0, F.lit(360.0)) - 180.0) / 2.0
+    return F.pmod(alon + half + 540.0, F.lit(360.0)) - 180.0
+
 
-    return F.least(from_vertices(a, b), from_vertices(b, a))
+def cell_metres(lon: Column, lat: Column) -> tuple[Column, Column]:
+    """Degrees as metres east and north for grid cells; the scale of a degree of longitude is that of its whole degree of latitude."""
+    return F.radians(lon) * F.cos(F.radians(F.floor(lat) + 0.5)) * EARTH, F.radians(lat) * EARTH

@@ -5,11 +5,14 @@ from __future__ import annotations
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
+from stopaudit.functions.geo import bind
+
 
 def trigrams(text: Column, pad: int = 2, distinct: bool = True) -> Column:
-    """3-grams of the lower-cased text between ``pad`` blanks; none for null or blank texts."""
+    """3-grams of the lower-cased text between ``pad`` blanks; none for null or blank texts. Linear in the text."""
     framed = F.concat(F.lit(" " * pad), F.lower(F.trim(text)), F.lit(" " * pad))
-    grams = F.transform(F.sequence(F.lit(1), F.greatest(F.length(framed) - 2, F.lit(1))), lambda i: F.substring(framed, i, 3))
+    last = lambda c: F.greatest(F.size(c) - 3, F.lit(0))
+    grams = bind(F.split(framed, ""), lambda c: F.transform(F.sequence(F.lit(0), last(c)), lambda i: F.concat_ws("", F.get(c, i), F.get(c, i + 1), F.get(c, i + 2))))
     found = F.array_distinct(grams) if distinct else grams
     return F.when(F.length(F.trim(text)) > 0, found).otherwise(F.array().cast("array<string>"))
 
@@ -31,14 +34,6 @@ def edit_similarity(a: Column, b: Column) -> Column:
     return F.when(longest > 0, 1.0 - F.levenshtein(a, b) / longest).otherwise(1.0)
 
 
-def bounded_edit(a: Column, b: Column, share: float) -> Column:
-    """Edit distance, -1 where the lengths alone rule out a similarity of ``share``: the kernel is not run there."""
-    longest = F.greatest(F.length(a), F.length(b))
-    bound = F.floor(longest * (1.0 - share)).cast("int")
-    too_far = F.abs(F.length(a) - F.length(b)) > bound
-    return F.when(too_far, F.lit(-1)).otherwise(F.levenshtein(a, b))
-
-
 def token_sort(text: Column) -> Column:
     """Lower-cased words in order of the alphabet."""
     return F.array_join(F.array_sort(F.filter(F.split(F.lower(F.trim(text)), r"[ ]+"), lambda w: w != "")), " ")

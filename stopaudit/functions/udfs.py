@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
@@ -41,8 +42,63 @@ def jaro_winkler(a: pd.Series, b: pd.Series) -> pd.Series:
 
 @F.pandas_udf(LongType())
 def medoid(ident: pd.Series, sim: pd.Series) -> int:
-    """The identifier of a group with the highest summed similarity; ties go to the smaller one."""
-    return int(ident[sim == sim.max()].min())
+    """The identifier of a group whose similarities sum to the most; ties go to the smaller one."""
+    total = sim.groupby(ident).sum()
+    return int(total.index[total == total.max()].min())
+
+
+@F.pandas_udf(DoubleType())
+def adjusted_rand(a: pd.Series, b: pd.Series) -> float:
+    """Adjusted Rand index of two groupings of the rows of a group; ``report.agreement`` is the form without a group in memory."""
+    two = lambda n: float((n * (n - 1) / 2).sum())
+    both, in_a, in_b = two(pd.crosstab(a, b).to_numpy()), two(a.value_counts()), two(b.value_counts())
+    pairs = len(a) * (len(a) - 1) / 2
+    if not pairs:
+        return 1.0
+    expected = in_a * in_b / pairs
+    return 1.0 if (in_a + in_b) / 2 == expected else (both - expected) / ((in_a + in_b) / 2 - expected)
+
+
+def _edges(kind: str, pts) -> np.ndarray:
+    at = np.array([(p["x"], p["y"]) for p in pts], float)
+    if len(at) == 1:
+        return np.concatenate([at, at], axis=1)
+    return np.concatenate([at, np.roll(at, -1, axis=0)], axis=1) if kind == "polygon" else np.concatenate([at[:-1], at[1:]], axis=1)
+
+
+def _reach(p: np.ndarray, e: np.ndarray) -> np.ndarray:
+    """Distances of points (n x 2) from edges (m x 4)."""
+    d = e[:, 2:] - e[:, :2]
+    length = (d * d).sum(axis=1)
+    t = ((p[:, None] - e[None, :, :2]) * d).sum(axis=2) / np.where(length > 0, length, 1)
+    away = p[:, None] - (e[None, :, :2] + np.clip(t, 0, 1)[:, :, None] * d)
+    return np.sqrt((away * away).sum(axis=2))
+
+
+def shape_distance_of(kind_a: str, a, kind_b: str, b, block: int = 512) -> float:
+    """Smallest distance of two shapes, a block of edges at a time; zero where they meet or one holds the other."""
+    ea, eb = _edges(kind_a, a), _edges(kind_b, b)
+    for ring, kind, (x, y) in ((ea, kind_a, eb[0, :2]), (eb, kind_b, ea[0, :2])):
+        if kind == "polygon" and len(ring) > 2:
+            crossed = (ring[:, 1] > y) != (ring[:, 3] > y)
+            r = ring[crossed]
+            if (x < (r[:, 2] - r[:, 0]) * (y - r[:, 1]) / (r[:, 3] - r[:, 1]) + r[:, 0]).sum() % 2:
+                return 0.0
+    best = np.inf
+    turn = lambda e, p: (e[:, None, 2] - e[:, None, 0]) * (p[None, :, 1] - e[:, None, 1]) - (e[:, None, 3] - e[:, None, 1]) * (p[None, :, 0] - e[:, None, 0])
+    for i in range(0, len(ea), block):
+        for j in range(0, len(eb), block):
+            p, q = ea[i : i + block], eb[j : j + block]
+            if ((turn(p, q[:, :2]) * turn(p, q[:, 2:]) < 0) & (turn(q, p[:, :2]) * turn(q, p[:, 2:]) < 0).T).any():
+                return 0.0
+            best = min(best, *(_reach(x, y).min() for x, y in ((p[:, :2], q), (p[:, 2:], q), (q[:, :2], p), (q[:, 2:], p))))
+    return float(best)
+
+
+@F.pandas_udf(DoubleType())
+def many_vertex_distance(kind_a: pd.Series, a: pd.Series, kind_b: pd.Series, b: pd.Series) -> pd.Series:
+    """``geo.shape_distance`` for shapes of many vertices, in Arrow batches."""
+    return pd.Series([shape_distance_of(*row) for row in zip(kind_a, a, kind_b, b, strict=True)], dtype="float64")
 
 
 class ExplodeTiles:

@@ -9,18 +9,19 @@ from stopaudit.functions.text import dice, trigrams
 from stopaudit.operators.pairs import nearest
 
 
-def predict_area(idents: DataFrame, k: int, radius: float) -> DataFrame:
-    """For loose objects the area that most of the k nearest identifiers belong to: joining by geometry alone."""
-    near = nearest(idents, k, radius)
-    of = lambda e, *c: idents.select(F.col("ident_id").alias(e), *[F.col(x).alias(f"{x}_{e}") for x in c])
-    rows = near.join(of("i", "object_id", "area_id"), "i").join(of("j", "area_id"), "j").where("area_id_i is null and area_id_j is not null")
-    per = rows.groupBy(F.col("object_id_i").alias("object_id"), F.col("area_id_j").alias("area_id")).agg(F.count(F.lit(1)).alias("n"))
+def predict_area(idents: DataFrame, k: int, radius: float, crs: str = "plane") -> DataFrame:
+    """For loose stops the area that most of the k nearest other stops belong to: joining by geometry alone."""
+    stops = idents.select("object_id", "x", "y", "area_id").dropDuplicates(["object_id"])
+    near = nearest(stops, k, radius, "object_id", crs).select(F.col("i").alias("object_id"), "j")
+    loose = stops.where("area_id is null").select("object_id")
+    rows = near.join(loose, "object_id", "left_semi").join(stops.where("area_id is not null").select(F.col("object_id").alias("j"), "area_id"), "j")
+    per = rows.groupBy("object_id", "area_id").agg(F.count(F.lit(1)).alias("n"))
     w = Window.partitionBy("object_id").orderBy(F.col("n").desc(), "area_id")
     return per.withColumn("r", F.row_number().over(w)).where("r = 1").drop("r")
 
 
 def extrinsic_match(labels: DataFrame, reference: DataFrame, radius: float, least_dice: float = 0.6) -> DataFrame:
-    """Labels against an outside list of named places (label, x, y): equal, similar or unmatched within the radius."""
+    """Labels against an outside list of named places (label, x, y, in the plane): equal, similar or unmatched within the radius."""
     cell = lambda c: F.floor(F.col(c) / radius).cast("long")
     left = labels.select("object_id", "label", "x", "y", cell("x").alias("tx"), cell("y").alias("ty"))
     around = F.array(*[F.struct((cell("x") + dx).alias("tx"), (cell("y") + dy).alias("ty")) for dx in (-1, 0, 1) for dy in (-1, 0, 1)])

@@ -3,17 +3,32 @@
 from __future__ import annotations
 
 import tempfile
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
-from pyspark.sql import DataFrame
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Reliable checkpoint in the folder that the cluster names; where it names none, a local one (tests)."""
-    context = df.sparkSession.sparkContext
-    if df.sparkSession.conf.get("spark.checkpoint.dir", None) is None and context.getCheckpointDir() is None:
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that every executor sees, as the cluster names it; one is made only where Spark runs in a single process."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if named:
+        return named.rstrip("/")
+    context = spark.sparkContext
+    current = context.getCheckpointDir()
+    if current is None:
+        if not context.master.startswith("local[") and context.master != "local":
+            raise RuntimeError("a cluster has to name a shared folder in spark.checkpoint.dir")
         context.setCheckpointDir(tempfile.mkdtemp(prefix="stopaudit-"))
+        current = context.getCheckpointDir()
+    return current.rstrip("/")
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """Reliable checkpoint: later steps neither recompute the table nor depend on an executor's disk."""
+    shared_folder(df.sparkSession)
     return df.checkpoint(eager=True)
 
 
@@ -29,11 +44,31 @@ def fixpoint(state: DataFrame, step: Callable[[DataFrame], DataFrame], measure:
     raise RuntimeError("no fixed point within the allowed rounds")
 
 
-def connected_components(edges: DataFrame) -> DataFrame:
+def _joined(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Nodes and the smallest node of each one's component, in memory: roots hook to smaller ones, paths are halved."""
+    nodes, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+    x, y = at[: len(a)], at[len(a) :]
+    root = np.arange(len(nodes))
+    while (root[x] != root[y]).any():
+        low, high = np.minimum(root[x], root[y]), np.maximum(root[x], root[y])
+        np.minimum.at(root, high, low)
+        while (root[root] != root).any():
+            root = root[root]
+    return nodes, nodes[root]
+
+
+def _in_one_task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    parts = [(np.zeros(0, np.int64),) * 2, *((x["a"].to_numpy(), x["b"].to_numpy()) for x in batches)]
+    found = _joined(*(np.concatenate(x) for x in zip(*parts, strict=True)))
+    yield pa.RecordBatch.from_arrays([pa.array(x) for x in found], ["node", "component"])
+
+
+def connected_components(edges: DataFrame, most_in_task: int = 0) -> DataFrame:
     """(node, component) of every node of the edges (a, b); a component is named by its smallest node.
 
     Large-star and small-star contraction: the number of rounds grows with the logarithm of the
-    longest chain, and edges never multiply.
+    longest chain, and edges never multiply. Up to ``most_in_task`` edges (of longs), counted first, are joined in a single task
+    instead, which spares the rounds.
     """
 
     def toward(rows: DataFrame) -> DataFrame:
@@ -52,7 +87,10 @@ def connected_components(edges: DataFrame) -> DataFrame:
     def measure(rows: DataFrame):
         return rows.agg(F.count(F.lit(1)).alias("n"), F.sum(F.pmod(F.xxhash64("a", "b"), F.lit(1 << 40))).alias("s")).first()
 
-    stars = fixpoint(tidy(edges), step, measure)
+    edges = cut(tidy(edges.select("a", "b")))  # a step reads its edges several times
+    if most_in_task and edges.count() <= most_in_task:
+        return cut(edges.repartition(1).mapInArrow(_in_one_task, "node long, component long"))
+    stars = fixpoint(edges, step, measure)
     roots = stars.select(F.col("b").alias("node"), F.col("b").alias("component")).distinct()
     return stars.select(F.col("a").alias("node"), F.col("b").alias("component")).unionByName(roots)
 

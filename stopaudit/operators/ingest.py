@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from stopaudit.config import LABEL_KEYS, TAG_RULES
+from stopaudit.operators.recluster import first_key
 
 
 def level_column(tags: str = "tags", rules=TAG_RULES) -> Column:
@@ -42,18 +43,23 @@ def inherit_area_labels(own: DataFrame, areas: DataFrame, area_labels: DataFrame
 
 
 def build_identifiers(objects: DataFrame, members: DataFrame, areas: DataFrame | None = None) -> DataFrame:
-    """Station identifiers: every (label, position) of a stop, with the cluster that the mappers gave it."""
+    """Station identifiers: every (label, geometry) of a stop, with the cluster that the mappers gave it.
+
+    ``areas`` (object_id, area_id) says which area a stop belongs to: the smallest one if not given, or the result of
+    ``close_areas``. Lines and areas keep their shape in ``geom``, where the objects have one.
+    """
     stops = objects.where("level = 0")
     areas = area_of(members) if areas is None else areas
     labels = extract_labels(stops).select("object_id", "tag_key", "label")
     inherited = inherit_area_labels(labels, areas, extract_labels(objects.where("level = 1")))
     own = labels.select("*", F.lit(False).alias("inherited"), F.col("object_id").alias("owner_id"))
     rows = own.unionByName(inherited.select("object_id", "tag_key", "label", F.lit(True).alias("inherited"), F.col("area_id").alias("owner_id")))
-    placed = rows.join(stops.select("object_id", "extract", "x", "y"), "object_id").join(areas, "object_id", "left")
+    geom = ["geom"] if "geom" in objects.columns else []
+    placed = rows.join(stops.select("object_id", "extract", "x", "y", *geom), "object_id").join(areas, "object_id", "left")
     cluster = F.coalesce(F.concat(F.lit("R"), F.col("area_id").cast("string")), F.concat(F.lit("O"), F.col("object_id").cast("string")))
     return placed.select(
-        F.xxhash64("object_id", "label").alias("ident_id"), "object_id", "extract", "label", "tag_key", "inherited", "owner_id",
-        (F.col("tag_key") == "alt_name").alias("is_alt"), "x", "y", "area_id", cluster.alias("cluster0"),
+        F.xxhash64("object_id", "label").alias("ident_id"), "object_id", "extract", "label", F.xxhash64("label").alias("label_id"), "tag_key", "inherited", "owner_id",
+        (F.col("tag_key") == "alt_name").alias("is_alt"), "x", "y", "area_id", cluster.alias("cluster0"), first_key().alias("k0"), *geom,
     )
 
 

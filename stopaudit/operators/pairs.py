@@ -8,10 +8,12 @@ splits at run time.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from collections.abc import Sequence
+
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from stopaudit.functions.geo import band_columns, band_height, haversine, lat_band, planar_distance, shape_distance, tile_of
+from stopaudit.functions.geo import band_columns, band_height, haversine, lat_band, on_plane, planar_distance, shape_distance, tile_of
 
 AROUND = [(dx, dy) for dx in (-1, 0, 1) for dy in (-1, 0, 1)]
 #: Own tile and the four neighbours that come after it: every pair of neighbouring tiles once.
@@ -24,13 +26,28 @@ def _spread(rows: DataFrame, offsets) -> DataFrame:
     return rows.select(*[c for c in rows.columns if c not in ("tx", "ty")], F.explode(places).alias("t")).select("*", "t.tx", "t.ty", "t.home").drop("t")
 
 
-def pairs_within(points: DataFrame, radius: float = 1000.0, method: str = "half", key: str = "ident_id", crs: str = "plane") -> DataFrame:
-    """Unordered pairs (ia < ib) of points (key, x, y) no farther apart than the radius, with their distance."""
+def _ends(rows: DataFrame, carry: Sequence[str], *columns: str) -> DataFrame:
+    """One end of the pairs: all columns renamed by a prefix are taken as they are, carried ones packed."""
+    return rows.select(*columns, F.struct(F.lit(0).alias("_"), *carry).alias("c"))
+
+
+def _finish(met: DataFrame, radius: float, carry: Sequence[str]) -> DataFrame:
+    """Pairs within the radius, the smaller key first, and what they carry from both ends: ``c`` becomes ``c_a`` and ``c_b``."""
+    turn = F.col("ia") > F.col("ib")
+    more = [F.when(turn, F.col(f"c{y}.{c}")).otherwise(F.col(f"c{x}.{c}")).alias(f"{c}_{x}") for c in carry for x, y in ("ab", "ba")]
+    return met.where(F.col("dist") <= radius).select(F.least("ia", "ib").alias("ia"), F.greatest("ia", "ib").alias("ib"), "dist", *more)
+
+
+def pairs_within(points: DataFrame, radius: float = 1000.0, method: str = "half", key: str = "ident_id", crs: str = "plane", carry: Sequence[str] = ()) -> DataFrame:
+    """Unordered pairs (ia < ib) of points (key, x, y) no farther apart than the radius, with their distance.
+
+    Columns to ``carry`` come along from both ends, which saves joining the pairs with the points afterwards.
+    """
     if crs == "lonlat":
-        return pairs_lonlat(points, radius, key)
-    rows = points.select(F.col(key).alias("i"), "x", "y", tile_of(F.col("x"), radius).alias("tx"), tile_of(F.col("y"), radius).alias("ty"))
-    left = rows.select(F.col("i").alias("ia"), F.col("x").alias("ax"), F.col("y").alias("ay"), "tx", "ty")
-    right = rows.select(F.col("i").alias("ib"), F.col("x").alias("bx"), F.col("y").alias("by"), "tx", "ty")
+        return pairs_lonlat(points, radius, key, carry)
+    rows = _ends(points.withColumns({"i": F.col(key), "tx": tile_of(F.col("x"), radius), "ty": tile_of(F.col("y"), radius)}), carry, "i", "x", "y", "tx", "ty")
+    left = rows.select(F.col("i").alias("ia"), F.col("x").alias("ax"), F.col("y").alias("ay"), F.col("c").alias("ca"), "tx", "ty")
+    right = rows.select(F.col("i").alias("ib"), F.col("x").alias("bx"), F.col("y").alias("by"), F.col("c").alias("cb"), "tx", "ty")
     if method == "cross":
         met = left.drop("tx", "ty").crossJoin(right.drop("tx", "ty")).where("ia < ib")
     elif method == "tile":
@@ -40,10 +57,10 @@ def pairs_within(points: DataFrame, radius: float = 1000.0, method: str = "half"
     else:
         raise ValueError(f"unknown method {method}")
     dist = planar_distance(F.col("ax"), F.col("ay"), F.col("bx"), F.col("by"))
-    return met.withColumn("dist", dist).where(F.col("dist") <= radius).select(F.least("ia", "ib").alias("ia"), F.greatest("ia", "ib").alias("ib"), "dist")
+    return _finish(met.withColumn("dist", dist), radius, carry)
 
 
-def pairs_lonlat(points: DataFrame, radius: float, key: str = "ident_id") -> DataFrame:
+def pairs_lonlat(points: DataFrame, radius: float, key: str = "ident_id", carry: Sequence[str] = ()) -> DataFrame:
     """Pairs on the globe: x is longitude, y latitude, in degrees.
 
     Latitude bands as high as the radius; each band has its own columns, wide enough even at its
@@ -56,39 +73,83 @@ def pairs_lonlat(points: DataFrame, radius: float, key: str = "ident_id") -> Dat
         n = band_columns(band, radius)
         return F.least(F.floor(F.pmod(lon + 180.0, F.lit(360.0)) / 360.0 * n), n - 1).cast("long")
 
-    rows = points.select(F.col(key).alias("i"), F.col("x").alias("lon"), F.col("y").alias("lat"), lat_band(F.col("y"), radius).alias("band"))
-    right = rows.select(F.col("i").alias("ib"), F.col("lon").alias("blon"), F.col("lat").alias("blat"), "band").withColumn("col", column(F.col("blon"), F.col("band")))
-    near = rows.select(F.col("i").alias("ia"), F.col("lon").alias("alon"), F.col("lat").alias("alat"), F.explode(F.array(*[F.col("band") + d for d in (-1, 0, 1)])).alias("band")).where(F.col("band").between(0, bands))
+    rows = _ends(points.withColumns({"i": F.col(key), "lon": F.col("x"), "lat": F.col("y"), "band": lat_band(F.col("y"), radius)}), carry, "i", "lon", "lat", "band")
+    right = rows.select(F.col("i").alias("ib"), F.col("lon").alias("blon"), F.col("lat").alias("blat"), F.col("c").alias("cb"), "band").withColumn("col", column(F.col("blon"), F.col("band")))
+    near = rows.select(F.col("i").alias("ia"), F.col("lon").alias("alon"), F.col("lat").alias("alat"), F.col("c").alias("ca"), F.explode(F.array(*[F.col("band") + d for d in (-1, 0, 1)])).alias("band")).where(F.col("band").between(0, bands))
     n = band_columns(F.col("band"), radius)
     cols = F.array_distinct(F.array(*[F.pmod(column(F.col("alon"), F.col("band")) + d, n) for d in (-1, 0, 1)]))
     left = near.select("*", F.explode(cols).alias("col"))
     met = left.join(right, ["band", "col"]).where("ia < ib")
-    return met.withColumn("dist", haversine(F.col("alon"), F.col("alat"), F.col("blon"), F.col("blat"))).where(F.col("dist") <= radius).select("ia", "ib", "dist")
+    return _finish(met.withColumn("dist", haversine(F.col("alon"), F.col("alat"), F.col("blon"), F.col("blat"))), radius, carry)
 
 
-def pairs_shapes(shapes: DataFrame, radius: float) -> DataFrame:
-    """Pairs of shapes (key ``i``, ``pts``: array of x, y) whose smallest distance is within the radius.
+def _bounds() -> dict[str, Column]:
+    xs, ys = F.transform("pts", lambda p: p["x"]), F.transform("pts", lambda p: p["y"])
+    return {"x0": F.array_min(xs), "x1": F.array_max(xs), "y0": F.array_min(ys), "y1": F.array_max(ys)}
 
-    A shape stands in every tile that its bounding box touches, widened by the radius on one side.
-    """
 
-    def cover(grow: float) -> DataFrame:
-        xs, ys = F.transform("pts", lambda p: p["x"]), F.transform("pts", lambda p: p["y"])
-        span = lambda v: F.sequence(tile_of(F.array_min(v) - grow, radius), tile_of(F.array_max(v) + grow, radius))
-        return shapes.select("i", "pts", F.explode(span(xs)).alias("tx"), span(ys).alias("tys")).select("i", "pts", "tx", F.explode("tys").alias("ty"))
+def _cover(shapes: DataFrame, radius: float, grow: bool, crs: str) -> DataFrame:
+    """Tiles (tx, ty) that a shape's bounding box touches; with ``grow`` those around them too."""
+    more = 1 if grow else 0
+    boxed = shapes.withColumns(_bounds())
+    if crs == "plane":
+        span = lambda lo, hi: F.sequence(tile_of(F.col(lo), radius) - more, tile_of(F.col(hi), radius) + more)
+        return boxed.select("i", F.explode(span("x0", "x1")).alias("tx"), span("y0", "y1").alias("tys")).select("i", "tx", F.explode("tys").alias("ty"))
+    bands = int(180.0 / band_height(radius)) + 1
+    near = boxed.select("i", "x0", "x1", F.explode(F.sequence(F.greatest(lat_band(F.col("y0"), radius) - more, F.lit(0)), F.least(lat_band(F.col("y1"), radius) + more, F.lit(bands)))).alias("ty"))
+    n = band_columns(F.col("ty"), radius)
+    column = lambda lon: F.least(F.floor((F.col(lon) + 180.0) / 360.0 * n), n - 1).cast("long")
+    cols = F.array_distinct(F.transform(F.sequence(column("x0") - more, column("x1") + more), lambda c: F.pmod(c, n)))
+    return near.select("i", F.explode(cols).alias("tx"), "ty")
 
-    left = cover(radius).select(F.col("i").alias("ia"), "tx", "ty")
-    right = cover(0.0).select(F.col("i").alias("ib"), "tx", "ty")
+
+def pairs_shapes(shapes: DataFrame, radius: float, crs: str = "plane", others: DataFrame | None = None) -> DataFrame:
+    """Pairs (ia < ib) of shapes (``i``, ``kind``, ``pts``: vertices x, y) whose smallest distance is within the radius.
+
+    A shape stands in every tile that its bounding box touches; those of one side also in the tiles around. With
+    ``others``, pairs are of one shape here with one there or here. In degrees, a shape must not cross the date line.
+    """
+    right = shapes if others is None else shapes.unionByName(others)
+    left = _cover(shapes, radius, True, crs).withColumnRenamed("i", "a")
+    met = left.join(_cover(right, radius, False, crs).withColumnRenamed("i", "b"), ["tx", "ty"]).where("a <> b")
     # keys first: shapes are fetched once per pair, not per shared tile
-    met = left.join(right, ["tx", "ty"]).where("ia < ib").select("ia", "ib").distinct()
-    full = met.join(shapes.select(F.col("i").alias("ia"), F.col("pts").alias("pa")), "ia").join(shapes.select(F.col("i").alias("ib"), F.col("pts").alias("pb")), "ib")
-    return full.withColumn("dist", shape_distance(F.col("pa"), F.col("pb"))).where(F.col("dist") <= radius).select("ia", "ib", "dist")
+    met = met.select(F.least("a", "b").alias("ia"), F.greatest("a", "b").alias("ib")).distinct()
+    of = lambda e: right.select(F.col("i").alias(f"i{e}"), F.col("kind").alias(f"k{e}"), F.col("pts").alias(f"p{e}"))
+    full = met.join(of("a"), "ia").join(of("b"), "ib")
+    pa, pb = F.col("pa"), F.col("pb")
+    if crs != "plane":
+        pa, pb = (on_plane(p, F.col("pa")[0]["x"], F.col("pa")[0]["y"]) for p in (pa, pb))
+    return full.withColumn("dist", shape_distance(F.col("ka"), pa, F.col("kb"), pb)).where(F.col("dist") <= radius).select("ia", "ib", "dist")
 
 
-def nearest(points: DataFrame, k: int, radius: float, key: str = "ident_id") -> DataFrame:
-    """The k nearest other points of each point within the radius; ties go to the smaller key."""
-    from pyspark.sql import Window
+#: What pairs of identifiers know of their ends: label, first cluster, whether the label is an alternative name.
+CARRIED = ("label_id", "k0", "is_alt")
 
-    p = pairs_within(points, radius, key=key)
+
+def identifier_pairs(idents: DataFrame, radius: float, method: str = "half", crs: str = "plane") -> DataFrame:
+    """Pairs of identifiers within the radius with the labels (la, lb), first clusters (ka, kb) and flags (alt_a, alt_b) of both.
+
+    Points go the short way; lines and areas (column ``geom``) are compared as shapes, once per pair of objects,
+    whatever the number of their labels.
+    """
+    named = {"label_id": "l", "k0": "k", "is_alt": "alt_"}
+    tidy = lambda rows: rows.select("ia", "ib", "dist", *[F.col(f"{c}_{e}").alias(f"{n}{e}") for c, n in named.items() for e in "ab"])
+    if "geom" not in idents.columns:
+        return tidy(pairs_within(idents, radius, method, crs=crs, carry=CARRIED))
+    shaped = F.coalesce(F.col("geom")["kind"] != "point", F.lit(False))
+    points = pairs_within(idents.where(~shaped), radius, method, crs=crs, carry=CARRIED)
+    objects = idents.select("object_id", "x", "y", "geom").dropDuplicates(["object_id"])
+    areas = objects.where(shaped).select(F.col("object_id").alias("i"), "geom.kind", "geom.pts")
+    rest = objects.where(~shaped).select(F.col("object_id").alias("i"), F.lit("point").alias("kind"), F.array(F.struct("x", "y")).alias("pts"))
+    met = pairs_shapes(areas, radius, crs, rest)
+    own = areas.select(F.col("i").alias("ia"), F.col("i").alias("ib"), F.lit(0.0).alias("dist"))
+    of = lambda e: idents.select(F.col("object_id").alias(f"o{e}"), F.col("ident_id").alias(f"i{e}"), F.struct(F.lit(0).alias("_"), *CARRIED).alias(f"c{e}"))
+    rows = met.unionByName(own).select(F.col("ia").alias("oa"), F.col("ib").alias("ob"), "dist").join(of("a"), "oa").join(of("b"), "ob").where("oa <> ob or ia < ib")
+    return tidy(points.unionByName(_finish(rows, radius, CARRIED)))
+
+
+def nearest(points: DataFrame, k: int, radius: float, key: str = "ident_id", crs: str = "plane") -> DataFrame:
+    """The k nearest other points of each point within the radius; ties go to the smaller key."""
+    p = pairs_within(points, radius, key=key, crs=crs)
     both = p.select(F.col("ia").alias("i"), F.col("ib").alias("j"), "dist").unionByName(p.select(F.col("ib").alias("i"), F.col("ia").alias("j"), "dist"))
     return both.withColumn("rank", F.row_number().over(Window.partitionBy("i").orderBy("dist", "j"))).where(F.col("rank") <= k)

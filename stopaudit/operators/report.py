@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from stopaudit.operators.graph import cut
+
 VERDICTS = ("OK", "DL", "MV", "GR", "CR", "ER", "MG")
 
 
@@ -49,16 +51,55 @@ def precision_recall(verdicts: DataFrame, truth: DataFrame) -> DataFrame:
     return sums.select("verdict", "planted", "found", "hits", F.round(p, 6).alias("precision"), F.round(r, 6).alias("recall"), F.round(F.try_divide(2 * p * r, p + r), 6).alias("f1"))
 
 
+def prefix_sums(rows: DataFrame, order: str, values: tuple[str, ...]) -> DataFrame:
+    """Add ``upto_<value>``, sums of all rows up to each in the order of a distinct column; no single task sorts everything.
+
+    Rows are dealt to ranges of the order; sums inside a range are added to the totals of the ranges before, one
+    row each.
+    """
+    dealt = cut(rows.repartitionByRange(order).withColumn("_range", F.spark_partition_id()))
+    totals = dealt.groupBy("_range").agg(*[F.sum(v).alias(f"_{v}") for v in values])
+    before = Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)  # as many rows as there are ranges
+    shift = totals.select("_range", *[F.coalesce(F.sum(f"_{v}").over(before), F.lit(0)).alias(f"_{v}") for v in values])
+    within = Window.partitionBy("_range").orderBy(order).rowsBetween(Window.unboundedPreceding, 0)
+    joined = dealt.join(F.broadcast(shift), "_range")
+    return joined.select(*rows.columns, *[(F.sum(v).over(within) + F.col(f"_{v}")).alias(f"upto_{v}") for v in values])
+
+
+def _per_score(rows: DataFrame, score: str, label: str) -> DataFrame:
+    return rows.groupBy(F.col(score).alias("s")).agg(F.sum((F.col(label) == 1).cast("long")).alias("p"), F.count(F.lit(1)).alias("n"))
+
+
 def auc(rows: DataFrame, score: str, label: str) -> DataFrame:
-    """Area under the ROC curve by ranks, ties at their mean rank; counts per distinct score keep the window small."""
-    per = rows.groupBy(F.col(score).alias("s")).agg(F.sum((F.col(label) == 1).cast("long")).alias("p"), F.count(F.lit(1)).alias("n"))
-    w = Window.orderBy("s")
-    upto = F.sum("n").over(w.rowsBetween(Window.unboundedPreceding, 0))
-    ranked = per.withColumn("rank", upto - (F.col("n") - 1) / 2.0)
+    """Area under the ROC curve by ranks, ties at their mean rank, from counts per distinct score."""
+    ranked = prefix_sums(_per_score(rows, score, label), "s", ("n",)).withColumn("rank", F.col("upto_n") - (F.col("n") - 1) / 2.0)
     sums = ranked.agg(F.sum(F.col("rank") * F.col("p")).alias("r"), F.sum("p").alias("p"), F.sum("n").alias("n"))
     return sums.select(F.round(F.try_divide(F.col("r") - F.col("p") * (F.col("p") + 1) / 2.0, (F.col("p") * (F.col("n") - F.col("p"))).cast("double")), 6).alias("auc"), F.col("p").alias("positives"), F.col("n").alias("n"))
 
 
+def pr_auc(rows: DataFrame, score: str, label: str) -> DataFrame:
+    """Area under the precision-recall curve as average precision: equal scores are one step."""
+    per = prefix_sums(_per_score(rows, score, label).withColumn("down", -F.col("s")), "down", ("p", "n"))
+    sums = per.agg(F.sum(F.col("p") * F.col("upto_p") / F.col("upto_n")).alias("a"), F.sum("p").alias("p"))
+    return sums.select(F.round(F.try_divide("a", F.col("p").cast("double")), 6).alias("pr_auc"), F.col("p").alias("positives"))
+
+
+def log_loss(rows: DataFrame, score: Column, label: Column, least: float = 1e-6) -> DataFrame:
+    """Mean negative log-probability of the truth, and the Brier score; scores are kept off 0 and 1 by ``least``."""
+    p = F.least(F.greatest(score, F.lit(least)), F.lit(1.0 - least))
+    loss = -F.when(label == 1, F.log(p)).otherwise(F.log(1.0 - p))
+    return rows.agg(F.round(F.avg(loss), 6).alias("log_loss"), F.round(F.avg((score - label) * (score - label)), 6).alias("brier"), F.count(F.lit(1)).alias("n"))
+
+
+def round_log(clustered: DataFrame) -> DataFrame:
+    """Per round of merges: clusters whose last change it was, merges, and the largest final cluster among them."""
+    sizes = clustered.groupBy("cluster_id").agg(F.count(F.lit(1)).alias("size"))
+    per = clustered.select("cluster1", "cluster_id", "round", "absorbed").distinct().join(sizes, "cluster_id")
+    ended = per.groupBy("round").agg(F.count(F.lit(1)).alias("clusters"), F.max("size").alias("largest"))
+    merged = per.where("absorbed is not null").groupBy(F.col("absorbed").alias("round")).agg(F.count(F.lit(1)).alias("merges"))
+    return ended.join(merged, "round", "left").na.fill(0, ["merges"])
+
+
 def threshold_sweep(rows: DataFrame, score: str, label: str, thresholds) -> DataFrame:
     """Precision and recall at every threshold, in one pass."""
     marks = rows.select(F.col(score).alias("s"), (F.col(label) == 1).cast("long").alias("y"), F.explode(F.array(*[F.lit(t) for t in thresholds])).alias("threshold"))
@@ -67,9 +108,16 @@ def threshold_sweep(rows: DataFrame, score: str, label: str, thresholds) -> Data
 
 
 def calibration_bins(rows: DataFrame, score: Column, label: Column, bins: int = 10) -> DataFrame:
-    """Mean score and share of positives per bin of scores in [0, 1], with the Brier score's share."""
-    b = F.least(F.floor(score * bins), F.lit(bins - 1)).cast("int")
-    return rows.groupBy(b.alias("bin")).agg(F.count(F.lit(1)).alias("n"), F.round(F.avg(score), 6).alias("mean_score"), F.round(F.avg(label.cast("double")), 6).alias("share"), F.round(F.avg((score - label) * (score - label)), 6).alias("brier"))
+    """Mean score and share of positives per bin of scores in whole millionths, with the Brier score's share.
+
+    Sums are of whole numbers, so they do not depend on their order.
+    """
+    unit = 1_000_000
+    b = F.least(F.floor(score * bins / unit), F.lit(bins - 1)).cast("int")
+    exact = lambda c: F.sum(c.cast("decimal(38,0)")).cast("double")
+    n = F.count(F.lit(1))
+    miss = (score - label * unit).cast("long")
+    return rows.groupBy(b.alias("bin")).agg(n.alias("n"), F.round(exact(score) / n / float(unit), 6).alias("mean_score"), F.round(exact(label) / n, 6).alias("share"), F.round(exact(miss * miss) / n / float(unit * unit), 6).alias("brier"))
 
 
 def agreement(rows: DataFrame, a: str, b: str) -> DataFrame:
@@ -92,6 +140,9 @@ def max_refreshes(seconds: float) -> int:
 
 
 def profile(rows: DataFrame, columns: list[str]) -> DataFrame:
-    """Null and distinct counts of columns, one row each."""
-    facts = [F.struct(F.lit(c).alias("column"), F.sum(F.col(c).isNull().cast("long")).alias("nulls"), F.count_distinct(c).alias("distinct")) for c in columns]
-    return rows.agg(*[f.alias(f"c{i}") for i, f in enumerate(facts)]).select(F.explode(F.array(*[F.col(f"c{i}") for i in range(len(columns))])).alias("r")).select("r.*")
+    """Null, distinct and repeated values of columns, one row each; ``repeated`` counts rows whose value another row has too."""
+    tall = rows.select(F.explode(F.array(*[F.struct(F.lit(c).alias("column"), F.col(c).cast("string").alias("v")) for c in columns])).alias("e")).select("e.*")
+    per = tall.groupBy("column", "v").agg(F.count(F.lit(1)).alias("n"))
+    known = F.col("v").isNotNull()
+    total = lambda when: F.coalesce(F.sum(F.when(when, F.col("n"))), F.lit(0))
+    return per.groupBy("column").agg(total(~known).alias("nulls"), F.count("v").alias("distinct"), total(known & (F.col("n") > 1)).alias("repeated"))

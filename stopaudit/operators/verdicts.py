@@ -91,9 +91,12 @@ def object_verdicts(dest: DataFrame, stops: DataFrame, cfg: AuditConfig) -> Data
     return stops.select("object_id").join(out, "object_id", "left").select("object_id", F.coalesce("verdict", F.lit("OK")).alias("verdict"), "from_area", "to_area", "proposed")
 
 
-def fold_area_moves(verdicts: DataFrame, members: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Areas all of whose members should move to the same area, and the verdicts without those single moves."""
-    areas = area_of(members)
+def fold_area_moves(verdicts: DataFrame, members: DataFrame, areas: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """Areas all of whose members should move to the same area, and the verdicts without those single moves.
+
+    A withdrawn move is OK at its stop, since the area's verdict says it all.
+    """
+    areas = area_of(members) if areas is None else areas
     per = areas.join(verdicts.select("object_id", "verdict", "to_area"), "object_id").groupBy("area_id").agg(
         F.count(F.lit(1)).alias("members"), F.sum((F.col("verdict") == "MV").cast("int")).alias("moves"), F.min("to_area").alias("lo"), F.max("to_area").alias("hi")
     )
@@ -109,30 +112,58 @@ def fold_area_moves(verdicts: DataFrame, members: DataFrame) -> tuple[DataFrame,
     return rows, rest.unionByName(withdrawn)
 
 
+def unmatched(faulty: DataFrame, dest: DataFrame, pairs: DataFrame, cfg: AuditConfig) -> DataFrame:
+    """For identifiers that left (``ident_id``, ``cluster0``), the former companions that they failed to match.
+
+    One row for each: (ident_id, other_id). Rows, not lists, so that no area is too large for it.
+    """
+    some = faulty.select("ident_id", "cluster0")
+    met = some.join(dest.select(F.col("ident_id").alias("other_id"), "cluster0"), "cluster0").where("ident_id <> other_id").select("ident_id", "other_id")
+    good = both_ends(pairs.where(F.col("sim") >= int(cfg.threshold * UNIT))).select(F.col("i").alias("ident_id"), F.col("j").alias("other_id"))
+    return met.join(good, ["ident_id", "other_id"], "left_anti")
+
+
+def faulty_identifiers(dest: DataFrame, verdicts: DataFrame) -> DataFrame:
+    """Identifiers behind errors: they left their cluster, no move of their stop explains it, and they are no alternative names.
+
+    A stop's own label is at fault if the stop's verdict is ER. A label that the stop has from its area is the
+    area's: it counts wherever the stop itself is not to be moved, however many other members keep it.
+    """
+    still = verdicts.where(F.col("verdict").isin("OK", "ER")).select("object_id", F.col("verdict").alias("judged"))
+    left = dest.where("left and not is_alt").join(still, "object_id")
+    return left.where("inherited or judged = 'ER'").drop("judged")
+
+
 def tag_errors(dest: DataFrame, verdicts: DataFrame, pairs: DataFrame, cfg: AuditConfig) -> DataFrame:
-    """Labels behind ER verdicts: the tag, its owner, a hint, and how many former companions they failed to match."""
-    faulty = dest.where("left and not inherited and not is_alt").join(verdicts.where("verdict = 'ER'").select("object_id"), "object_id", "left_semi")
+    """Tags at fault: whose (a stop's or an area's), key, label, a hint, and how many former companions they failed to match."""
+    faulty = faulty_identifiers(dest, verdicts)
     sizes = dest.groupBy("cluster0").agg(F.count(F.lit(1)).alias("size"))
     ends = dest.select("ident_id", "cluster0")
     near = both_ends(pairs.where(F.col("sim") >= int(cfg.threshold * UNIT))).join(faulty.select(F.col("ident_id").alias("i"), F.col("cluster0").alias("ci")), "i")
     matched = near.join(ends.select(F.col("ident_id").alias("j"), F.col("cluster0").alias("cj")), "j").where("ci = cj").groupBy(F.col("i").alias("ident_id")).agg(F.count(F.lit(1)).alias("good"))
     rows = faulty.join(sizes, "cluster0").join(matched, "ident_id", "left")
-    return rows.select("object_id", "tag_key", "label", "owner_id", platform_hint(F.col("label")).alias("hint"), (F.col("size") - 1 - F.coalesce("good", F.lit(0))).alias("unmatched"))
+    lost = F.col("size") - 1 - F.coalesce("good", F.lit(0))
+    return rows.select("object_id", "tag_key", "label", "owner_id", "inherited", platform_hint(F.col("label")).alias("hint"), lost.alias("unmatched"))
 
 
-def area_errors(dest: DataFrame, members_total: DataFrame | None = None) -> DataFrame:
-    """Areas whose own label most of its members' copies left: the tag of the area is at fault."""
-    rows = dest.where("inherited").groupBy(F.col("owner_id").alias("object_id"), "label").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("left").cast("int")).alias("gone"))
-    return rows.where("2 * gone > n").select("object_id").distinct()
+def area_errors(dest: DataFrame, verdicts: DataFrame) -> DataFrame:
+    """Areas with a tag at fault: one of the labels that they pass on left the cluster of a member that itself stays."""
+    return faulty_identifiers(dest, verdicts).where("inherited").select(F.col("owner_id").alias("object_id")).distinct()
 
 
 def rollup_status(objects: DataFrame, members: DataFrame, verdicts: DataFrame, area_moves: DataFrame, faulty_areas: DataFrame) -> DataFrame:
-    """Own verdict and colour of every object of all three levels; the colour is the worst of its own and its parts'."""
-    area = objects.where("level = 1").select("object_id").join(area_moves.where("action <> 'already_grouped'").select(F.col("from_area").alias("object_id"), F.lit("MG").alias("mg")), "object_id", "left").join(faulty_areas.withColumn("er", F.lit("ER")), "object_id", "left")
+    """Own verdict and colour of every object of all three levels; the colour is the worst of its own and its parts'.
+
+    An area that belongs together with another is MG, and so is a group that should take an area in.
+    """
+    moves = area_moves.where("action <> 'already_grouped'")
+    area = objects.where("level = 1").select("object_id").join(moves.select(F.col("from_area").alias("object_id"), F.lit("MG").alias("mg")), "object_id", "left").join(faulty_areas.withColumn("er", F.lit("ER")), "object_id", "left")
+    wider = moves.where("action = 'join_group'").select(F.col("to_group").alias("object_id"), F.lit("MG").alias("mg")).distinct()
+    group = objects.where("level = 2").select("object_id").join(wider, "object_id", "left")
     own = (
         verdicts.select("object_id", F.lit(0).alias("level"), "verdict")
         .unionByName(area.select("object_id", F.lit(1).alias("level"), F.coalesce("mg", "er", F.lit("OK")).alias("verdict")))
-        .unionByName(objects.where("level = 2").select("object_id", F.lit(2).alias("level"), F.lit("OK").alias("verdict")))
+        .unionByName(group.select("object_id", F.lit(2).alias("level"), F.coalesce("mg", F.lit("OK")).alias("verdict")))
     )
     rank = F.when(F.col("verdict") == "OK", 0).when(F.col("verdict") == "ER", 2).otherwise(1)
     ranked = own.withColumn("rank", rank)

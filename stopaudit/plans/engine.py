@@ -8,6 +8,7 @@ from contextlib import contextmanager
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from stopaudit.config import AuditConfig
 from stopaudit.operators import features, ingest, pairs, recluster, verdicts
@@ -25,6 +26,7 @@ class AuditResult:
     pairs: DataFrame
     clustered: DataFrame
     dest: DataFrame
+    single: DataFrame  # verdicts before moves of whole areas are folded
     verdicts: DataFrame
     area_moves: DataFrame
     status: DataFrame
@@ -32,48 +34,64 @@ class AuditResult:
     seconds: dict[str, float] = field(default_factory=dict)
 
     def evidence(self, cfg: AuditConfig) -> DataFrame:
-        """Labels behind ER verdicts."""
-        return verdicts.tag_errors(self.dest, self.verdicts, self.pairs, cfg)
+        """Tags at fault, of stops and of areas."""
+        return verdicts.tag_errors(self.dest, self.single, self.pairs, cfg)
+
+    def unmatched(self, cfg: AuditConfig) -> DataFrame:
+        """For every tag at fault the identifiers that it failed to match, one row each."""
+        faulty = verdicts.faulty_identifiers(self.dest, self.single)
+        rows = verdicts.unmatched(faulty, self.dest, self.pairs, cfg)
+        own = faulty.select("ident_id", "object_id", "tag_key", "label", "owner_id")
+        other = self.dest.select(F.col("ident_id").alias("other_id"), F.col("object_id").alias("other_object"), F.col("label").alias("other_label"))
+        return rows.join(own, "ident_id").join(other, "other_id").select("object_id", "tag_key", "label", "owner_id", "other_object", "other_label")
 
 
 Scorer = Callable[[DataFrame, DataFrame, AuditConfig], DataFrame]
 
 
+@contextmanager
+def _timed(seconds: dict[str, float], stage: str):
+    began = time.time()
+    yield
+    seconds[stage] = round(time.time() - began, 2)
+
+
 def audit(objects: DataFrame, members: DataFrame, cfg: AuditConfig | None = None, scorer: Scorer = features.score_rule) -> AuditResult:
     """Translate, compare, repair, judge."""
     cfg = cfg or AuditConfig()
     seconds: dict[str, float] = {}
-
-    @contextmanager
-    def timed(stage: str):
-        began = time.time()
-        yield
-        seconds[stage] = round(time.time() - began, 2)
-
-    with timed("identifiers"):
+    with _timed(seconds, "identifiers"):
         objects = ingest.classify_levels(objects)
-        idents = cut(ingest.build_identifiers(objects, members))
-    with timed("pairs"):
-        near = pairs.pairs_within(idents, cfg.radius, cfg.tiling, crs=cfg.crs)
+        idents = cut(ingest.build_identifiers(objects, members, _areas(members, cfg)))
+    with _timed(seconds, "pairs"):
+        # read twice, for the distinct label pairs and for the scores
+        near = cut(pairs.identifier_pairs(idents, cfg.radius, cfg.tiling, cfg.crs))
         scored = cut(scorer(near, idents, cfg))
+    return judge(objects, members, idents, scored, cfg, seconds)
+
+
+def _areas(members: DataFrame, cfg: AuditConfig) -> DataFrame | None:
+    return ingest.close_areas(members) if cfg.multi_parent == "closure" else None
+
+
+def judge(objects: DataFrame, members: DataFrame, idents: DataFrame, scored: DataFrame, cfg: AuditConfig, seconds: dict[str, float] | None = None) -> AuditResult:
+    """Repair and judge a map whose pairs are scored already."""
+    seconds = {} if seconds is None else seconds
     rounds: list[int] = []
-    with timed("repair"):
+    with _timed(seconds, "repair"):
         clustered = cut(recluster.recluster(idents, scored, cfg, rounds))
-    with timed("verdicts"):
+    with _timed(seconds, "verdicts"):
         dest = verdicts.destinations(clustered)
         single = cut(verdicts.object_verdicts(dest, objects.where("level = 0"), cfg))
-        moves, final = verdicts.fold_area_moves(single, members)
+        moves, final = verdicts.fold_area_moves(single, members, _areas(members, cfg))
         moves, final = cut(moves), cut(final)
-        status = verdicts.rollup_status(objects, members, final, moves, verdicts.area_errors(dest))
-    return AuditResult(objects, members, idents, scored, clustered, dest, final, moves, status, rounds, seconds)
-
-
-CARRIERS = {"town": carriers.town, "metro": carriers.metro, "admin": carriers.admin}
+        status = verdicts.rollup_status(objects, members, final, moves, verdicts.area_errors(dest, single))
+    return AuditResult(objects, members, idents, scored, clustered, dest, single, final, moves, status, rounds, seconds)
 
 
 def audit_carrier(spark: SparkSession, sf_dir: str, carrier: str = "town", cfg: AuditConfig | None = None, scorer: Scorer = features.score_rule) -> AuditResult:
     """Audit one of the carriers over the given tables."""
-    objects, members = CARRIERS[carrier](spark, sf_dir)
+    objects, members = carriers.CARRIERS[carrier](spark, sf_dir)
     return audit(objects, members, cfg, scorer)
 
 

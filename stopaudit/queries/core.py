@@ -11,6 +11,7 @@ from stopaudit.config import AuditConfig
 from stopaudit.functions.geo import grid_positions
 from stopaudit.functions.text import fold_ascii, platform_hint, trigrams
 from stopaudit.operators import features, ingest, pairs, recluster, verdicts
+from stopaudit.operators.graph import cut
 from stopaudit.queries.base import audited, query
 from stopaudit.queries.town_sql import GRAMS, sql
 from stopaudit.sources import carriers
@@ -22,6 +23,12 @@ def town_idents(spark: SparkSession, d: str) -> DataFrame:
     return ingest.build_identifiers(*carriers.town(spark, d))
 
 
+def town_pairs(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
+    """Identifiers and their pairs, both cut, as the audit does: what follows reads them several times."""
+    idents = cut(town_idents(spark, d))
+    return idents, cut(pairs.identifier_pairs(idents, CFG.radius))
+
+
 def named(p: DataFrame, idents: DataFrame, *columns: str) -> DataFrame:
     """Pairs with portable ends, the smaller (object, label) first."""
     of = lambda e: idents.select(F.col("ident_id").alias(f"i{e}"), F.struct("object_id", "label", "tag_key").alias(f"e{e}"))
@@ -72,11 +79,22 @@ def identifiers_admin(spark: SparkSession, d: str) -> DataFrame:
     return ingest.build_identifiers(*carriers.admin(spark, d)).select("object_id", "tag_key", "label", "inherited", "area_id", "cluster0")
 
 
-@query("multi_parent_town")
-def multi_parent_town(spark: SparkSession, d: str) -> DataFrame:
+def with_second_areas(spark: SparkSession, d: str) -> DataFrame:
+    """Memberships of the town in which every fiftieth stop is in a second area."""
     members = carriers.town(spark, d)[1]
     extra = members.where("parent_level = 1 and child_id % 50 = 0").select((F.col("parent_id") + 2).alias("parent_id"), "child_id", "parent_level", "child_level")
-    return ingest.close_areas(members.unionByName(extra))
+    return members.unionByName(extra)
+
+
+SECOND = [
+    ("second", "SELECT k o, area + 1000000000 p FROM town WHERE area IS NOT NULL UNION ALL SELECT k, area + 1000000002 FROM town WHERE area IS NOT NULL AND k % 50 = 0"),
+    ("second_walk", "SELECT a.p x, b.p y FROM second a JOIN second b ON a.o = b.o UNION SELECT w.x, b.p FROM second_walk w JOIN second a ON a.p = w.y JOIN second b ON b.o = a.o"),
+]
+
+
+@query("multi_parent_town", sql("SELECT o object_id, min(y) area_id FROM second JOIN second_walk ON x = p GROUP BY o", SECOND))
+def multi_parent_town(spark: SparkSession, d: str) -> DataFrame:
+    return ingest.close_areas(with_second_areas(spark, d))
 
 
 PAIRS = "oa object_a, tag_a, label_a, ob object_b, tag_b, label_b"
@@ -112,40 +130,45 @@ def pairs_metro(spark: SparkSession, d: str) -> DataFrame:
 
 
 def town_shapes(spark: SparkSession, d: str) -> DataFrame:
-    """Every fifth stop is a line of two or a triangle of three vertices, the others are points."""
-    p = carriers.town_parts(spark, d)
-    at = lambda dx, dy: F.struct((F.col("x") + dx).alias("x"), (F.col("y") + dy).alias("y"))
-    pts = F.when(F.col("k") % 10 == 5, F.array(at(0, 0), at(300, 40))).when(F.col("k") % 10 == 0, F.array(at(0, 0), at(90, 0), at(0, 120))).otherwise(F.array(at(0, 0)))
-    return p.select(F.col("k").alias("i"), pts.alias("pts"))
+    """Shapes of the town's stops (i, kind, pts)."""
+    return carriers.town_shapes(spark, d).select(F.col("object_id").alias("i"), "geom.kind", "geom.pts")
 
 
-@query("pairs_shapes_town")
+@query("pairs_shapes_town", sql("SELECT ka ia, kb ib, round(dist, 3) dist FROM shape_dist WHERE dist <= 400"))
 def pairs_shapes_town(spark: SparkSession, d: str) -> DataFrame:
     return pairs.pairs_shapes(town_shapes(spark, d), 400.0).select("ia", "ib", F.round("dist", 3).alias("dist"))
 
 
-GLOBE = "WITH p AS (SELECT k i, (x / 100000.0 + 179.9) - CASE WHEN x / 100000.0 + 179.9 >= 180 THEN 360 ELSE 0 END lon, y / 100000.0 + 60.0 lat FROM ({}))"
+@query("pairs_many_vertices_town", sql("SELECT ka ia, kb ib, round(dist, 3) dist FROM shape_dist WHERE dist <= 400"))
+def pairs_many_vertices_town(spark: SparkSession, d: str) -> DataFrame:
+    """The same distances by the batch kernel for shapes of many vertices."""
+    from stopaudit.functions.udfs import many_vertex_distance
+
+    shapes = town_shapes(spark, d)
+    of = lambda e: shapes.select(F.col("i").alias(f"i{e}"), F.col("kind").alias(f"k{e}"), F.col("pts").alias(f"p{e}"))
+    met = pairs.pairs_shapes(shapes, 400.0).select("ia", "ib").join(of("a"), "ia").join(of("b"), "ib")
+    return met.select("ia", "ib", F.round(many_vertex_distance("ka", "pa", "kb", "pb"), 3).alias("dist"))
 
 
 def globe(spark: SparkSession, d: str) -> DataFrame:
     """The town laid across the date line, far north."""
-    p = carriers.town_parts(spark, d).where("d <> 7")
+    p = carriers.town_parts(spark, d)
     lon = F.col("x") / 100000.0 + 179.9
     return p.select(F.col("k").alias("i"), (lon - F.when(lon >= 180, 360).otherwise(0)).alias("x"), (F.col("y") / 100000.0 + 60.0).alias("y"))
 
 
 @query("pairs_lonlat_town", sql("""SELECT ia, ib, round(dist, 3) dist FROM (SELECT a.i ia, b.i ib, 2 * CAST(6371008.8 AS DOUBLE) * asin(sqrt(least(h, 1.0))) dist FROM (
  SELECT a.i, b.i, pow(sin(radians(b.lat - a.lat) / 2), 2) + cos(radians(a.lat)) * cos(radians(b.lat)) * pow(sin(radians(b.lon - a.lon) / 2), 2) h FROM globe a JOIN globe b ON a.i < b.i) z(ai, bi, h), (SELECT 1) q
- , LATERAL (SELECT z.ai i) a, LATERAL (SELECT z.bi i) b) WHERE dist <= 1000""", [("globe", "SELECT k i, (x / CAST(100000 AS DOUBLE) + CAST(179.9 AS DOUBLE)) - CASE WHEN x / CAST(100000 AS DOUBLE) + CAST(179.9 AS DOUBLE) >= 180 THEN 360 ELSE 0 END lon, y / CAST(100000 AS DOUBLE) + CAST(60 AS DOUBLE) lat FROM town WHERE d <> 7")]))
+ , LATERAL (SELECT z.ai i) a, LATERAL (SELECT z.bi i) b) WHERE dist <= 1000""", [("globe", "SELECT k i, (x / CAST(100000 AS DOUBLE) + CAST(179.9 AS DOUBLE)) - CASE WHEN x / CAST(100000 AS DOUBLE) + CAST(179.9 AS DOUBLE) >= 180 THEN 360 ELSE 0 END lon, y / CAST(100000 AS DOUBLE) + CAST(60 AS DOUBLE) lat FROM town")]))
 def pairs_lonlat_town(spark: SparkSession, d: str) -> DataFrame:
     return pairs.pairs_lonlat(globe(spark, d), 1000.0, "i").select("ia", "ib", F.round("dist", 3).alias("dist"))
 
 
-@query("label_pairs_town", sql("SELECT la, lb, shared, grams_a, grams_b, edit, round(dice, 6) dice, round(edit_sim, 6) edit_sim FROM label_pairs"))
+@query("label_pairs_town", sql("SELECT la label_a, lb label_b, shared, grams_a, grams_b, edit, round(dice, 6) dice, round(edit_sim, 6) edit_sim FROM label_pairs"))
 def label_pairs_town(spark: SparkSession, d: str) -> DataFrame:
-    idents = town_idents(spark, d)
-    table = features.label_pair_table(features.labelled_pairs(pairs.pairs_within(idents, CFG.radius), idents))
-    return table.select("la", "lb", F.col("shared").cast("long").alias("shared"), F.col("grams_a").cast("long").alias("grams_a"), F.col("grams_b").cast("long").alias("grams_b"), F.col("edit").cast("long").alias("edit"), F.round("dice", 6).alias("dice"), F.round("edit_sim", 6).alias("edit_sim"))
+    idents, near = town_pairs(spark, d)
+    table = features.label_pair_table(features.labelled_pairs(near, idents), idents)
+    return table.select("label_a", "label_b", F.col("shared").cast("long").alias("shared"), F.col("grams_a").cast("long").alias("grams_a"), F.col("grams_b").cast("long").alias("grams_b"), F.col("edit").cast("long").alias("edit"), F.round("dice", 6).alias("dice"), F.round("edit_sim", 6).alias("edit_sim"))
 
 
 GRIDS = ", ".join(f"CAST(floor(x / CAST({s} AS DOUBLE) + CAST({o} AS DOUBLE)) AS BIGINT) g{i}x, CAST(floor(y / CAST({s} AS DOUBLE) + CAST({o} AS DOUBLE)) AS BIGINT) g{i}y" for i, (s, o) in enumerate(CFG.grids))
@@ -161,13 +184,13 @@ MIDDLE = "SELECT s.oa, s.label_a, s.ob, s.label_b, s.dist, l.shared, l.edit, (a.
 
 @query("features_town", sql(f"SELECT oa object_a, label_a, ob object_b, label_b, round(dist, 3) dist, shared, edit, {GRIDS} FROM middle", [("middle", MIDDLE)]))
 def features_town(spark: SparkSession, d: str) -> DataFrame:
-    idents = town_idents(spark, d)
-    rows = features.pair_features(pairs.pairs_within(idents, CFG.radius), idents, CFG)
+    idents, near = town_pairs(spark, d)
+    rows = features.pair_features(near, idents, CFG)
     cells = [f"g{i}{a}" for i in range(len(CFG.grids)) for a in "xy"]
     return named(rows.withColumns({"shared": F.col("shared").cast("long"), "edit": F.col("edit").cast("long")}), idents, "dist", "shared", "edit", *cells).drop("tag_a", "tag_b")
 
 
-@query("trigrams_text", f"SELECT doc_id object_id, len({GRAMS.format('t')}) n, array_to_string(list_sort({GRAMS.format('t')}), ',') grams FROM (SELECT doc_id, trim(regexp_replace(substr(trim(split_part(text, chr(10), 1)), 1, 40), '[^\\x00-\\x7F]', '?', 'g')) t FROM documents) WHERE t <> ''")
+@query("trigrams_text", f"SELECT doc_id object_id, len({GRAMS.format('t')}) n, array_to_string(list_sort({GRAMS.format('t')}), ',') grams FROM (SELECT doc_id, trim(regexp_replace(trim(split_part(text, chr(10), 1)), '[^\\x00-\\x7F]', '?', 'g')) t FROM documents) WHERE t <> ''")
 def trigrams_text(spark: SparkSession, d: str) -> DataFrame:
     t = carriers.text(spark, d).select("object_id", F.trim(fold_ascii(F.col("name"))).alias("t")).where("t <> ''")
     return t.select("object_id", F.size(trigrams(F.col("t"))).cast("long").alias("n"), F.array_join(F.array_sort(trigrams(F.col("t"))), ",").alias("grams"))
@@ -175,8 +198,8 @@ def trigrams_text(spark: SparkSession, d: str) -> DataFrame:
 
 @query("scored_town", sql(f"SELECT {PAIRS}, round(dist, 3) dist, sim FROM scored"))
 def scored_town(spark: SparkSession, d: str) -> DataFrame:
-    idents = town_idents(spark, d)
-    return named(features.score_rule(pairs.pairs_within(idents, CFG.radius), idents, CFG), idents, "dist", "sim")
+    idents, near = town_pairs(spark, d)
+    return named(features.score_rule(near, idents, CFG), idents, "dist", "sim")
 
 
 SINGLE = {"dice": "dice", "edit": "edit_sim", "distance": "CAST(1 AS DOUBLE) - dist / CAST(1000 AS DOUBLE)", "equality": "CAST(label_a = label_b AS INT)"}
@@ -184,8 +207,8 @@ SINGLE = {"dice": "dice", "edit": "edit_sim", "distance": "CAST(1 AS DOUBLE) - d
 
 def _single(which: str):
     def run(spark: SparkSession, d: str) -> DataFrame:
-        idents = town_idents(spark, d)
-        return named(features.score_single(pairs.pairs_within(idents, CFG.radius), idents, CFG, which), idents, "sim").drop("tag_a", "tag_b")
+        idents, near = town_pairs(spark, d)
+        return named(features.score_single(near, idents, CFG, which), idents, "sim").drop("tag_a", "tag_b")
 
     return run
 
@@ -268,10 +291,10 @@ for _name, _pred, _sql in (
     query(_name, sql(f"SELECT object_id, {_sql} holds FROM votes"))(_votes(_pred))
 
 
-EVIDENCE = """SELECT d.object_id, d.tag_key, d.label, d.owner_id, CASE WHEN regexp_full_match(trim(d.label), '[0-9]+') THEN 'numeric' WHEN regexp_full_match(trim(d.label), '[A-Za-z]') THEN 'letter'
- WHEN regexp_full_match(trim(d.label), '[0-9]+[A-Za-z]|[A-Za-z][0-9]+') THEN 'mixed' WHEN regexp_full_match(trim(d.label), '[^ ]+ +([0-9]+|[A-Za-z]|[0-9]+[A-Za-z]|[A-Za-z][0-9]+)') THEN 'token' END hint,
- z.size - 1 - coalesce(g.good, 0) unmatched FROM dest d JOIN verdicts v ON v.object_id = d.object_id AND v.verdict = 'ER' JOIN (SELECT cluster0, count(*) size FROM idents GROUP BY 1) z ON z.cluster0 = d.cluster0 LEFT JOIN good g ON g.i = d.i
- WHERE d.gone AND NOT d.inherited AND NOT d.is_alt"""
+HINT = """CASE WHEN regexp_full_match(trim(label), '[0-9]+') THEN 'numeric' WHEN regexp_full_match(trim(label), '[A-Za-z]') THEN 'letter'
+ WHEN regexp_full_match(trim(label), '[0-9]+[A-Za-z]|[A-Za-z][0-9]+') THEN 'mixed' WHEN regexp_full_match(trim(label), '[^ ]+ +([0-9]+|[A-Za-z]|[0-9]+[A-Za-z]|[A-Za-z][0-9]+)') THEN 'token' END"""
+EVIDENCE = f"""SELECT d.object_id, d.tag_key, d.label, d.owner_id, d.inherited, {HINT} hint, z.size - 1 - coalesce(g.good, 0) "unmatched"
+ FROM faults d JOIN (SELECT cluster0, count(*) size FROM idents GROUP BY 1) z ON z.cluster0 = d.cluster0 LEFT JOIN (SELECT i, good n_good, good FROM good) g ON g.i = d.i"""
 
 
 @query("v_er_town", sql(EVIDENCE))
@@ -279,6 +302,19 @@ def v_er_town(spark: SparkSession, d: str) -> DataFrame:
     return audited(spark, d).evidence(CFG)
 
 
+@query("v_er_area_town", sql("SELECT owner_id object_id, tag_key, label, any_value(hint) hint, count(*) members FROM evidence WHERE inherited GROUP BY 1, 2, 3", [("evidence", EVIDENCE)]))
+def v_er_area_town(spark: SparkSession, d: str) -> DataFrame:
+    """Tags of areas at fault, and how many members they were passed on to in vain."""
+    rows = audited(spark, d).evidence(CFG).where("inherited")
+    return rows.groupBy(F.col("owner_id").alias("object_id"), "tag_key", "label").agg(F.max("hint").alias("hint"), F.count(F.lit(1)).alias("members"))
+
+
+@query("unmatched_town", sql("""SELECT d.object_id, d.tag_key, d.label, d.owner_id, o.object_id other_object, o.label other_label FROM faults d JOIN idents o ON o.cluster0 = d.cluster0 AND o.i <> d.i
+ LEFT JOIN (SELECT ia x, ib y FROM scored WHERE sim >= 600000 UNION ALL SELECT ib, ia FROM scored WHERE sim >= 600000) m ON m.x = d.i AND m.y = o.i WHERE m.x IS NULL"""))
+def unmatched_town(spark: SparkSession, d: str) -> DataFrame:
+    return audited(spark, d).unmatched(CFG)
+
+
 @query("mg_town", sql("SELECT from_area, to_area, action, to_group FROM moves"))
 def mg_town(spark: SparkSession, d: str) -> DataFrame:
     return audited(spark, d).area_moves
@@ -294,10 +330,6 @@ def alt_rule_town(spark: SparkSession, d: str) -> DataFrame:
     return audited(spark, d).dest.where("is_alt").select("object_id", "label", F.col("left").alias("gone"), "removed")
 
 
-HINT = """CASE WHEN regexp_full_match(trim(label), '[0-9]+') THEN 'numeric' WHEN regexp_full_match(trim(label), '[A-Za-z]') THEN 'letter'
- WHEN regexp_full_match(trim(label), '[0-9]+[A-Za-z]|[A-Za-z][0-9]+') THEN 'mixed' WHEN regexp_full_match(trim(label), '[^ ]+ +([0-9]+|[A-Za-z]|[0-9]+[A-Za-z]|[A-Za-z][0-9]+)') THEN 'token' END"""
-
-
 @query("platform_hint_town", sql(f"SELECT object_id, label, {HINT} hint FROM labels"))
 def platform_hint_town(spark: SparkSession, d: str) -> DataFrame:
     return labels_town(spark, d).select("object_id", "label", platform_hint(F.col("label")).alias("hint"))
@@ -313,14 +345,29 @@ def status_town(spark: SparkSession, d: str) -> DataFrame:
     return audited(spark, d).status
 
 
-@query("lint_structure_admin", "SELECT 'EMPTY_AREA' problem, n_nationkey + 1000000000 object_id FROM nation WHERE n_nationkey NOT IN (SELECT s_nationkey FROM supplier UNION SELECT c_nationkey FROM customer)")
+@query("lint_structure_admin", """SELECT 'STOP_IN_GROUP' problem, s_suppkey object_id FROM supplier WHERE s_suppkey % 10 = 3 UNION ALL SELECT 'MULTI_PARENT', c_custkey + 10000000000 FROM customer WHERE c_custkey % 40 = 7
+ UNION ALL SELECT 'EMPTY_AREA', r_regionkey + 1000000100 FROM region UNION ALL SELECT 'EMPTY_AREA', n_nationkey + 1000000000 FROM nation WHERE n_nationkey NOT IN (SELECT s_nationkey FROM supplier UNION SELECT c_nationkey FROM customer UNION SELECT (c_nationkey + 1) % 25 FROM customer WHERE c_custkey % 40 = 7)""")
 def lint_structure_admin(spark: SparkSession, d: str) -> DataFrame:
-    return ingest.lint_structure(*carriers.admin(spark, d))
+    """The tree with breaches planted: suppliers directly in a group, customers in two areas, one empty area per group."""
+    objects, members = carriers.admin(spark, d)
+    direct = members.where("parent_level = 1 and child_id < 10000000000 and child_id % 10 = 3").select(F.lit(carriers.GROUP).cast("long").alias("parent_id"), "child_id", F.lit(2).alias("parent_level"), "child_level")
+    second = members.where("parent_level = 1 and child_id > 10000000000 and (child_id - 10000000000) % 40 = 7").select((F.pmod(F.col("parent_id") - carriers.AREA + 1, F.lit(25)) + carriers.AREA).alias("parent_id"), "child_id", "parent_level", "child_level")
+    empty = objects.where("level = 2").withColumns({"object_id": F.col("object_id") - carriers.GROUP + carriers.AREA + 100, "level": F.lit(1)})
+    return ingest.lint_structure(objects.unionByName(empty), members.unionByName(direct).unionByName(second))
+
+
+BREACHES = [("lint_links", "SELECT k, area FROM town WHERE area IS NOT NULL AND (area // 2) % 20 <> 3 UNION ALL SELECT k, area + 2 FROM town WHERE area IS NOT NULL AND (area // 2) % 20 <> 3 AND k % 30 = 7")]
 
 
-@query("lint_structure_town", sql("SELECT 'EMPTY_AREA' problem, a + 1000000000 object_id FROM areas WHERE a NOT IN (SELECT area FROM town WHERE area IS NOT NULL)"))
+@query("lint_structure_town", sql("""SELECT 'STOP_IN_GROUP' problem, k object_id FROM town WHERE k % 25 = 4 UNION ALL SELECT 'MULTI_PARENT', k FROM (SELECT k FROM lint_links GROUP BY k HAVING count(DISTINCT area) > 1)
+ UNION ALL SELECT 'EMPTY_AREA', a + 1000000000 FROM areas WHERE a NOT IN (SELECT area FROM lint_links)""", BREACHES))
 def lint_structure_town(spark: SparkSession, d: str) -> DataFrame:
-    return ingest.lint_structure(*carriers.town(spark, d))
+    """The town with breaches planted: stops directly in a group, stops in two areas, areas that lost all members."""
+    objects, members = carriers.town(spark, d)
+    kept = members.where("parent_level = 1 and ((parent_id - 1000000000) div 2) % 20 <> 3")
+    second = kept.where("child_id % 30 = 7").withColumn("parent_id", F.col("parent_id") + 2)
+    direct = objects.where("level = 0 and object_id % 25 = 4").select(F.lit(carriers.GROUP).cast("long").alias("parent_id"), F.col("object_id").alias("child_id"), F.lit(2).alias("parent_level"), F.lit(0).alias("child_level"))
+    return ingest.lint_structure(objects, kept.unionByName(second).unionByName(direct))
 
 
 @query("lint_values_town", sql("SELECT k object_id, 'public_transport' tag_key, ['stop_position', 'platform', 'stop', 'station'][slot + 1] AS value FROM town WHERE slot >= 2"))
@@ -345,9 +392,15 @@ def main_object_town(spark: SparkSession, d: str) -> DataFrame:
 LINT = "CASE WHEN label LIKE '%  %' THEN 'double_blank' WHEN regexp_matches(label, '[\\x00-\\x1f]') THEN 'control' WHEN regexp_full_match(label, '[0-9]+') THEN 'digits' WHEN length(label) < 3 THEN 'short' END"
 
 
-@query("syntactic_lint_town", sql(f"SELECT * FROM (SELECT object_id, tag_key, label, {LINT} problem FROM labels) WHERE problem IS NOT NULL"))
+DAMAGED = "SELECT object_id, tag_key, CASE WHEN object_id % 37 = 1 THEN replace(label, ' ', '  ') WHEN object_id % 41 = 2 THEN CAST(object_id AS VARCHAR) WHEN object_id % 43 = 3 THEN 'X' WHEN object_id % 47 = 4 THEN replace(label, ' ', chr(9)) ELSE label END label FROM labels"
+
+
+@query("syntactic_lint_town", sql(f"SELECT * FROM (SELECT object_id, tag_key, label, {LINT} problem FROM damaged) WHERE problem IS NOT NULL", [("damaged", DAMAGED)]))
 def syntactic_lint_town(spark: SparkSession, d: str) -> DataFrame:
-    return ingest.syntactic_lint(labels_town(spark, d))
+    """Labels of the town, some damaged in each of the ways that the check knows."""
+    o = F.col("object_id")
+    damaged = F.when(o % 37 == 1, F.expr("replace(label, ' ', '  ')")).when(o % 41 == 2, o.cast("string")).when(o % 43 == 3, F.lit("X")).when(o % 47 == 4, F.expr("replace(label, ' ', chr(9))")).otherwise(F.col("label"))
+    return ingest.syntactic_lint(labels_town(spark, d).withColumn("label", damaged))
 
 
 @query("syntactic_lint_web", WEB + f"SELECT * FROM (SELECT object_id, tag_key, label, {LINT} problem FROM labels) WHERE problem IS NOT NULL")
@@ -355,11 +408,26 @@ def syntactic_lint_web(spark: SparkSession, d: str) -> DataFrame:
     return ingest.syntactic_lint(labels_web(spark, d))
 
 
-@query("single_linkage_town")
+LINKED = [
+    ("strong_", "SELECT ia x, ib y FROM scored WHERE sim >= 600000 UNION ALL SELECT ib, ia FROM scored WHERE sim >= 600000"),
+    ("linked_walk", "SELECT i x, i y FROM idents UNION SELECT w.x, s.y FROM linked_walk w JOIN strong_ s ON s.x = w.y"),
+]
+
+
+@query("single_linkage_town", sql("SELECT i.object_id, i.label, m.o component_object, m.l component_label FROM idents i JOIN (SELECT w.x, arg_min(j.object_id, ROW(j.object_id, j.label)) o, arg_min(j.label, ROW(j.object_id, j.label)) l FROM linked_walk w JOIN idents j ON j.i = w.y GROUP BY w.x) m ON m.x = i.i", LINKED))
 def single_linkage_town(spark: SparkSession, d: str) -> DataFrame:
     a = audited(spark, d)
-    found = recluster.single_linkage(a.pairs, a.identifiers, CFG.threshold)
-    return a.identifiers.join(found, "ident_id").select("object_id", "label", "component")
+    rows = a.identifiers.select("ident_id", "object_id", "label").join(recluster.single_linkage(a.pairs, a.identifiers, CFG.threshold), "ident_id")
+    first = rows.groupBy("component").agg(F.min(F.struct("object_id", "label")).alias("m"))
+    return rows.join(first, "component").select("object_id", "label", F.col("m.object_id").alias("component_object"), F.col("m.label").alias("component_label"))
+
+
+@query("audit_shapes_town", sql(VERDICTS.format("sh_")))
+def audit_shapes_town(spark: SparkSession, d: str) -> DataFrame:
+    """The audit of a town whose stops are points, lines and areas."""
+    from stopaudit.plans.engine import audit
+
+    return audit(*carriers.shaped_town(spark, d), CFG).verdicts.select("object_id", "verdict", "from_area", "to_area")
 
 
 @query("rank_matches_town", sql("""SELECT o object_id, l label, p other, m other_label, rank FROM (SELECT *, row_number() OVER (PARTITION BY o, l ORDER BY sim DESC, p, m) rank FROM (

@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import replace
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from stopaudit.operators import baselines, features, ingest, pairs, recluster, report, serve, verdicts
+from stopaudit.operators import baselines, features, ingest, pairs, recluster, report, serve
+from stopaudit.operators.graph import cut, shared_folder
 from stopaudit.queries.base import audited, query
 from stopaudit.queries.core import CFG, EVIDENCE, town_idents
 from stopaudit.queries.town_sql import GRAMS, sql
@@ -56,9 +59,10 @@ def level_counts_metro(spark: SparkSession, d: str) -> DataFrame:
     return report.level_counts(carriers.metro(spark, d)[0])
 
 
-@query("er_causes_town", sql("SELECT count(*) errors, count(hint) platform, round(count(hint) / nullif(count(*), 0), 6) share FROM evidence", [("evidence", EVIDENCE)]))
+@query("er_causes_town", sql("SELECT count(*) errors, count(hint) platform, round(count(hint) / nullif(count(*), 0), 6) share FROM (SELECT DISTINCT owner_id, tag_key, label, hint FROM evidence)", [("evidence", EVIDENCE)]))
 def er_causes_town(spark: SparkSession, d: str) -> DataFrame:
-    e = audited(spark, d).evidence(CFG)
+    """Tags at fault, of stops and areas, and how many of them look like a platform's name."""
+    e = audited(spark, d).evidence(CFG).select("owner_id", "tag_key", "label", "hint").distinct()
     return e.agg(F.count(F.lit(1)).alias("errors"), F.count("hint").alias("platform"), F.round(F.try_divide(F.count("hint"), F.count(F.lit(1))), 6).alias("share"))
 
 
@@ -67,13 +71,16 @@ def review_sample_town(spark: SparkSession, d: str) -> DataFrame:
     return report.review_sample(audited(spark, d).verdicts, 5, 7)
 
 
-def _all_verdicts(spark: SparkSession, d: str) -> DataFrame:
+def _folded(a) -> DataFrame:
     """Verdicts of stops, those of folded areas as MG."""
-    a = audited(spark, d)
     moved = ingest.area_of(a.members).join(a.area_moves.select(F.col("from_area").alias("area_id")), "area_id").select("object_id", F.lit("MG").alias("mg"))
     return a.verdicts.select("object_id", "verdict").join(moved, "object_id", "left").select("object_id", F.coalesce("mg", "verdict").alias("verdict"))
 
 
+def _all_verdicts(spark: SparkSession, d: str) -> DataFrame:
+    return _folded(audited(spark, d))
+
+
 FOLDED = "SELECT v.object_id, CASE WHEN m.from_area IS NULL THEN v.verdict ELSE 'MG' END verdict, t.planted FROM verdicts v JOIN town t ON t.k = v.object_id LEFT JOIN moves m ON m.from_area = t.area + 1000000000"
 
 
@@ -100,10 +107,35 @@ def auc_labels(spark: SparkSession, d: str) -> DataFrame:
 
 @query("auc_rule_town", sql(AUC, [("scores", "SELECT sim s, CAST(a.nm = b.nm AS INT) y FROM scored p JOIN town a ON a.k = p.oa JOIN town b ON b.k = p.ob")]))
 def auc_rule_town(spark: SparkSession, d: str) -> DataFrame:
+    return report.auc(scored_truth(spark, d), "sim", "y")
+
+
+PR = """SELECT round(sum(p * up / un) / sum(p), 6) pr_auc, CAST(sum(p) AS BIGINT) positives FROM (SELECT p, CAST(sum(p) OVER (ORDER BY s DESC) AS DOUBLE) up, sum(n) OVER (ORDER BY s DESC) un FROM (SELECT s, sum(y) p, count(*) n FROM scores GROUP BY s))"""
+TRUTH = "SELECT sim s, CAST(a.nm = b.nm AS INT) y FROM scored p JOIN town a ON a.k = p.oa JOIN town b ON b.k = p.ob"
+
+
+def scored_truth(spark: SparkSession, d: str) -> DataFrame:
+    """Similarity of every pair (sim) and whether both stops are of stations with one name (y)."""
     a, p = audited(spark, d), carriers.town_parts(spark, d)
     of = lambda e: a.identifiers.select(F.col("ident_id").alias(f"i{e}"), F.col("object_id").alias("k")).join(p.select("k", F.col("nm").alias(f"n{e}")), "k").drop("k")
-    rows = a.pairs.join(of("a"), "ia").join(of("b"), "ib").select("sim", (F.col("na") == F.col("nb")).cast("int").alias("y"))
-    return report.auc(rows, "sim", "y")
+    return a.pairs.select("ia", "ib", "sim").join(of("a"), "ia").join(of("b"), "ib").select("sim", (F.col("na") == F.col("nb")).cast("int").alias("y"))
+
+
+@query("pr_auc_labels", f"WITH scores AS (SELECT n_chars s, quality y FROM documents JOIN labels USING (doc_id)) {PR}")
+def pr_auc_labels(spark: SparkSession, d: str) -> DataFrame:
+    rows = carriers.load_table(spark, d, "documents", "doc_id", "n_chars").join(carriers.load_table(spark, d, "labels", "doc_id", "quality"), "doc_id")
+    return report.pr_auc(rows, "n_chars", "quality")
+
+
+@query("pr_auc_rule_town", sql(PR, [("scores", TRUTH)]))
+def pr_auc_rule_town(spark: SparkSession, d: str) -> DataFrame:
+    return report.pr_auc(scored_truth(spark, d), "sim", "y")
+
+
+@query("log_loss_town", sql("SELECT round(avg(-CASE WHEN y = 1 THEN ln(p) ELSE ln(CAST(1 AS DOUBLE) - p) END), 6) log_loss, round(avg((s - y) * (s - y)), 6) brier, count(*) n FROM (SELECT *, least(greatest(s, CAST(0.000001 AS DOUBLE)), CAST(0.999999 AS DOUBLE)) p FROM (SELECT s / CAST(1000000 AS DOUBLE) s, y FROM scores))", [("scores", TRUTH)]))
+def log_loss_town(spark: SparkSession, d: str) -> DataFrame:
+    rows = scored_truth(spark, d)
+    return report.log_loss(rows, F.col("sim") / 1e6, F.col("y"))
 
 
 CUTS = (500, 1000, 2000, 4000, 8000)
@@ -116,13 +148,10 @@ def pr_sweep_labels(spark: SparkSession, d: str) -> DataFrame:
     return report.threshold_sweep(rows, "n_chars", "quality", CUTS)
 
 
-@query("calibration_town", sql("""SELECT bin, count(*) n, round(avg(s), 6) mean_score, round(avg(y), 6) share, round(avg((s - y) * (s - y)), 6) brier FROM (
- SELECT *, CAST(least(floor(s * 10), 9) AS INT) bin FROM (SELECT sim / CAST(1000000 AS DOUBLE) s, CAST(a.nm = b.nm AS INT) y FROM scored p JOIN town a ON a.k = p.oa JOIN town b ON b.k = p.ob)) GROUP BY bin"""))
+@query("calibration_town", sql("""SELECT bin, count(*) n, round(CAST(sum(s) AS DOUBLE) / count(*) / CAST(1000000 AS DOUBLE), 6) mean_score, round(CAST(sum(y) AS DOUBLE) / count(*), 6) share, round(CAST(sum((s - y * 1000000) * (s - y * 1000000)) AS DOUBLE) / count(*) / CAST(1000000000000 AS DOUBLE), 6) brier FROM (
+ SELECT *, CAST(least(s // 100000, 9) AS INT) bin FROM truth_) GROUP BY bin""", [("truth_", "SELECT sim s, CAST(a.nm = b.nm AS INT) y FROM scored p JOIN town a ON a.k = p.oa JOIN town b ON b.k = p.ob")]))
 def calibration_town(spark: SparkSession, d: str) -> DataFrame:
-    a, p = audited(spark, d), carriers.town_parts(spark, d)
-    of = lambda e: a.identifiers.select(F.col("ident_id").alias(f"i{e}"), F.col("object_id").alias("k")).join(p.select("k", F.col("nm").alias(f"n{e}")), "k").drop("k")
-    rows = a.pairs.join(of("a"), "ia").join(of("b"), "ib").select((F.col("sim") / 1e6).alias("s"), (F.col("na") == F.col("nb")).cast("int").alias("y"))
-    return report.calibration_bins(rows, F.col("s"), F.col("y"))
+    return report.calibration_bins(scored_truth(spark, d), F.col("sim"), F.col("y"))
 
 
 @query("blocking_quality_town", sql("SELECT count(*) pairs, (SELECT count(*) FROM idents) n, round(1 - count(*) / ((SELECT count(*) FROM idents) * ((SELECT count(*) FROM idents) - 1) / 2), 6) reduction, CAST(1 AS DOUBLE) completeness FROM pairs"))
@@ -146,15 +175,25 @@ def cluster_agreement_town(spark: SparkSession, d: str) -> DataFrame:
     return report.agreement(rows, "a", "b")
 
 
-@query("round_log_town", sql("SELECT round, count(*) clusters FROM nam4 GROUP BY round"))
+@query("agreement_before_after_town", sql(AGREE, [("cells", "SELECT cluster0 a, cluster_id b, count(*) n FROM clustered GROUP BY 1, 2")]))
+def agreement_before_after_town(spark: SparkSession, d: str) -> DataFrame:
+    """How far the repaired grouping agrees with the mappers'."""
+    return report.agreement(audited(spark, d).clustered, "cluster0", "cluster_id")
+
+
+ROUNDS = """SELECT n.round, count(*) clusters, max(z.size) largest, coalesce(any_value(m.merges), 0) merges FROM nam4 n JOIN (SELECT cluster_id, count(*) size FROM clustered GROUP BY 1) z USING (cluster_id)
+ LEFT JOIN (SELECT 1 round, count(*) merges FROM move0 UNION ALL SELECT 2, count(*) FROM move1 UNION ALL SELECT 3, count(*) FROM move2 UNION ALL SELECT 4, count(*) FROM move3) m ON m.round = n.round GROUP BY n.round"""
+
+
+@query("round_log_town", sql(ROUNDS))
 def round_log_town(spark: SparkSession, d: str) -> DataFrame:
-    return audited(spark, d).clustered.select("cluster1", "round").distinct().groupBy("round").agg(F.count(F.lit(1)).alias("clusters"))
+    return report.round_log(audited(spark, d).clustered)
 
 
 @query("dictionary_gain_town", sql("SELECT (SELECT count(*) FROM pairs) pairs, (SELECT count(*) FROM label_pairs0) label_pairs"))
 def dictionary_gain_town(spark: SparkSession, d: str) -> DataFrame:
     idents = town_idents(spark, d)
-    rows = features.labelled_pairs(pairs.pairs_within(idents, CFG.radius), idents)
+    rows = features.labelled_pairs(pairs.identifier_pairs(idents, CFG.radius), idents)
     return rows.agg(F.count(F.lit(1)).alias("pairs"), F.count_distinct("la", "lb").alias("label_pairs"))
 
 
@@ -170,13 +209,28 @@ def case_join_area_town(spark: SparkSession, d: str) -> DataFrame:
     return audited(spark, d).verdicts.join(carriers.town_truth(spark, d).where("planted = 'GR'").select("object_id"), "object_id", "left_semi").select("object_id", "verdict", "to_area")
 
 
-RADII = (250, 500, 1000)
+RADII = (250, 500, 1000, 2000)
+SWEEP_SIM = "CAST(floor((dice + edit_sim) / CAST(2 AS DOUBLE) * (CAST(1 AS DOUBLE) - dist / (CAST(4 AS DOUBLE) * radius)) * CAST(1000000 AS DOUBLE) + CAST(0.5 AS DOUBLE)) AS BIGINT)"
+
 
+def kernels_town(spark: SparkSession, d: str):
+    """Identifiers of the town, and pairs at the largest radius with their kernels: compared once for all settings."""
+    objects, members = carriers.town(spark, d)
+    idents = cut(ingest.build_identifiers(ingest.classify_levels(objects), members))
+    near = cut(pairs.identifier_pairs(idents, float(max(RADII))))
+    return idents, cut(features.with_kernels(near, idents).select("ia", "ib", "dist", "dice", "edit_sim", *features.HANDED))
 
-@query("radius_sweep_town", sql(f"SELECT radius, count(*) pairs, count(CASE WHEN sim >= 600000 THEN 1 END) \"similar\" FROM scored, (VALUES {', '.join(f'({r})' for r in RADII)}) v(radius) WHERE dist <= radius GROUP BY radius"))
+
+def rescored(kernels: DataFrame, radius: float) -> DataFrame:
+    """Scored pairs at a smaller radius."""
+    return kernels.where(F.col("dist") <= radius).select("ia", "ib", "dist", features.rule_score(replace(CFG, radius=radius)).alias("sim"), *features.HANDED)
+
+
+@query("radius_sweep_town", sql(f"SELECT radius, count(*) pairs, count(CASE WHEN {SWEEP_SIM} >= 600000 THEN 1 END) \"similar\" FROM rs_scored, (VALUES {', '.join(f'({r})' for r in RADII)}) v(radius) WHERE dist <= radius GROUP BY radius"))
 def radius_sweep_town(spark: SparkSession, d: str) -> DataFrame:
-    rows = audited(spark, d).pairs.select("dist", "sim", F.explode(F.array(*[F.lit(r) for r in RADII])).alias("radius")).where("dist <= radius")
-    return rows.groupBy("radius").agg(F.count(F.lit(1)).alias("pairs"), F.sum((F.col("sim") >= 600000).cast("int")).alias("similar"))
+    _, kernels = kernels_town(spark, d)
+    out = [rescored(kernels, float(r)).agg(F.lit(r).alias("radius"), F.count(F.lit(1)).alias("pairs"), F.count_if(F.col("sim") >= 600_000).alias("similar")) for r in RADII]
+    return reduce(DataFrame.unionByName, out)
 
 
 SHARES = (400, 500, 600, 700, 800)
@@ -197,33 +251,43 @@ def threshold_sweep_town(spark: SparkSession, d: str) -> DataFrame:
 
 @query("sweep_f1_town")
 def sweep_f1_town(spark: SparkSession, d: str) -> DataFrame:
-    """F1 of every verdict for radii and thresholds around the defaults; pairs are compared once, at the largest radius."""
-    truth = carriers.town_truth(spark, d)
-    out = None
-    for radius in (500.0, 1000.0):
-        for t in (0.5, 0.6, 0.7):
-            cfg = replace(CFG, radius=radius, threshold=t, merge_threshold=t)
-            a = audited(spark, d, cfg=cfg)
-            rows = report.precision_recall(a.verdicts.select("object_id", "verdict"), truth).select(F.lit(radius).alias("radius"), F.lit(t).alias("threshold"), "verdict", "f1")
-            out = rows if out is None else out.unionByName(rows)
-    return out
+    """F1 of every verdict for all radii and thresholds. Pairs are compared once, at the largest radius; each setting repairs and judges anew."""
+    from stopaudit.plans.engine import judge
+
+    objects, members = carriers.town(spark, d)
+    truth = cut(carriers.town_truth(spark, d))
+    idents, kernels = kernels_town(spark, d)
+    out = []
+    for radius in RADII:
+        scored = cut(rescored(kernels, float(radius)))
+        for t in SHARES:
+            cfg = replace(CFG, radius=float(radius), threshold=t / 1000, merge_threshold=t / 1000)
+            found = judge(objects, members, idents, scored, cfg)
+            rows = report.precision_recall(found.verdicts.select("object_id", "verdict"), truth)
+            out.append(rows.select(F.lit(radius).alias("radius"), F.lit(t).alias("threshold"), "verdict", "f1"))
+    return reduce(DataFrame.unionByName, out)
 
 
 BOX = (1000.0, 0.0, 6000.0, 3000.0)
 
 
+def tile_store(spark: SparkSession, d: str) -> DataFrame:
+    """The verdict store of the town's stops, written and read back."""
+    a = audited(spark, d)
+    rows = a.status.where("level = 0").join(a.objects.select("object_id", "extract", "x", "y"), "object_id")
+    path = f"{shared_folder(spark)}/verdict-store-{uuid.uuid4().hex}"
+    serve.write_verdicts(rows, path)
+    return spark.read.parquet(path)
+
+
 @query("viewport_town", sql(f"SELECT s.object_id, s.verdict, s.colour FROM status s JOIN town t ON t.k = s.object_id WHERE s.level = 0 AND t.x BETWEEN {BOX[0]} AND {BOX[2]} AND t.y BETWEEN {BOX[1]} AND {BOX[3]}"))
 def viewport_town(spark: SparkSession, d: str) -> DataFrame:
-    a = audited(spark, d)
-    rows = serve.with_tile(a.status.where("level = 0").join(a.objects.select("object_id", "x", "y"), "object_id"))
-    return serve.viewport(rows, BOX).select("object_id", "verdict", "colour")
+    return serve.viewport(tile_store(spark, d), BOX).select("object_id", "verdict", "colour")
 
 
 @query("viewport_low_town", sql("SELECT CAST(floor(t.x / 5000) AS BIGINT) tile_x, CAST(floor(t.y / 5000) AS BIGINT) tile_y, s.colour, count(*) n FROM status s JOIN town t ON t.k = s.object_id WHERE s.level = 0 AND t.x BETWEEN 0 AND 20000 AND t.y BETWEEN 0 AND 20000 GROUP BY ALL"))
 def viewport_low_town(spark: SparkSession, d: str) -> DataFrame:
-    a = audited(spark, d)
-    rows = serve.with_tile(a.status.where("level = 0").join(a.objects.select("object_id", "x", "y"), "object_id"))
-    return serve.viewport(rows, (0.0, 0.0, 20000.0, 20000.0), zoom=8)
+    return serve.viewport(tile_store(spark, d), (0.0, 0.0, 20000.0, 20000.0), zoom=8)
 
 
 def _search_sql(text: str, source: str) -> str:
@@ -237,16 +301,34 @@ def search_town(spark: SparkSession, d: str) -> DataFrame:
     return serve.search(ingest.extract_labels(carriers.town(spark, d)[0].where("level = 0")), "track 1")
 
 
-@query("search_gazetteer", f"WITH g AS (SELECT item_id object_id, trim(regexp_replace(substr(text, 1, 40), '[^\\x00-\\x7F]', '?', 'g')) label FROM benchmark) {_search_sql('the and', 'g')}")
+@query("search_gazetteer", f"WITH g AS (SELECT item_id object_id, trim(regexp_replace(text, '[^\\x00-\\x7F]', '?', 'g')) label FROM benchmark) {_search_sql('onen', 'g')}")
 def search_gazetteer(spark: SparkSession, d: str) -> DataFrame:
-    rows = carriers.load_table(spark, d, "benchmark", "item_id", "text").select(F.col("item_id").alias("object_id"), F.trim(F.regexp_replace(F.substring("text", 1, 40), r"[^\x00-\x7F]", "?")).alias("label"))
-    return serve.search(rows, "the and")
+    """Search in an outside list; its labels are whole texts."""
+    rows = carriers.load_table(spark, d, "benchmark", "item_id", "text").select(F.col("item_id").alias("object_id"), F.trim(F.regexp_replace("text", r"[^\x00-\x7F]", "?")).alias("label"))
+    return serve.search(rows, "onen")
 
 
-@query("detail_town", sql("SELECT s.object_id, s.verdict, s.colour, v.from_area, v.to_area FROM status s LEFT JOIN verdicts v USING (object_id) WHERE s.object_id = 12"))
-def detail_town(spark: SparkSession, d: str) -> DataFrame:
-    a = audited(spark, d)
-    return serve.detail(a.objects, a.status, a.verdicts, 12).drop("tags")
+EDIT = """CASE v.verdict WHEN 'DL' THEN 'take out of area ' || from_area WHEN 'MV' THEN 'move from area ' || from_area || ' to area ' || to_area WHEN 'GR' THEN 'put into area ' || to_area
+ WHEN 'CR' THEN 'found an area with the stops around' WHEN 'ER' THEN 'check the tags listed' END"""
+
+
+def _detail_sql(verdict: str) -> str:
+    tags = "(SELECT '{\"public_transport\":\"' || ['stop_position', 'platform', 'stop', 'station'][slot + 1] || '\"' FROM town WHERE k = o.id) || (SELECT string_agg(',\"' || tag_key || '\":\"' || label || '\"', '' ORDER BY list_position(['name', 'short_name', 'official_name', 'alt_name'], tag_key)) FROM tag_rows WHERE object_id = o.id) || '}'"
+    found = "coalesce((SELECT string_agg(e, ';' ORDER BY e) FROM (SELECT DISTINCT tag_key || '|' || label || '|' || coalesce(hint, '') e FROM evidence WHERE owner_id = o.id)), '')"
+    return f"SELECT o.id object_id, {tags} tags, s.verdict, s.colour, v.from_area, v.to_area, {EDIT} edit, {found} evidence FROM (SELECT min(object_id) id FROM verdicts WHERE verdict = '{verdict}') o JOIN status s ON s.object_id = o.id JOIN verdicts v ON v.object_id = o.id"
+
+
+def _detail(verdict: str):
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        a = audited(spark, d)
+        first = a.verdicts.where(F.col("verdict") == verdict).agg(F.min("object_id")).first()[0]
+        return serve.detail(a.objects, a.status, a.verdicts, a.evidence(CFG), first)
+
+    return run
+
+
+for _name, _verdict in (("detail_town", "ER"), ("detail_move_town", "MV"), ("detail_found_town", "CR")):
+    query(_name, sql(_detail_sql(_verdict), [("evidence", EVIDENCE)]))(_detail(_verdict))
 
 
 @query("changeset_town", sql("""SELECT object_id, '{"why":"' || verdict || '","object":' || object_id || coalesce(',"leave":' || from_area, '') || coalesce(',"join":' || to_area, '') || '}' edit FROM verdicts WHERE verdict IN ('DL', 'MV', 'GR')"""))
@@ -285,37 +367,36 @@ def knn_town(spark: SparkSession, d: str) -> DataFrame:
     return rows.withColumn("rank", F.row_number().over(w)).where("rank <= 4").select(F.col("oi").alias("object_id"), F.col("li").alias("label"), F.col("oj").alias("other"), F.col("lj").alias("other_label"), F.round("dist", 3).alias("dist"), "rank")
 
 
-@query("knn_area_town")
+NEAR_STOPS = "SELECT *, row_number() OVER (PARTITION BY o ORDER BY dist, p) rank FROM (SELECT a.k o, b.k p, sqrt((a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y)) dist FROM town a JOIN town b ON a.k <> b.k AND abs(a.x - b.x) <= 1000 AND abs(a.y - b.y) <= 1000) WHERE dist <= 1000"
+
+
+@query("knn_area_town", sql(f"""SELECT object_id, area_id, n FROM (SELECT *, row_number() OVER (PARTITION BY object_id ORDER BY n DESC, area_id) r FROM (SELECT m.o object_id, b.area + 1000000000 area_id, count(*) n FROM ({NEAR_STOPS}) m
+ JOIN town a ON a.k = m.o JOIN town b ON b.k = m.p WHERE rank <= 8 AND a.area IS NULL AND b.area IS NOT NULL GROUP BY 1, 2)) WHERE r = 1"""))
 def knn_area_town(spark: SparkSession, d: str) -> DataFrame:
     return baselines.predict_area(town_idents(spark, d), 8, CFG.radius)
 
 
-@query("status_admin", """SELECT level, 'OK' verdict, n FROM (SELECT 0 level, (SELECT count(*) FROM supplier) + (SELECT count(*) FROM customer) n UNION ALL SELECT 1, count(*) FROM nation UNION ALL SELECT 2, count(*) FROM region)""")
+@query("status_admin", sql("SELECT level, verdict, colour, count(*) n FROM ad_status GROUP BY ALL"))
 def status_admin(spark: SparkSession, d: str) -> DataFrame:
-    """The three-level tree under the null model: nothing is moved, everything is fine."""
-    objects, members = carriers.admin(spark, d)
-    fine = objects.where("level = 0").select("object_id", F.lit("OK").alias("verdict"))
-    none = fine.limit(0).select(F.lit(0).cast("long").alias("from_area"), F.lit("").alias("action"))
-    rows = verdicts.rollup_status(objects, members, fine, none, fine.limit(0).select("object_id"))
-    return rows.groupBy("level", "verdict").agg(F.count(F.lit(1)).alias("n"))
+    """The tree of nations under a radius far below the size of its areas: large areas fall apart, alike neighbours are proposed as new ones."""
+    return audited(spark, d, "admin", replace(CFG, radius=30.0)).status.groupBy("level", "verdict", "colour").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("half_majority_town")
+VERDICTS = "SELECT object_id, verdict, from_area, to_area FROM {}verdicts"
+
+
+@query("half_majority_town", sql(VERDICTS.format("half_")))
 def half_majority_town(spark: SparkSession, d: str) -> DataFrame:
-    return audited(spark, d, cfg=replace(CFG, majority="half")).verdicts.groupBy("verdict").agg(F.count(F.lit(1)).alias("n"))
+    return audited(spark, d, cfg=replace(CFG, majority="half")).verdicts.select("object_id", "verdict", "from_area", "to_area")
 
 
-@query("alt_scope_none_town")
+@query("alt_scope_none_town", sql(VERDICTS.format("an_")))
 def alt_scope_none_town(spark: SparkSession, d: str) -> DataFrame:
-    return audited(spark, d, cfg=replace(CFG, alt_scope="none")).verdicts.groupBy("verdict").agg(F.count(F.lit(1)).alias("n"))
+    return audited(spark, d, cfg=replace(CFG, alt_scope="none")).verdicts.select("object_id", "verdict", "from_area", "to_area")
 
 
 @query("merge_one_town")
 def merge_one_town(spark: SparkSession, d: str) -> DataFrame:
     """Textbook average linkage: one best pair per round inside each connected set, to the end."""
-    a = audited(spark, d)
-    parted = recluster.split_outliers(a.identifiers, a.pairs, CFG)
-    names = recluster.merge_by_component(a.pairs, parted, replace(CFG, merge_policy="one"))
-    return names.groupBy("round").agg(F.count(F.lit(1)).alias("clusters"))
-
-
+    rows = audited(spark, d, cfg=replace(CFG, merge_policy="one")).clustered
+    return rows.select("cluster1", "round").distinct().groupBy("round").agg(F.count(F.lit(1)).alias("clusters"))

@@ -189,18 +189,78 @@ def gram_overlap_town(spark: SparkSession, d: str) -> DataFrame:
     return labels_town(spark, d).select("object_id", "label", F.size(trigrams(F.col("label"))).cast("long").alias("n"), F.size(F.array_intersect(trigrams(F.col("label")), trigrams(F.lit("Track 1b")))).cast("long").alias("shared"))
 
 
-@query("geom_ops_town")
+GEOM = """SELECT k i, round((x0 + x1 + x2) / n, 3) cx, round((y0 + y1 + y2) / n, 3) cy, width, round(length, 3) length, round(area, 3) area, inside FROM (
+ SELECT k, CAST(3 AS DOUBLE) n, x - 30 x0, x + 200 x1, x - 10 x2, y - 30 y0, y - 10 y1, y + 200 y2, CAST(230 AS DOUBLE) width, sqrt(CAST(230 * 230 + 20 * 20 AS DOUBLE)) + sqrt(CAST(210 * 210 + 210 * 210 AS DOUBLE)) length, CAST(26250 AS DOUBLE) area, true inside FROM town WHERE k % 10 = 0
+ UNION ALL SELECT k, 2, x - 20, x + 300, 0, y + 10, y + 40, 0, 320, sqrt(CAST(320 * 320 + 30 * 30 AS DOUBLE)), 0, false FROM town WHERE k % 10 = 5 UNION ALL SELECT k, 1, x, 0, 0, y, 0, 0, 0, 0, 0, false FROM town WHERE k % 10 NOT IN (0, 5))"""
+
+
+@query("geom_ops_town", sql(GEOM))
 def geom_ops_town(spark: SparkSession, d: str) -> DataFrame:
     s = town_shapes(spark, d)
     c, b = geo.centroid(F.col("pts")), geo.bounding_box(F.col("pts"))
     return s.select("i", F.round(c["x"], 3).alias("cx"), F.round(c["y"], 3).alias("cy"), (b["x1"] - b["x0"]).alias("width"), F.round(geo.path_length(F.col("pts")), 3).alias("length"), F.round(geo.ring_area(F.col("pts")), 3).alias("area"), geo.inside_ring(F.col("pts"), c["x"], c["y"]).alias("inside"))
 
 
-@query("profile_town", sql("SELECT 'label' AS \"column\", count(*) - count(label) nulls, count(DISTINCT label) \"distinct\" FROM idents UNION ALL SELECT 'area_id', count(*) - count(area_id), count(DISTINCT area_id) FROM idents"))
+def _profile_sql(source: str, **columns: str) -> str:
+    one = "SELECT '{0}' AS \"column\", CAST(count(*) - count(v) AS BIGINT) nulls, count(DISTINCT v) \"distinct\", CAST(coalesce(sum(CASE WHEN v IS NOT NULL AND c > 1 THEN 1 END), 0) AS BIGINT) repeated FROM (SELECT {1} v, count(*) OVER (PARTITION BY {1}) c FROM {2})"
+    return " UNION ALL ".join(one.format(name, value, source) for name, value in columns.items())
+
+
+@query("profile_town", sql(_profile_sql("idents", label="label", area_id="area_id")))
 def profile_town(spark: SparkSession, d: str) -> DataFrame:
     return report.profile(town_idents(spark, d), ["label", "area_id"])
 
 
+@query("profile_web", WEB + _profile_sql("w", name="n", official_name="o", short_name="s", alt_name="a"))
+def profile_web(spark: SparkSession, d: str) -> DataFrame:
+    """Missing, distinct and repeated labels of pages under each key."""
+    rows = carriers.web(spark, d)
+    keys = ["name", "official_name", "short_name", "alt_name"]
+    return report.profile(rows.select(*[F.col("tags")[k].alias(k) for k in keys]), keys)
+
+
+@query("expand_abbrev_web", WEB + "SELECT object_id, tag_key, array_to_string([CASE lower(w) WHEN 'the' THEN 'that' WHEN 'page' THEN 'sheet' ELSE w END FOR w IN string_split(label, ' ')], ' ') expanded FROM labels")
+def expand_abbrev_web(spark: SparkSession, d: str) -> DataFrame:
+    return labels_web(spark, d).select("object_id", "tag_key", expand(F.col("label"), {"the": "that", "page": "sheet"}).alias("expanded"))
+
+
+@query("rank_forms_town", sql("SELECT label, n, rank() OVER w r, dense_rank() OVER w dr, round(percent_rank() OVER w, 6) pr, ntile(4) OVER (ORDER BY n DESC, label) AS \"quarter\" FROM (SELECT label, count(*) n FROM idents GROUP BY 1) WINDOW w AS (ORDER BY n DESC)"))
+def rank_forms_town(spark: SparkSession, d: str) -> DataFrame:
+    """Ranks of labels by frequency. A rank over all rows needs one order: the table of distinct labels is that much smaller."""
+    w = Window.orderBy(F.col("n").desc())
+    rows = town_idents(spark, d).groupBy("label").agg(F.count(F.lit(1)).alias("n"))
+    return rows.select("label", "n", F.rank().over(w).alias("r"), F.dense_rank().over(w).alias("dr"), F.round(F.percent_rank().over(w), 6).alias("pr"), F.ntile(4).over(Window.orderBy(F.col("n").desc(), "label")).alias("quarter"))
+
+
+@query("approx_top_labels_town")
+def approx_top_labels_town(spark: SparkSession, d: str) -> DataFrame:
+    """Most frequent labels from a sketch of bounded size; ``top_labels_town`` is exact."""
+    return town_idents(spark, d).agg(F.expr("approx_top_k(label, 10, 5000)").alias("top")).select(F.explode("top").alias("t")).select("t.item", "t.count")
+
+
+ALL_LABELS = "SELECT label FROM labels", "SELECT nm FROM areas"
+
+
+@query("label_intersect_all_town", sql(" INTERSECT ALL ".join(ALL_LABELS)))
+def label_intersect_all_town(spark: SparkSession, d: str) -> DataFrame:
+    o = carriers.town(spark, d)[0]
+    return labels_town(spark, d).select("label").intersectAll(o.where("level = 1").select(F.col("tags")["name"].alias("label")))
+
+
+@query("label_union_all_town", sql("SELECT label, count(*) n FROM (" + " UNION ALL ".join(ALL_LABELS) + ") GROUP BY 1"))
+def label_union_all_town(spark: SparkSession, d: str) -> DataFrame:
+    o = carriers.town(spark, d)[0]
+    return labels_town(spark, d).select("label").unionByName(o.where("level = 1").select(F.col("tags")["name"].alias("label"))).groupBy("label").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("sample_town")
+def sample_town(spark: SparkSession, d: str) -> DataFrame:
+    """A Bernoulli sample of stops, and one with its own share for each verdict: a sampling operator."""
+    v = audited(spark, d).verdicts.select("object_id", "verdict")
+    plain = v.sample(0.1, seed=3).withColumn("how", F.lit("bernoulli"))
+    return plain.unionByName(v.sampleBy("verdict", {"OK": 0.02, "CR": 0.1, "ER": 0.5, "MV": 0.5, "DL": 0.5, "GR": 0.5}, seed=3).withColumn("how", F.lit("by_verdict")))
+
+
 @query("degrees_town", sql("SELECT object_id, CAST(count(DISTINCT other) AS BIGINT) degree FROM (SELECT oa object_id, ob other FROM scored WHERE oa <> ob UNION ALL SELECT ob, oa FROM scored WHERE oa <> ob) GROUP BY 1"))
 def degrees_town(spark: SparkSession, d: str) -> DataFrame:
     a = audited(spark, d)
@@ -256,6 +316,19 @@ def edit_lag(spark: SparkSession, d: str) -> DataFrame:
     return edit_table(spark, d).select("event_id", F.lag("action").over(w).alias("prev"), F.lead("action").over(w).alias("next"), F.first_value("action").over(w).alias("first"), F.row_number().over(w).alias("rn"))
 
 
+@query("edit_nth", EDITS + "SELECT event_id, last_value(action) OVER w AS \"last\", nth_value(action, 2) OVER w AS second, first_value(event_id) OVER w AS \"first\" FROM e WINDOW w AS (PARTITION BY object_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
+def edit_nth(spark: SparkSession, d: str) -> DataFrame:
+    w = Window.partitionBy("object_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return edit_table(spark, d).select("event_id", F.last_value("action").over(w).alias("last"), F.nth_value("action", 2).over(w).alias("second"), F.first_value("event_id").over(w).alias("first"))
+
+
+@query("props_variant", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) k, json_type(props) kind FROM events")
+def props_variant(spark: SparkSession, d: str) -> DataFrame:
+    """The same read through a variant value."""
+    v = F.parse_json("props")
+    return L(spark, d, "events", "event_id", "props").select("event_id", F.variant_get(v, "$.k", "bigint").alias("k"), F.when(F.schema_of_variant(v).startswith("OBJECT"), "OBJECT").alias("kind"))
+
+
 @query("running_edits", EDITS + "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) total, count(*) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS 2 PRECEDING) last3 FROM e")
 def running_edits(spark: SparkSession, d: str) -> DataFrame:
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")
@@ -317,10 +390,9 @@ def create_then_retag(spark: SparkSession, d: str) -> DataFrame:
     return incremental.create_then_retag(edit_table(spark, d), "48 hours")
 
 
-@query("dirty_tiles_edits", sql("SELECT DISTINCT CAST(floor(t.x / 1000) AS BIGINT) + dx tx, CAST(floor(t.y / 1000) AS BIGINT) + dy ty FROM (SELECT DISTINCT object_id FROM edits_ WHERE action <> 'none' AND event_id < 20) e JOIN town t ON t.k = e.object_id, (VALUES (-1), (0), (1)) a(dx), (VALUES (-1), (0), (1)) b(dy)", [("edits_", EDITS + "SELECT * FROM e")]))
+@query("dirty_tiles_edits", sql("SELECT DISTINCT CAST(floor(t.x / 1000) AS BIGINT) + dx tx, CAST(floor(t.y / 1000) AS BIGINT) + dy ty FROM (SELECT DISTINCT object_id FROM edits_ WHERE action <> 'none') e JOIN town t ON t.k = e.object_id, (VALUES (-1), (0), (1)) a(dx), (VALUES (-1), (0), (1)) b(dy)", [("edits_", EDITS + "SELECT * FROM e")]))
 def dirty_tiles_edits(spark: SparkSession, d: str) -> DataFrame:
-    edits = edit_table(spark, d).where("event_id < 20")
-    return incremental.dirty_tiles(edits, carriers.town(spark, d)[0], CFG.radius)
+    return incremental.dirty_tiles(edit_table(spark, d), carriers.town(spark, d)[0], CFG.radius)
 
 
 @query("sql_surface_town", sql("SELECT verdict, count(*) n FROM verdicts GROUP BY 1"))

@@ -31,7 +31,7 @@ def town_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
         F.col("p_partkey").alias("k"), F.expr("p_partkey div 4").alias("s"), (F.col("p_partkey") % 4).cast("int").alias("slot"),
         F.col("p_size").alias("d"), F.concat_ws(" ", "p_name", F.lower("p_type")).alias("own_nm"), F.lower("p_brand").alias("brand"),
     )
-    station = p.where("slot = 0").select("s", F.col("d").alias("ad"), F.col("own_nm").alias("nm"))
+    station = p.where("slot = 0").select("s", F.col("d").alias("ad"), F.col("own_nm").alias("nm"), F.col("brand").alias("area_brand"))
     after = station.select((F.col("s") - 1).alias("s"), F.col("ad").alias("next_ad"), F.col("nm").alias("next_nm"))
     rows = p.join(station, "s").join(after, "s", "left").drop("own_nm")
     has = ~F.col("ad").between(11, 20)
@@ -44,7 +44,7 @@ def town_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
     away = (F.col("d") == 7).cast("int")
     return rows.select(
-        "k", "s", "slot", "d", "ad", "nm", "next_nm", "brand", area.alias("area"), planted.alias("planted"),
+        "k", "s", "slot", "d", "ad", "nm", "next_nm", "brand", "area_brand", area.alias("area"), planted.alias("planted"),
         ((F.col("s") % 40) * 700 + (F.col("slot") % 2) * 60 + away * 5000).cast("double").alias("x"),
         (F.expr("s div 40") * 700 + F.expr("slot div 2") * 40 + away * 900000).cast("double").alias("y"),
     )
@@ -59,13 +59,16 @@ def town(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
         F.col("k").alias("object_id"), F.lit(0).alias("level"), F.lit("node").alias("kind"), F.lit("town").alias("extract"),
         _tags(
             public_transport=kind, name=name, short_name=F.when(F.col("d") == 2, F.col("next_nm")),
-            official_name=F.when(F.col("d") == 3, F.concat("nm", F.lit(" stop"))), alt_name=F.when(F.col("d") == 5, F.col("brand")),
+            official_name=F.when((F.col("d") == 3) | F.col("ad").between(36, 37), F.concat("nm", F.lit(" stop"))), alt_name=F.when(F.col("d") == 5, F.col("brand")),
         ).alias("tags"), "x", "y",
     )
-    station = p.where("slot = 0 and not (ad between 11 and 20)").select("s", "ad", "nm", "x", "y")
+    station = p.where("slot = 0 and not (ad between 11 and 20)").select("s", "ad", "nm", "area_brand")
+    # areas with an alternative name, and areas that are named like a platform
+    area_name = F.when(F.col("ad").between(36, 37), F.concat(F.lit("Platform "), (F.col("s") % 9 + 1).cast("string"))).otherwise(F.col("nm"))
+    area_tags = _tags(public_transport=F.lit("stop_area"), name=area_name, alt_name=F.when(F.col("ad").between(31, 33), F.col("area_brand")))
     halves = F.when(F.col("ad").between(21, 23), F.array(2 * F.col("s"), 2 * F.col("s") + 1)).otherwise(F.array(2 * F.col("s")))
-    areas = station.select("s", "ad", "nm", F.explode(halves).alias("a"), ((F.col("s") % 40) * 700).cast("double").alias("x"), (F.expr("s div 40") * 700).cast("double").alias("y"))
-    area_rows = areas.select((F.col("a") + AREA).alias("object_id"), F.lit(1).alias("level"), F.lit("relation").alias("kind"), F.lit("town").alias("extract"), _tags(public_transport=F.lit("stop_area"), name=F.col("nm")).alias("tags"), "x", "y")
+    areas = station.select("s", "ad", area_tags.alias("tags"), F.explode(halves).alias("a"), ((F.col("s") % 40) * 700).cast("double").alias("x"), (F.expr("s div 40") * 700).cast("double").alias("y"))
+    area_rows = areas.select((F.col("a") + AREA).alias("object_id"), F.lit(1).alias("level"), F.lit("relation").alias("kind"), F.lit("town").alias("extract"), "tags", "x", "y")
     in_group = F.col("ad").between(24, 30) | (F.col("ad").between(21, 23) & (F.col("s") % 2 == 0) & (F.col("a") % 2 == 0))
     links = areas.where(in_group).select(F.expr("s div 8").alias("g"), "a", "x", "y")
     groups = links.groupBy("g").agg(F.min("x").alias("x"), F.min("y").alias("y"))
@@ -77,6 +80,21 @@ def town(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     return stops.unionByName(area_rows).unionByName(group_rows), members
 
 
+def town_shapes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Shape of every stop (object_id, geom): one in ten is a triangle around its station, one in ten a line through it, the others points."""
+    at = lambda dx, dy: F.struct((F.col("x") + dx).alias("x"), (F.col("y") + dy).alias("y"))
+    k = F.col("k") % 10
+    kind = F.when(k == 0, "polygon").when(k == 5, "line").otherwise("point")
+    pts = F.when(k == 0, F.array(at(-30, -30), at(200, -10), at(-10, 200))).when(k == 5, F.array(at(-20, 10), at(300, 40))).otherwise(F.array(at(0, 0)))
+    return town_parts(spark, sf_dir).select(F.col("k").alias("object_id"), F.struct(kind.alias("kind"), pts.alias("pts")).alias("geom"))
+
+
+def shaped_town(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    """The town with lines and areas among its stops."""
+    objects, members = town(spark, sf_dir)
+    return objects.join(town_shapes(spark, sf_dir), "object_id", "left"), members
+
+
 def town_truth(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Planted verdict of every stop."""
     return town_parts(spark, sf_dir).select(F.col("k").alias("object_id"), "planted", "d")
@@ -147,10 +165,10 @@ def web(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def text(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Documents as objects; first and second line are labels, language and source the area."""
+    """Documents as objects; first and second line are labels (whole lines), language and source the area."""
     d = load_table(spark, sf_dir, "documents", "doc_id", "text", "lang", "source", "n_chars")
     lines = F.split("text", "\n")
-    head = lambda i: F.nullif(F.substring(F.trim(F.get(lines, F.lit(i))), 1, 40), F.lit(""))
+    head = lambda i: F.nullif(F.trim(F.get(lines, F.lit(i))), F.lit(""))
     step = F.expr("n_chars div 40")
     return d.select(
         F.col("doc_id").alias("object_id"), F.concat("lang", "source").alias("area"), head(0).alias("name"), head(1).alias("alt_name"), F.col("text"),
@@ -170,7 +188,13 @@ ACTIONS = {"signup": "create", "click": "retag", "purchase": "regroup", "error":
 
 
 def edits(events: DataFrame, n_part: int) -> DataFrame:
-    """Edits of stops from the event table (batch or stream)."""
+    """Edits of town stops from the event table (batch or stream); ``target`` is the area that a regroup leads to and whose name a retag gives."""
     action = F.coalesce(*[F.when(F.col("event_type") == k, F.lit(v)) for k, v in ACTIONS.items()])
     k = F.get_json_object("props", "$.k").cast("long")
-    return events.select("event_id", "ts", "user_id", action.alias("action"), F.pmod(F.col("user_id") * 100 + k, F.lit(n_part)).alias("object_id"), k.alias("k"))
+    stop = F.pmod(F.col("user_id") * 100 + k, F.lit(n_part))
+    rows = events.select("event_id", "ts", "user_id", action.alias("action"), stop.alias("object_id"), k.alias("k"))
+    return rows.withColumn("target", F.expr(f"{AREA} + 2 * (object_id div 4)"))
+
+
+#: Carriers with objects and memberships, by name.
+CARRIERS = {"town": town, "metro": metro, "admin": admin, "shaped_town": shaped_town}

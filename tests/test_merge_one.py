@@ -44,10 +44,12 @@ def test_best_pairs_to_the_end():
 
 
 def test_rounds_that_run_out_raise(spark):
-    idents = spark.createDataFrame([(i, f"O{i}", None, False) for i in range(8)], "ident_id long, cluster1 string, area_id long, removed boolean")
+    rows = [(i, f"O{i}", i * 4 + 1, f"O{i}", i * 4 + 1, None, False, False) for i in range(8)]
+    idents = spark.createDataFrame(rows, "ident_id long, cluster0 string, k0 long, cluster1 string, k1 long, area_id long, is_alt boolean, removed boolean")
     pairs = spark.createDataFrame([(i, i + 1, 900_000 + i) for i in (0, 2, 4, 6)], "ia long, ib long, sim long")
     cfg = AuditConfig(merge_policy="one", max_rounds=3)
     with pytest.raises(RuntimeError):
         recluster.merge_clusters(pairs, idents, cfg)
-    names = {r.cluster1: r.cluster_id for r in recluster.merge_by_component(pairs, idents, replace(cfg)).collect()}
-    assert len(set(names.values())) == 4
+    to_end = {r.cluster1: r.cluster_id for r in recluster.merge_clusters(pairs, idents, replace(cfg, max_rounds=None)).collect()}
+    names = {r.cluster1: r.cluster_id for r in recluster.merge_one_by_one(pairs, idents, cfg).collect()}
+    assert len(set(names.values())) == 4 and names == to_end
