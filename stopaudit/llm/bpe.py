@@ -6,7 +6,8 @@ token behind its left neighbour only if the pair is compatible, that is, if merg
 bytes would give the two tokens again. A token that does not fit is replaced by its longest proper
 prefix that is a token; with none left, the position is marked as a dead end and the left neighbour is
 taken back. Every position dies once at most, so the work is linear in the piece. The result is what
-applying the merges in order of rank gives.
+applying the merges in order of rank gives. This rests on merged tokens having ids that rise with their rank, which
+is checked when a file is read.
 
 Defined cases: a null text counts as empty and gives no ids. Repeated rows and null keys are answered
 row by row.
@@ -23,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from stopaudit.llm.common import slices
+from stopaudit.llm.common import by_task, slices, tidy
 from stopaudit.llm.pretokens import pretokens
 
 
@@ -53,13 +54,20 @@ class Vocabulary:
             self.tokens[i] = bytes(letters[c] for c in name) if name not in special else name.encode()
         for name, i in special.items():
             self.tokens[i] = name.encode()
-        self.rank: dict[tuple[int, int], int] = {}
-        self.halves: dict[int, tuple[int, int]] = {}
+        # pairs of tokens are numbers, first * size + second: half the memory of tuples
+        self.size = size
+        self.rank: dict[int, int] = {}
+        self.left, self.right = [-1] * size, [-1] * size
+        before = -1
         for merge in model["merges"]:
             a, b = merge if isinstance(merge, list) else merge.split(" ")
             whole = ids[a + b]
-            self.rank[ids[a], ids[b]] = whole
-            self.halves.setdefault(whole, (ids[a], ids[b]))
+            if whole < before:
+                raise ValueError("merged tokens must have rising ids")
+            before = whole
+            self.rank[ids[a] * size + ids[b]] = whole
+            if self.left[whole] < 0:
+                self.left[whole], self.right[whole] = ids[a], ids[b]
         usable = {t: i for i, t in enumerate(self.tokens) if t and i not in special.values()}
         self.automaton = ahocorasick.Automaton()
         for t, i in usable.items():
@@ -69,33 +77,35 @@ class Vocabulary:
         for t, i in usable.items():
             self.shorter[i] = next((usable[t[:n]] for n in range(len(t) - 1, 0, -1) if t[:n] in usable), -1)
         self.length = [len(t) for t in self.tokens]
-        self.pairs: dict[tuple[int, int], bool] = {}
+        self.pairs: dict[int, bool] = {}
         self.offsets = np.concatenate([[0], np.cumsum(self.length)]).astype(np.int64)
         self.blob = np.frombuffer(b"".join(self.tokens), np.uint8)
+        del spec, model, ids, usable
+        tidy()  # the parsed file is several times the size of the tables
 
     def _compatible(self, a: int, b: int) -> bool:
         """Whether tokens a and b stay apart: no merge across the seam comes before one inside them."""
         bound = 1 << 60  # merges at or above it come too late, for one side is merged further by then
         while True:
-            across = self.rank.get((a, b))
+            across = self.rank.get(a * self.size + b)
             if across is not None and across < bound:
                 return False
-            part_a, part_b = self.halves.get(a), self.halves.get(b)
-            if part_a is None and part_b is None:
+            if self.left[a] < 0 and self.left[b] < 0:
                 return True
             # undo the later of the two merges
-            if part_b is None or (part_a is not None and a > b):
-                bound, a = a, part_a[1]
+            if self.left[b] < 0 or (self.left[a] >= 0 and a > b):
+                bound, a = a, self.right[a]
             else:
-                bound, b = b + 1, part_b[0]
+                bound, b = b + 1, self.left[b]
 
     def compatible(self, a: int, b: int) -> bool:
         """Entry of the pair table, filled as pairs are met."""
-        known = self.pairs.get((a, b))
+        key = a * self.size + b
+        known = self.pairs.get(key)
         if known is None:
             if len(self.pairs) > 150_000:
                 self.pairs.clear()
-            known = self.pairs[a, b] = self._compatible(a, b)
+            known = self.pairs[key] = self._compatible(a, b)
         return known
 
     def encode_piece(self, piece: bytes) -> list[int]:
@@ -199,7 +209,7 @@ def encode_decode(docs: DataFrame, tokenizer_path: str, key: str = "doc_id", tex
                 )
 
     rows = docs.select(F.col(key).cast("long").alias("key"), F.col(text).cast("string").alias("text"))
-    return rows.mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return rows.mapInArrow(by_task(run), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
 
 
 def encode_documents(docs: DataFrame, tokenizer_path: str, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -216,4 +226,4 @@ def encode_documents(docs: DataFrame, tokenizer_path: str, key: str = "doc_id",
                 yield pa.RecordBatch.from_arrays(columns, ["doc_id", "n_tokens", "ids", "decoded_same"])
 
     rows = docs.select(F.col(key).cast("long").alias("key"), F.col(text).cast("string").alias("text"))
-    return rows.mapInArrow(run, "doc_id long, n_tokens long, ids array<int>, decoded_same boolean")
+    return rows.mapInArrow(by_task(run), "doc_id long, n_tokens long, ids array<int>, decoded_same boolean")

@@ -2,15 +2,19 @@
 
 from __future__ import annotations
 
-import re
-import tempfile
+import ctypes
+import gc
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator, Sequence
+from functools import reduce
 
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import MapType, VariantType
+
+from stopaudit.operators.graph import cut, shared_folder
 
 #: Characters that separate words in every contract: blank and tab to carriage return.
 WORD_SEPARATORS = r"[\x20\x09-\x0D]+"
@@ -22,25 +26,6 @@ def load(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFram
     return table.select(*columns) if columns else table
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """The folder every executor sees; only where the cluster names none (tests) one is made."""
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named.rstrip("/")
-    context = spark.sparkContext
-    current = context.getCheckpointDir()
-    if current is None:
-        context.setCheckpointDir(tempfile.mkdtemp(prefix="stopaudit-"))
-        current = context.getCheckpointDir()
-    return current.rstrip("/")
-
-
-def cut(df: DataFrame) -> DataFrame:
-    """Reliable checkpoint: later stages neither recompute the input nor depend on an executor's disk."""
-    shared_folder(df.sparkSession)
-    return df.checkpoint(eager=True)
-
-
 def crc_mod(column: str, modulus: int):
     """crc32 of the decimal text of a key, as the hold-out rules define it."""
     return F.pmod(F.crc32(F.col(column).cast("string").cast("binary")), F.lit(modulus))
@@ -64,9 +49,70 @@ def slices(batch: pa.RecordBatch, column: str, most_bytes: int = 8 << 20) -> Ite
         yield batch.slice(start)
 
 
-def sql_text(source: str) -> str:
-    """Collapse the white space of a query text."""
-    return re.sub(r"\s+", " ", source).strip()
+def text_slices(texts: pa.Array, most_bytes: int = 8 << 20) -> Iterator[pa.Array]:
+    """``slices`` for a single column."""
+    for some in slices(pa.RecordBatch.from_arrays([texts], ["t"]), "t", most_bytes):
+        yield some["t"]
+
+
+def tidy() -> None:
+    """Give back to the system what a task's tables and batches held. Workers outlive their tasks, so it would stay with them."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    if _LIBC is not None:
+        _LIBC.malloc_trim(0)
+
+
+def _libc():
+    try:
+        libc = ctypes.CDLL(None)
+        return libc if hasattr(libc, "malloc_trim") else None
+    except OSError:
+        return None
+
+
+_LIBC = _libc()
+
+
+def by_task(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """A function for ``mapInArrow`` whose memory goes when its task ends."""
+
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(batches)
+        finally:
+            tidy()
+
+    return task
+
+
+def text_function(kind: str, arrow: pa.DataType, prepare: Callable[[], Callable[[list[str | None]], pa.Array]]) -> Callable[[Column | str], Column]:
+    """A column function of texts. ``prepare`` builds a task's tables and returns what turns a list of texts into an array.
+
+    Texts stay in Arrow's buffers; a slice of bounded size at a time becomes Python strings, so that a batch of very
+    long texts costs no more than its bytes.
+    """
+
+    @F.arrow_udf(kind)
+    def function(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        try:
+            work = prepare()
+            for texts in batches:
+                found = [work(some.to_pylist()) for some in text_slices(texts)]
+                yield pa.concat_arrays([pa.array([], arrow), *found])
+            del work
+        finally:
+            tidy()
+
+    return function
+
+
+def own_folder(spark: SparkSession, name: str) -> str:
+    """A new folder's path below the shared one; it goes when the driver ends."""
+    path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
+    folder = spark._jvm.org.apache.hadoop.fs.Path(path)
+    folder.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(folder)
+    return path
 
 
 def store(df: DataFrame, name: str) -> DataFrame:
@@ -74,12 +120,9 @@ def store(df: DataFrame, name: str) -> DataFrame:
 
     For tables too large for ``cut``: columns are compressed and pruned on reading.
     """
-    spark = df.sparkSession
-    path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
+    path = own_folder(df.sparkSession, name)
     df.write.parquet(path)
-    folder = spark._jvm.org.apache.hadoop.fs.Path(path)
-    folder.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(folder)
-    return spark.read.parquet(path)
+    return df.sparkSession.read.parquet(path)
 
 
 def discard(df: DataFrame) -> None:
@@ -90,8 +133,14 @@ def discard(df: DataFrame) -> None:
         folder.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(folder, True)
 
 
-def drop_keys(docs: DataFrame, keys: DataFrame, key: str = "doc_id", most_broadcast: int = 1_000_000) -> DataFrame:
-    """Rows whose key is not among the keys. Up to ``most_broadcast`` keys go to the rows, else both are shuffled."""
-    keys = cut(keys.select(key))
+def drop_keys(docs: DataFrame, keys: DataFrame, on: Sequence[str] = ("doc_id",), most_broadcast: int = 1_000_000) -> DataFrame:
+    """Rows whose key (columns ``on``; null equals null) is not among the keys. Up to ``most_broadcast`` keys go to the rows, else both are shuffled."""
+    keys = cut(keys.select(*[F.col(c).alias(f"gone_{i}") for i, c in enumerate(on)]))
     few = keys.count() <= most_broadcast
-    return docs.join(F.broadcast(keys) if few else keys, key, "left_anti").select(*docs.columns)
+    same = reduce(lambda a, b: a & b, [docs[c].eqNullSafe(keys[f"gone_{i}"]) for i, c in enumerate(on)])
+    return docs.join(F.broadcast(keys) if few else keys, same, "left_anti")
+
+
+def row_number_of(docs: DataFrame) -> Column:
+    """A number that tells rows of one key apart: a hash of all columns that can be hashed. Rows that are equal share it."""
+    return F.xxhash64(*[F.col(f"`{f.name}`") for f in docs.schema.fields if not isinstance(f.dataType, (MapType, VariantType))], F.lit(11))

@@ -34,7 +34,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from stopaudit.llm.common import slices
+from stopaudit.llm.common import by_task, slices, text_function
 
 WORD = re.compile(r"\w+")
 MATCH, MISMATCH, GAP = 2, -1, -1
@@ -214,5 +214,17 @@ def _item_slices(benchmark: DataFrame, least_score: float, most_words: int) -> I
 def find_leaks(docs: DataFrame, benchmark: DataFrame, least_score: float = 0.5, most_words: int = 1_000_000) -> DataFrame:
     """Pairs of documents and test items whose alignment reaches ``least_score``."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    parts = [rows.mapInArrow(_align(items), FOUND) for items in _item_slices(benchmark, least_score, most_words)]
+    parts = [rows.mapInArrow(by_task(_align(items)), FOUND) for items in _item_slices(benchmark, least_score, most_words)]
     return reduce(DataFrame.unionByName, parts) if parts else rows.sparkSession.createDataFrame([], FOUND)
+
+
+def drop_leaks(docs: DataFrame, benchmark: DataFrame, least_score: float = 0.5, most_words: int = 1_000_000) -> DataFrame:
+    """Rows of documents in which no test item is found, as they are; each row is judged by its own text, whatever its key."""
+    for items in _item_slices(benchmark, least_score, most_words):
+        docs = docs.where(~has_leak(items)("text"))
+    return docs
+
+
+def has_leak(items: Items):
+    """Column function: whether a text holds one of the items; null texts hold none."""
+    return text_function("boolean", pa.bool_(), lambda: lambda texts: pa.array([bool(align_document(items.words.of(t), items)) for t in texts], pa.bool_()))

@@ -24,12 +24,11 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from stopaudit.llm.common import crc_mod
+from stopaudit.llm.common import by_task, crc_mod, slices, text_function
 from stopaudit.llm.ngrams import WordScores, letters, word_ngrams
 
 SIZES, BITS = (1, 2, 3, 4), 18
@@ -152,16 +151,14 @@ class LanguageModel:
         return [(self.names[path[a]], " ".join(split[a:b])) for a, b in zip(cuts, cuts[1:])]
 
     def column(self, text: Column | str = "text") -> Column:
-        """Language and score of a text column, in Arrow batches."""
-        model = self
+        """Language and score of a text column."""
+        kind = pa.struct([("lang_pred", pa.string()), ("score", pa.float64())])
 
-        @F.pandas_udf("lang_pred string, score double")
-        def language(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
-            words = model.table()
-            for texts in batches:
-                yield pd.DataFrame(model.predict(texts.tolist(), words), columns=["lang_pred", "score"])
+        def prepare():
+            words = self.table()
+            return lambda texts: pa.array([{"lang_pred": n, "score": s} for n, s in self.predict(texts, words)], kind)
 
-        return language(text)
+        return text_function("lang_pred string, score double", kind, prepare)(text)
 
 
 def fit_language(docs: DataFrame, per_language: int = 1500, hold_out: int = 2, penalty: float = 12.0, smoothing: float = 0.5) -> LanguageModel:
@@ -180,7 +177,7 @@ def fit_language(docs: DataFrame, per_language: int = 1500, hold_out: int = 2, p
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         grams = np.zeros((len(names), 1 << BITS), np.int64)
         scripts = np.zeros((len(names), len(SCRIPTS)), np.int64)
-        for batch in batches:
+        for batch in (some for b in batches for some in slices(b, "text")):
             for lang, text in zip(batch["lang"].to_pylist(), batch["text"].to_pylist(), strict=True):
                 k = number[lang]
                 split = [w for w in text.lower().split() if letters(w)]
@@ -193,7 +190,7 @@ def fit_language(docs: DataFrame, per_language: int = 1500, hold_out: int = 2, p
         k, at = np.nonzero(whole)
         yield pa.RecordBatch.from_arrays([pa.array(k, pa.int32()), pa.array(at, pa.int32()), pa.array(whole[k, at], pa.int64())], ["k", "at", "n"])
 
-    found = sample.mapInArrow(count, "k int, at int, n long").groupBy("k", "at").agg(F.sum("n").alias("n")).toArrow()
+    found = sample.mapInArrow(by_task(count), "k int, at int, n long").groupBy("k", "at").agg(F.sum("n").alias("n")).toArrow()
     whole = np.zeros((len(names), (1 << BITS) + len(SCRIPTS)))
     whole[found["k"].to_numpy(), found["at"].to_numpy()] = found["n"].to_numpy()
     grams, scripts = whole[:, : 1 << BITS], whole[:, 1 << BITS :]

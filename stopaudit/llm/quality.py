@@ -10,7 +10,7 @@ outlier rule is the minimum-covariance-determinant estimate with concentration s
   carries the sums of each bin, so that a step is one pass with partial aggregation; no group is ever
   sorted or gathered. As a bin is taken whole, the subset may exceed three quarters by less than a bin.
 * Starts are deterministic: medians and quartile ranges from histograms, and the same with twice the
-  spread of the shares. The one that ends with the smaller determinant counts.
+  spread of the shares. Steps go on until determinants settle; the start with the smaller one counts.
 * The covariance is scaled so that the median distance is that of the chi-squared law, then
   re-estimated once from the documents within its 97.5 % quantile. A document is rejected beyond
   ``LIMIT``.
@@ -129,7 +129,7 @@ def grouped(points: DataFrame, least: int) -> DataFrame:
 def _spread(fit: DataFrame) -> DataFrame:
     """Median and robust deviation of each variable and group, from histograms."""
     bins = [F.floor(F.col(f"x{i}") * FINE).cast("long") for i in range(P)]
-    tall = fit.select("g", F.posexplode(F.array(*bins)).alias("v", "bin")).groupBy("g", "v", "bin").agg(F.count(F.lit(1)).alias("n"))
+    tall = cut(fit.select("g", F.posexplode(F.array(*bins)).alias("v", "bin")).groupBy("g", "v", "bin").agg(F.count(F.lit(1)).alias("n")))
     order = Window.partitionBy("g", "v")
     upto = F.sum("n").over(order.orderBy("bin")) / F.sum("n").over(order)
     at = lambda q: F.min(F.when(F.col("share") >= q, (F.col("bin") + 0.5) / FINE))
@@ -180,7 +180,8 @@ def _concentrate(fit: DataFrame, params: DataFrame, share: float) -> DataFrame:
     """One concentration step for every group and start; adds the median distance that went into it."""
     keys = ["g", "start"]
     bin_ = F.floor(F.log1p("d2") * FINE).cast("long").alias("bin")
-    bins = _with_distance(fit, params).groupBy(*keys, bin_).agg(*_sums())
+    # bins meet by (group, start, bin) first; only then does a window see the few bins of a group
+    bins = cut(_with_distance(fit, params).groupBy(*keys, bin_).agg(*_sums()))
     order = Window.partitionBy(*keys)
     before = (F.sum("n").over(order.orderBy("bin")) - F.col("n")) / F.sum("n").over(order)
     names = ["n", *[f"t_{i}" for i in range(P)], *[f"t_{i}_{j}" for i, j in PAIRS]]
@@ -193,7 +194,7 @@ def _final(fit: DataFrame, params: DataFrame) -> DataFrame:
     """Scale to the median distance, then estimate once more from the inner documents."""
     bin_ = F.floor(F.log1p("d2") * FINE).cast("long").alias("bin")
     # distances keep their form under scaling: the histogram with sums serves the median and the cut
-    bins = _with_distance(fit, params).groupBy("g", bin_).agg(*_sums())
+    bins = cut(_with_distance(fit, params).groupBy("g", bin_).agg(*_sums()))
     order = Window.partitionBy("g")
     share = F.sum("n").over(order.orderBy("bin")) / F.sum("n").over(order)
     middle = F.expm1((F.min(F.when(F.col("share") >= 0.5, F.col("bin") + 0.5)).over(order)) / FINE)
@@ -203,17 +204,32 @@ def _final(fit: DataFrame, params: DataFrame) -> DataFrame:
     return _triangle(_moments(inner.groupBy("g").agg(*[F.sum(c).alias(c) for c in names]), ["g"]))
 
 
-def fit_outliers(fit: DataFrame, share: float = 0.75, steps: int = 4) -> DataFrame:
-    """Location and Cholesky factor per group, from points with ``g`` and the variables."""
+def fit_outliers(fit: DataFrame, share: float = 0.75, most_steps: int = 12, settled: float = 0.01) -> DataFrame:
+    """Location and Cholesky factor per group, from points with ``g`` and the variables.
+
+    Steps go on until no group's best log-determinant falls by more than ``settled``; a step keeps the better of both
+    estimates of a start, so that whole bins at the cut can never make it worse.
+    """
     spread = _spread(fit)
     starts = F.explode(F.array(F.lit(1.0), F.lit(2.0)))
     base = spread.select("*", starts.alias("wide"))
     variance = lambda i: F.col(f"s{i}") * F.col(f"s{i}") * (F.col("wide") if i >= 2 else F.lit(1.0))
-    params = _triangle(base.select("g", F.col("wide").alias("start"), *[f"m{i}" for i in range(P)], *[(variance(i) if i == j else F.lit(0.0)).alias(f"c_{i}_{j}") for i, j in PAIRS]))
-    for _ in range(steps):
-        params = cut(_concentrate(fit, params, share))
+    first = _triangle(base.select("g", F.col("wide").alias("start"), *[f"m{i}" for i in range(P)], *[(variance(i) if i == j else F.lit(0.0)).alias(f"c_{i}_{j}") for i, j in PAIRS]))
+    params = cut(_concentrate(fit, first, share))
+    for step in range(1, most_steps):
+        now = cut(_concentrate(fit, params, share))
+        both = params.select("g", "start", F.col("logdet").alias("before")).join(now.select("g", "start", "logdet"), ["g", "start"])
+        best = both.groupBy("g").agg((F.min("before") - F.min("logdet")).alias("gain"))
+        gain = best.agg(F.max("gain").alias("m")).first().m
+        columns = [c for c in now.columns if c not in ("g", "start")]
+        better = now.select("g", "start", F.struct(*columns).alias("now")).join(params.select("g", "start", F.struct(*columns).alias("was")), ["g", "start"])
+        chosen = F.when(F.col("now.logdet") <= F.col("was.logdet"), F.col("now")).otherwise(F.col("was"))
+        params = better.select("g", "start", chosen.alias("p")).select("g", "start", "p.*")
+        if gain is None or (step > 1 and gain <= settled):
+            break
+        params = cut(params)
     best = params.withColumn("rank", F.row_number().over(Window.partitionBy("g").orderBy("logdet", "start"))).where("rank = 1").drop("rank", "start", "logdet")
-    return cut(_final(fit, best))
+    return cut(_final(fit, cut(best)))
 
 
 def quality(docs: DataFrame, least: int = 60, limit: float = LIMIT) -> DataFrame:

@@ -29,14 +29,13 @@ from collections.abc import Iterator
 from itertools import combinations
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from stopaudit.llm.common import cut, discard, drop_keys, slices, split_words, store
-from stopaudit.llm.graph import components
+from stopaudit.llm.common import by_task, cut, discard, drop_keys, row_number_of, slices, split_words, store, text_function
+from stopaudit.operators.graph import connected_components as components
 
 FULL = np.uint64(0xFFFFFFFFFFFFFFFF)
 
@@ -89,13 +88,9 @@ def fingerprint(text: str | None, words: int = 3, width: int = 1) -> list[int]:
 
 
 def fingerprint_column(text: Column | str, words: int = 3, width: int = 1) -> Column:
-    """Fingerprints of a text column as arrays of longs, in Arrow batches."""
-
-    @F.pandas_udf("array<long>")
-    def simhash(texts: pd.Series) -> pd.Series:
-        return pd.Series([fingerprint(t, words, width) for t in texts.tolist()])
-
-    return simhash(text)
+    """Fingerprints of a text column as arrays of longs."""
+    kind = pa.list_(pa.int64())
+    return text_function("array<long>", kind, lambda: lambda texts: pa.array([fingerprint(t, words, width) for t in texts], kind))(text)
 
 
 def planes_of(words: np.ndarray, block: np.ndarray, lane: np.ndarray, n_blocks: int, bit: int) -> np.ndarray:
@@ -306,7 +301,7 @@ def similar_links(prints: DataFrame, tables: list[Column], parts: list[Column],
     split = F.array(*[F.xxhash64("bucket", F.lit(i), p) for i, p in enumerate(parts)])
     rows = rows.select("node", F.slice("words", 1, compared).alias("words"), F.explode(F.when(F.col("crowded"), split).otherwise(F.array("bucket"))).alias("bucket"))
     rows = rows.repartition("bucket").sortWithinPartitions("bucket", "node")
-    return rows.mapInArrow(_link_partition(radius, compared), "a long, b long").distinct()
+    return rows.mapInArrow(by_task(_link_partition(radius, compared)), "a long, b long").distinct()
 
 
 def fingerprint_table(docs: DataFrame, words: int = 3, width: int = 1, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -314,67 +309,94 @@ def fingerprint_table(docs: DataFrame, words: int = 3, width: int = 1, key: str
     return docs.select(F.col(key).cast("long").alias("doc_id"), fingerprint_column(F.col(text).cast("string"), words, width).alias("words"))
 
 
-def near_duplicates(prints: DataFrame, radius: int = 3, compared: int = 1, tables: list[Column] | None = None, parts: list[Column] | None = None) -> DataFrame:
-    """Component of every document of a fingerprint table: the smallest key that links reach."""
-    distinct = cut(prints.groupBy("words").agg(F.min("doc_id").alias("node")))
-    named = distinct.where(F.col("node").isNotNull())
-    links = similar_links(named, tables or exact_tables(radius), parts or exact_parts(radius), radius, compared)
-    classes = distinct.join(components(links), "node", "left").select("words", F.coalesce("component", "node").alias("component_id"))
-    return prints.join(classes, "words", "left")
+def linked_prints(prints: DataFrame, radius: int = 3, most: int = 4096) -> DataFrame:
+    """Add ``component_id`` to a table of 64-bit fingerprints (``doc_id``, ``words``): the smallest key that links reach.
+
+    Nodes are the distinct fingerprints themselves, so documents without a key link and are linked like the others.
+    """
+    distinct = cut(prints.groupBy("words").agg(F.min("doc_id").alias("least")).withColumn("node", F.col("words")[0]))
+    parts = components(similar_links(distinct, exact_tables(radius), exact_parts(radius), radius, 1, most))
+    of = cut(distinct.join(parts, "node", "left").select("words", "least", F.coalesce("component", "node").alias("part")))
+    named = of.groupBy("part").agg(F.min("least").alias("component_id"))
+    return prints.join(of.join(named, "part").select("words", "component_id"), "words", "left")
+
+
+PRINTS = "doc_id long, row long, supplier long, node long, check long, words array<long>, bands array<long>, sets binary"
 
 
 def set_prints(docs: DataFrame, words: int, width: int) -> DataFrame:
-    """Per document a digest of its set of shingles (``same``), the set's fingerprint, its bands, and the set as 32-bit hashes."""
+    """Per row (``doc_id``, ``row``) its set of shingles as 32-bit hashes, the set's digest (``node``, ``check``), fingerprint and bands.
+
+    ``supplier`` numbers the rows of the stored table.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names = [c.split()[0] for c in PRINTS.split(", ")]
         for batch in batches:
             for some in slices(batch, "text"):
-                same, prints, bands, sets = [], [], [], []
+                nodes, checks, prints, bands, sets = [], [], [], [], []
                 for text in some["text"].to_pylist():
                     hashes = np.unique(shingle_hashes(text, words))
-                    same.append(xxhash.xxh3_128_hexdigest(hashes.tobytes()))
+                    same = xxhash.xxh3_128_intdigest(hashes.tobytes())
+                    nodes.append((same >> 64) - (1 << 63))
+                    checks.append((same & ((1 << 64) - 1)) - (1 << 63))
                     prints.append(np.array([majority_bits(remix(hashes, r)) for r in range(width)], np.uint64).view(np.int64))
                     bands.append(min_bands(hashes).view(np.int64))
                     sets.append(np.unique((hashes >> np.uint64(32)).astype(np.uint32)).tobytes())
-                yield pa.RecordBatch.from_arrays([some["doc_id"], pa.array(same), pa.array(prints, pa.list_(pa.int64())), pa.array(bands, pa.list_(pa.int64())), pa.array(sets, pa.binary())], ["doc_id", "same", "words", "bands", "sets"])
+                long, lists = pa.int64(), pa.list_(pa.int64())
+                made = [pa.array(nodes, long), pa.array(checks, long), pa.array(prints, lists), pa.array(bands, lists), pa.array(sets, pa.binary())]
+                yield pa.RecordBatch.from_arrays([some["doc_id"], some["row"], some["supplier"], *made], names)
 
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return rows.mapInArrow(run, "doc_id long, same string, words array<long>, bands array<long>, sets binary")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), row_number_of(docs).alias("row"), F.monotonically_increasing_id().alias("supplier"), F.col("text").cast("string").alias("text"))
+    return rows.mapInArrow(by_task(run), PRINTS)
 
 
-def near_links(prints: DataFrame, radius: int, width: int, most: int = 1024, similarity: float | None = None) -> DataFrame:
-    """Links (a, b), b smaller, between nodes (``node``, ``words``, ``bands``) that share a band.
+def near_links(classes: DataFrame, prints: DataFrame, radius: int, width: int, most: int = 1024, similarity: float = 0.8) -> DataFrame:
+    """Links (a, b) between classes (``node``, ``supplier``, ``words``, ``bands``) that share a band and whose sets are alike.
 
     Buckets with more than ``most`` nodes are dealt to blocks by node, and each pair of blocks is a bucket
     of its own; so every pair of nodes still meets in one task, and no task holds more than two blocks.
-    With a similarity, links are verified on the shingle ``sets``; a link between parts of a bucket is always
-    one of a pair that was verified, so components have no others.
+    The fingerprints' distance, over a radius that loses nothing, spares most comparisons of sets; what counts is the
+    similarity of the sets. A link between parts of a bucket is always one of a pair that was verified, so components
+    have no others. Sets are fetched from ``prints`` by supplier, once per class that meets another one.
     """
-    met = prints.select("node", F.explode("bands").alias("bucket"))
+    met = classes.select("node", F.explode("bands").alias("bucket"))
     several = cut(met.groupBy("bucket").count().where(F.col("count") > 1).select("bucket", F.ceil(F.col("count") * 2 / most).cast("int").alias("blocks")))
-    few = several.where(F.col("blocks") > 2).count() <= 200_000
     crowded = several.where(F.col("blocks") > 2)
+    few = crowded.count() <= 200_000
     own = F.pmod(F.xxhash64("node", F.lit(5)), F.col("blocks")).cast("int")
     mates = F.filter(F.sequence(F.lit(0), F.col("blocks") - 1), lambda j: j != F.col("own"))
     pairs = F.transform(mates, lambda j: F.xxhash64("bucket", F.least(j, F.col("own")), F.greatest(j, F.col("own"))))
     rows = met.join(several.select("bucket"), "bucket", "left_semi").join(F.broadcast(crowded) if few else crowded, "bucket", "left")
     rows = rows.withColumn("own", own).select("node", F.explode(F.when(F.col("blocks").isNull(), F.array("bucket")).otherwise(pairs)).alias("bucket"))
-    carried = ["node", "words"] if similarity is None else ["node", "words", "sets"]
-    rows = rows.join(prints.select(*carried), "node").select(*carried, "bucket")
+    asked = rows.groupBy("node").agg(F.collect_set("bucket").alias("buckets"))  # a bounded number of buckets, or of blocks in them
+    asked = cut(classes.select("node", "supplier", "words").join(asked, "node"))
+    rows = prints.select("supplier", "sets").join(asked, "supplier").select("node", "words", "sets", F.explode("buckets").alias("bucket"))
     rows = rows.repartition("bucket").sortWithinPartitions("bucket", "node")
-    return rows.mapInArrow(_link_partition(radius, width, similarity=similarity), "a long, b long").distinct()
+    return rows.mapInArrow(by_task(_link_partition(radius, width, similarity=similarity)), "a long, b long").distinct()
 
 
 def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8, width: int = 4, slack: float = 0.16) -> DataFrame:
-    """Component of every document (``doc_id``, ``component_id``): the smallest key that links reach."""
+    """Rows that a row of their group of near copies stands for (``doc_id``, ``row``), and how the group's rows are numbered.
+
+    Every row takes part, whatever its key. Rows with equal sets of shingles are one class; classes are linked; the row
+    with the smallest key of a group stays, rows without a key come last, and among equal keys the smallest ``row``.
+    """
     prints = store(set_prints(docs, words, width), "prints")
     radius = int(64 * width * (math.acos(2 * similarity / (1 + similarity)) / math.pi + slack))
-    nodes = cut(prints.where(F.col("doc_id").isNotNull()).groupBy("same").agg(F.min("doc_id").alias("node")))
-    named = prints.join(nodes, "same").where("doc_id = node").dropDuplicates(["same"]).select("node", "words", "bands", "sets")
-    classes = nodes.join(components(near_links(named, radius, width, similarity=similarity)), "node", "left").select("same", F.coalesce("component", "node").alias("component_id"))
-    found = cut(prints.select("doc_id", "same").join(classes, "same", "left").select("doc_id", "component_id"))
+    key = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row")
+    classes = prints.groupBy("node").agg(F.min(key).alias("key"), F.min("supplier").alias("supplier"), F.first("words").alias("words"), F.first("bands").alias("bands"), F.min("check").alias("lo"), F.max("check").alias("hi"))
+    clash = F.when(F.col("lo") == F.col("hi"), F.col("supplier")).otherwise(F.raise_error(F.lit("two sets of shingles share a number")).cast("long"))
+    classes = store(classes.select("node", "key", clash.alias("supplier"), "words", "bands"), "classes")
+    groups = classes.select("node", "key").join(components(near_links(classes, prints, radius, width, similarity=similarity)), "node", "left").withColumn("part", F.coalesce("component", "node"))
+    first = groups.groupBy("part").agg(F.min("key").alias("first"))
+    named = groups.join(first, "part").select("node", "first")
+    rows = prints.select("doc_id", "row", "node").join(named, "node")
+    found = cut(rows.where(~key.eqNullSafe(F.col("first"))).select("doc_id", "row").distinct())
+    again = cut(prints.groupBy("doc_id", "row").count().where(F.col("count") > 1).select("doc_id", "row"))
     discard(prints)
-    return found
+    discard(classes)
+    return found.withColumn("again", F.lit(False)).unionByName(again.withColumn("again", F.lit(True)))
 
 
 def drop_near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFrame:
@@ -386,27 +408,24 @@ def drop_near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.
     For shingle sets of that Jaccard similarity, a fingerprint's bit differs with probability
     acos(2s / (1 + s)) / pi. The radius is that share of the bits, and a slack of several deviations, so
     that it only spares comparisons: what counts is the similarity of the sets themselves.
+
+    Defined cases: rows without a key, and rows that share one, are rows of their own: they go if they are near copies of
+    a row that stays, and only then. Of rows equal in every column one stays. Texts without words are copies of each other.
     """
     found = near_copies(docs, words, similarity)
-    kept = drop_keys(docs, found.where((F.col("doc_id") != F.col("component_id"))).select("doc_id").distinct())
-    kept = kept.where(F.col("doc_id").isNotNull()).unionByName(_without_key(kept, found))
-    again = cut(found.groupBy("doc_id").count().where((F.col("count") > 1) & F.col("doc_id").isNotNull()).select("doc_id"))
+    rows = docs.withColumn("row_of_", row_number_of(docs))
+    gone = found.where("not again").select(F.col("doc_id"), F.col("row").alias("row_of_"))
+    kept = drop_keys(rows, gone, ("doc_id", "row_of_"))
+    again = found.where("again").select("doc_id", F.col("row").alias("row_of_"))
     if again.isEmpty():
-        return kept
-    # repeated keys: equal or not, one row of a key stays if its component says so
-    once = kept.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    return drop_keys(kept, again).unionByName(once.select(*kept.columns))
-
-
-def _without_key(docs: DataFrame, found: DataFrame) -> DataFrame:
-    """Rows without a key stay unless all of them have a copy with one."""
-    lost = found.where(F.col("doc_id").isNull()).agg(F.count(F.lit(1)).alias("n"), F.count("component_id").alias("named")).first()
-    rows = docs.where(F.col("doc_id").isNull())
-    return rows if lost.n != lost.named else rows.limit(0)
+        return kept.select(*docs.columns)
+    # rows that are equal in every column: one of them
+    same = kept["doc_id"].eqNullSafe(again["doc_id"]) & (kept["row_of_"] == again["row_of_"])
+    once = kept.join(F.broadcast(again) if again.count() <= 200_000 else again, same, "left_semi").dropDuplicates(["doc_id", "row_of_"])
+    return drop_keys(kept, again, ("doc_id", "row_of_")).unionByName(once).select(*docs.columns)
 
 
 def simhash_components(docs: DataFrame, words: int = 3, radius: int = 3) -> DataFrame:
     """Per document: fingerprint as 16 hexadecimal digits and its component."""
-    prints = cut(fingerprint_table(docs, words))
-    found = near_duplicates(prints, radius)
+    found = linked_prints(cut(fingerprint_table(docs, words)), radius)
     return found.select("doc_id", F.lower(F.lpad(F.hex(F.col("words")[0]), 16, "0")).alias("fingerprint"), "component_id")

@@ -1,5 +1,8 @@
 """Removal of word sequences that occur more than once, by suffix automata over reference shards.
 
+What decides: equal segments are found by their hashes (step 2), and so are windows under anchors with very many distinct
+segments (step 4); the automata (step 3) decide on all others, which are the ends of shared passages and what lies around edits.
+
 A window of ``window`` words is repeated if its sequence starts at another place too, in any document.
 
 1. Anchors. Every window picks the word 12-gram with the smallest hash inside it. Equal windows pick
@@ -34,14 +37,15 @@ import re
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StringType
 
 from stopaudit.llm.automaton import SuffixAutomaton
-from stopaudit.llm.common import slices, split_words, store
+from stopaudit.llm.common import by_task, slices, split_words, store, tidy
 
 GRAM = 12
 BASE = 0x9E3779B97F4A7C15
@@ -64,18 +68,28 @@ class _Hashes(dict):
 class Rolling:
     """Hashes of all stretches of a word sequence from prefix sums of a polynomial modulo 2^64."""
 
-    up, down = np.ones(1, np.uint64), np.ones(1, np.uint64)
+    #: Powers of the base and of its inverse; kept by the worker up to this length, longer texts work out their own.
+    KEPT = 1 << 17
+    powers: tuple[np.ndarray, np.ndarray] | None = None
+
+    @staticmethod
+    def _powers(size: int) -> tuple[np.ndarray, np.ndarray]:
+        found = []
+        for base in (BASE, INVERSE):
+            powers = np.full(size, base, np.uint64)
+            powers[0] = 1
+            found.append(np.cumprod(powers, dtype=np.uint64))
+        return found[0], found[1]
 
     def __init__(self, values: np.ndarray):
         n = len(values) + 1
-        cls = type(self)
-        if len(cls.up) < n:
-            size = 1 << n.bit_length()
-            for name, base in (("up", BASE), ("down", INVERSE)):
-                powers = np.full(size, base, np.uint64)
-                powers[0] = 1
-                setattr(cls, name, np.cumprod(powers, dtype=np.uint64))
-        self.sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(values * cls.down[: n - 1], dtype=np.uint64)])
+        if n > self.KEPT:
+            self.up, down = self._powers(n)
+        else:
+            if Rolling.powers is None:
+                Rolling.powers = self._powers(self.KEPT)
+            self.up, down = Rolling.powers
+        self.sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(values * down[: n - 1], dtype=np.uint64)])
 
     def of(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
         x = (self.sums[end] - self.sums[start]) * self.up[start] + (end - start).astype(np.uint64)
@@ -221,7 +235,7 @@ def _block_rows(window: int):
 
 def crowded_spans(segments: DataFrame, window: int) -> DataFrame:
     """Repeated windows among the segments of crowded anchors, from counts of cores, blocks and single windows."""
-    blocks = store(segments.mapInArrow(_block_rows(window), BLOCKS), "blocks")
+    blocks = store(segments.mapInArrow(by_task(_block_rows(window)), BLOCKS), "blocks")
     place = F.struct("doc", "mark", "start", "size")
     whole = blocks.groupBy("c1", "c2", "w1", "w2").agg(F.sum("weight").alias("n"), F.min(place).alias("place"), F.first("windows").alias("windows"))
     cores = whole.groupBy("c1", "c2").agg(F.sum("n").alias("met")).where(F.col("met") > 1)
@@ -236,7 +250,7 @@ def crowded_spans(segments: DataFrame, window: int) -> DataFrame:
 
 def repeated_spans(docs: DataFrame, window: int = 35, crowd: int = 256, shard_words: int = 20_000) -> DataFrame:
     """Spans (doc, mark, start, size) of the texts (doc, mark, text) that consist of repeated windows."""
-    anchors = store(docs.where(F.col("text").isNotNull()).mapInArrow(_anchor_rows(window), "doc long, mark long, anchor long, segment long, place long"), "anchors")
+    anchors = store(docs.where(F.col("text").isNotNull()).mapInArrow(by_task(_anchor_rows(window)), "doc long, mark long, anchor long, segment long, place long"), "anchors")
     place = F.struct("doc", "mark", "place")
     counted = anchors.groupBy("anchor", "segment").agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("first"))
     groups = counted.groupBy("anchor").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("kinds"), F.sum((F.col("n") == 1).cast("int")).alias("singles")).where(F.col("total") > 1)
@@ -253,11 +267,11 @@ def repeated_spans(docs: DataFrame, window: int = 35, crowd: int = 256, shard_wo
     # texts without a task stay where they are, as long as the keys of the others are few enough to be sent
     keys = tasks.select("doc", "mark")
     asked = docs.join(F.broadcast(keys), ["doc", "mark"], "left_semi") if tasks.count() <= MOST_KEYS else docs
-    needed = store(asked.join(tasks, ["doc", "mark"]).select("doc", "mark", "text", "tasks").dropDuplicates(["doc", "mark"]).mapInArrow(_cut_segments(window), TASKS), "segments")
+    needed = store(asked.join(tasks, ["doc", "mark"]).select("doc", "mark", "text", "tasks").dropDuplicates(["doc", "mark"]).mapInArrow(by_task(_cut_segments(window)), TASKS), "segments")
     columns = ["doc", "mark", "anchor", "start", "weight", "words"]
     routed = needed.where(~F.col("crowded")).select(*columns).repartition("anchor").sortWithinPartitions("anchor")
     spans = "doc long, mark long, start int, size int"
-    matched = routed.mapInArrow(_match_shards(window, shard_words), spans)
+    matched = routed.mapInArrow(by_task(_match_shards(window, shard_words)), spans)
     crowded = crowded_spans(needed.where("crowded").select(*columns), window)
     return whole.unionByName(matched).unionByName(crowded)
 
@@ -302,7 +316,7 @@ def _digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def remove_repeats(docs: DataFrame, window: int = 35, **options) -> DataFrame:
     """Per document: words, words removed, digest of what is kept."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return with_spans(rows, window, **options).select("doc_id", "text", "spans").mapInArrow(_digest, "doc_id long, n_words long, n_removed long, kept_sha256 string")
+    return with_spans(rows, window, **options).select("doc_id", "text", "spans").mapInArrow(by_task(_digest), "doc_id long, n_words long, n_removed long, kept_sha256 string")
 
 
 WORD_RUN = re.compile(rb"[^\x20\x09-\x0D]+[\x20\x09-\x0D]*")
@@ -325,14 +339,25 @@ def cut_repeats(docs: DataFrame, window: int = 35, **options) -> DataFrame:
     A text that is nothing but repeats stays as an empty one.
     """
 
-    @F.pandas_udf("string")
-    def cut_out(texts: pd.Series, spans: pd.Series) -> pd.Series:
-        return pd.Series([t if t is None or s is None else without_spans(t, list(s)) for t, s in zip(texts.tolist(), spans.tolist(), strict=True)], dtype=object)
-
     # other columns travel packed, so that their names cannot clash; the text is shuffled once
     other = [c for c in docs.columns if c not in ("doc_id", "text", "n_chars")]
     packed = docs.select(F.col("doc_id"), F.col("text").cast("string").alias("text"), F.struct(F.lit(0).alias("_"), *other).alias("row"))
     rows = with_spans(packed, window, **options)
-    text = F.when(F.col("spans").isNull(), F.col("text")).otherwise(cut_out("text", "spans"))
-    rows = rows.select("doc_id", text.alias("text"), "row").select("doc_id", "text", F.length("text").cast("long").alias("n_chars"), "row")
+    rows = rows.select("doc_id", _cut_out(F.col("text"), F.col("spans")).alias("text"), "row")
+    rows = rows.select("doc_id", "text", F.length("text").cast("long").alias("n_chars"), "row")
     return rows.select(*[c if c in ("doc_id", "text", "n_chars") else F.col("row")[c].alias(c) for c in docs.columns])
+
+
+@F.arrow_udf(StringType())
+def _cut_out(batches: Iterator[tuple[pa.Array, pa.Array]]) -> Iterator[pa.Array]:
+    """Texts without their spans; only texts that have some are unpacked, a slice of bounded size at a time."""
+    try:
+        for texts, spans in batches:
+            found = []
+            for some in slices(pa.RecordBatch.from_arrays([texts, spans], ["t", "s"]), "t"):
+                cut = pc.is_valid(some["s"])
+                pieces = [without_spans(t, s) if t is not None else None for t, s in zip(some["t"].filter(cut).to_pylist(), some["s"].filter(cut).to_pylist(), strict=True)]
+                found.append(pc.replace_with_mask(some["t"], cut, pa.array(pieces, texts.type)))
+            yield pa.concat_arrays([pa.array([], texts.type), *found])
+    finally:
+        tidy()

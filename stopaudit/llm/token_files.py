@@ -17,7 +17,6 @@ order of their text; the index leads to the first of them and ``runs`` says how
 from __future__ import annotations
 
 import os
-import uuid
 import zlib
 from array import array
 from collections.abc import Callable, Iterator
@@ -27,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from stopaudit.llm.common import shared_folder, slices
+from stopaudit.llm.common import by_task, own_folder, slices
 from stopaudit.llm.pretokens import is_common, pretokens
 
 SHARD_SCHEMA = (
@@ -293,12 +292,12 @@ def digest(spark: SparkSession, path: str) -> DataFrame:
     """Per document, read through the index: start, length and crc32 of its ids as 32-bit integers."""
     crc = lambda ids: zlib.crc32(ids.astype("<u4").tobytes())
     columns = ["start", "width", "keys", "lengths", "payload", "level_cells", "bits", "prints", "ordinals", "runs"]
-    return read_shards(spark, path).select(*columns).mapInArrow(_each_document(crc), "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return read_shards(spark, path).select(*columns).mapInArrow(by_task(_each_document(crc)), "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
 def token_files(docs: DataFrame, tokenizer_path: str, folder: str | None = None, **options) -> DataFrame:
     """Write the shards, read them back, report per document (see ``digest``)."""
     spark = docs.sparkSession
-    path = folder or f"{shared_folder(spark)}/token-files-{uuid.uuid4().hex}"
+    path = folder or own_folder(spark, "token-files")
     write_shards(docs, path, tokenizer_path, **options)
     return digest(spark, path)

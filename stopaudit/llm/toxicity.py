@@ -7,7 +7,9 @@ document. As it is linear, a word's contribution is the sum over its n-grams, so
 one table lookup per word.
 
 Fitted on a bounded sample of labelled documents (``positives`` and ``negatives`` at most, the first by
-key hash); the sample alone is gathered. Scoring covers all documents, whole texts.
+key hash); the sample alone is gathered. Of its n-grams, features are those in ``least_documents`` documents or
+more whose log-count ratio is ``least_z`` standard errors or more from zero; that is a test of evidence, and no number of
+features is set. N-grams are hashed into 2^20 buckets. Scoring covers all documents, whole texts.
 
 Defined cases: null, empty and wordless texts get the score of a text without evidence. Labels that are
 null do not count; repeated labels of one key count as toxic if one says so.
@@ -19,12 +21,11 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from stopaudit.llm.common import crc_mod, cut
+from stopaudit.llm.common import by_task, crc_mod, cut, slices, text_function
 from stopaudit.llm.ngrams import WordScores, word_ngrams
 
 SIZES, BITS = (3, 4, 5, 6), 20
@@ -52,16 +53,13 @@ class ToxicityModel:
         return 1 / (1 + np.exp(-np.clip(out, -40, 40)))
 
     def column(self, text: Column | str = "text") -> Column:
-        """Score of a text column, in Arrow batches."""
-        model = self
+        """Score of a text column."""
 
-        @F.pandas_udf("double")
-        def toxicity(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
-            words = WordScores(model.table(), SIZES, BITS)
-            for texts in batches:
-                yield pd.Series(model.score(texts.tolist(), words))
+        def prepare():
+            words = WordScores(self.table(), SIZES, BITS)
+            return lambda texts: pa.array(self.score(texts, words), pa.float64())
 
-        return toxicity(text)
+        return text_function("double", pa.float64(), prepare)(text)
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, positives: int, negatives: int) -> DataFrame:
@@ -77,9 +75,10 @@ def _presence(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Documents of either label that hold an n-gram, summed over the partition."""
     held = np.zeros((2, 1 << BITS), np.int32)
     for batch in batches:
-        for text, label in zip(batch["text"].to_pylist(), batch["label"].to_pylist(), strict=True):
-            bucket, _ = word_ngrams(sorted(set((text or "").lower().split())), SIZES, BITS)
-            held[label, np.unique(bucket)] += 1
+        for some in slices(batch, "text"):
+            for text, label in zip(some["text"].to_pylist(), some["label"].to_pylist(), strict=True):
+                bucket, _ = word_ngrams(sorted(set((text or "").lower().split())), SIZES, BITS)
+                held[label, np.unique(bucket)] += 1
     at = np.flatnonzero(held.sum(axis=0))
     yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array(held[1, at], pa.int64()), pa.array(held[0, at], pa.int64())], ["bucket", "p", "q"])
 
@@ -120,10 +119,10 @@ def fit_logistic(row: np.ndarray, feature: np.ndarray, value: np.ndarray, label:
     return w[:-1], b
 
 
-def fit_toxicity(docs: DataFrame, labels: DataFrame, positives: int = 3000, negatives: int = 6000, most_features: int = 20_000, least_documents: int = 4, least_z: float = 2.5) -> ToxicityModel:
+def fit_toxicity(docs: DataFrame, labels: DataFrame, positives: int = 3000, negatives: int = 6000, least_documents: int = 4, least_z: float = 2.5) -> ToxicityModel:
     """Fit on the bounded sample; what reaches the driver is bounded by it and by the hash table."""
     sample = cut(labelled_sample(docs, labels, positives, negatives))
-    counts = sample.mapInArrow(_presence, "bucket long, p long, q long").groupBy("bucket").agg(F.sum("p").alias("p"), F.sum("q").alias("q"))
+    counts = sample.mapInArrow(by_task(_presence), "bucket long, p long, q long").groupBy("bucket").agg(F.sum("p").alias("p"), F.sum("q").alias("q"))
     counts = counts.where(F.col("p") + F.col("q") >= least_documents).toArrow()
     bucket, p, q = (counts[c].to_numpy().astype(float) for c in ("bucket", "p", "q"))
     if not len(bucket):
@@ -131,10 +130,10 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, positives: int = 3000, nega
     p, q = p + 1, q + 1
     ratio = np.log(p / p.sum()) - np.log(q / q.sum())
     z = np.abs(ratio) / np.sqrt(1 / p + 1 / q)
-    keep = np.lexsort((bucket, -z))[:most_features]
-    keep = keep[z[keep] >= least_z]
+    keep = np.flatnonzero(z >= least_z)
+    keep = keep[np.lexsort((bucket[keep], -z[keep]))]
     at, ratio = bucket[keep].astype(np.int64), ratio[keep]
-    rows = sample.repartition(8).mapInArrow(_features(at), "label int, f array<int>, v array<float>").toArrow()
+    rows = sample.repartition(8).mapInArrow(by_task(_features(at)), "label int, f array<int>, v array<float>").toArrow()
     label = rows["label"].to_numpy().astype(float)
     lengths = np.array([len(x) for x in rows["f"].to_pylist()], np.int64)
     row = np.repeat(np.arange(len(label)), lengths)

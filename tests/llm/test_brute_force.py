@@ -145,12 +145,15 @@ def test_simhash_query(spark, sf):
 def test_crowded_buckets_are_split_without_loss(spark):
     rows = [(i, [(1 << (i % 3)) ^ (1 << (40 + i % 5)) ^ (i << 20 if i % 7 == 0 else 0)]) for i in range(60)]
     prints = spark.createDataFrame(rows, "doc_id long, words array<long>")
-    distinct = prints.groupBy("words").agg({"doc_id": "min"}).withColumnRenamed("min(doc_id)", "node")
-    tables, parts = simhash.exact_tables(3), simhash.exact_parts(3)
-    from stopaudit.llm.graph import components
+    found = [{(r.doc_id, r.component_id) for r in simhash.linked_prints(prints, 3, most).collect()} for most in (4096, 2)]
+    assert found[0] == found[1] and len({c for _, c in found[0]}) < 60
 
-    found = [{tuple(r) for r in components(simhash.similar_links(distinct, tables, parts, 3, 1, most)).collect()} for most in (4096, 2)]
-    assert found[0] == found[1] and found[0]
+
+def test_prints_without_a_key_link(spark):
+    """0, 7 and 63 differ in three bits each from the next: one component, also where the middle one has no key."""
+    for keys, want in (((1, None, 2), 1), ((None, 4, None), 4), ((None, None, None), None), ((5, 3, None), 3)):
+        prints = spark.createDataFrame([(k, [w]) for k, w in zip(keys, (0, 7, 63), strict=True)], "doc_id long, words array<long>")
+        assert {r.component_id for r in simhash.linked_prints(prints).collect()} == {want}
 
 
 def repeats_by_hand(rows, window=35):
@@ -304,3 +307,91 @@ def test_pipeline(spark, sf):
         assert len(text) <= len(before[key])
     want = {k: n - g for k, n, g, _ in repeats_by_hand(list(before.items()))}
     assert {k: len(t.encode().split()) for k, t in after.items()} == want
+
+
+def test_outlier_fit_against_a_search(spark):
+    """Small groups: the determinant is that of a search from many random starts, and the same points are rejected."""
+    rng = np.random.default_rng(8)
+    rows, truth = [], {}
+    for g in range(4):
+        n = 160 + 20 * g
+        mix = rng.normal(size=(5, 5)) * 0.5 + np.eye(5) * 1.5
+        x = rng.normal(size=(n, 5)) @ mix.T + rng.normal(size=5) * 3
+        bad = rng.random(n) < 0.12
+        x[bad] = x[bad] * 0.2 + rng.normal(size=5) * 40
+        truth[g] = (x, bad)
+        rows += [(f"g{g}", *map(float, v)) for v in x]
+
+    def steps(x, h, subset):
+        last = np.inf
+        for _ in range(60):
+            m, c = x[subset].mean(axis=0), np.cov(x[subset].T, bias=True)
+            det = np.linalg.slogdet(c)[1]
+            if det >= last - 1e-9:
+                return last, subset
+            last = det
+            d = np.einsum("ij,jk,ik->i", x - m, np.linalg.inv(c), x - m)
+            subset = np.argsort(d)[:h]
+        return last, subset
+
+    fit = spark.createDataFrame(rows, "g string, x0 double, x1 double, x2 double, x3 double, x4 double")
+    params = quality.fit_outliers(fit)
+    judged = quality._with_distance(fit, params.drop("logdet")).select("g", *[f"x{i}" for i in range(5)], "d2").collect()
+    for g, (x, bad) in truth.items():
+        h = int(0.75 * len(x))
+        best = min((steps(x, h, rng.choice(len(x), 12, replace=False)) for _ in range(300)), key=lambda r: r[0])
+        # what the engine fitted: its own points within the inner quantile, after one step of reweighting
+        d2 = {tuple(r[f"x{i}"] for i in range(5)): r.d2 for r in judged if r.g == f"g{g}"}
+        ours = np.array([d2[tuple(map(float, v))] for v in x])
+        m, c = x[best[1]].mean(axis=0), np.cov(x[best[1]].T, bias=True)
+        theirs = np.einsum("ij,jk,ik->i", x - m, np.linalg.inv(c), x - m)
+        theirs /= max(np.median(theirs) / quality.MEDIAN, 1.0)
+        assert ((ours > quality.LIMIT) == bad).all() and ((theirs > quality.LIMIT) == bad).mean() > 0.99
+        closest = set(np.argsort(ours)[:h].tolist())
+        assert len(closest & set(best[1].tolist())) / h > 0.93
+
+
+def test_leaks_against_every_alignment(spark, sf):
+    """Every document of the small table aligned with every item: the same pairs and scores."""
+    docs = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect()]
+    items = [(r.item_id, r.text) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
+    number: dict = {}
+    ids = lambda t: np.array([number.setdefault(w, len(number)) for w in decontaminate.WORD.findall((t or "").lower())], np.int64)
+    known = [(k, ids(t)) for k, t in items]
+    want = {}
+    for d, t in docs:
+        words = ids(t)
+        for k, item in known:
+            if len(item) and np.isin(item, words).sum() >= 0.5 * len(item):  # a score of a half needs half of the words
+                score = decontaminate.smith_waterman(item, words)[0] / (2 * len(item))
+                if score >= 0.5:
+                    want[d, k] = round(score, 4)
+    found = decontaminate.find_leaks(spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/benchmark.parquet"))
+    assert {(r.doc_id, r.item_id): r.score for r in found.collect()} == want and want
+
+
+def test_shards_of_the_query_are_minimax(spark, sf):
+    """Largest shard of the query's result: no contiguous cut of the groups, in key order, has a smaller one."""
+    docs = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect()]
+    groups: dict = {}
+    for d, t in docs:
+        first, size = groups.get(t, (d, 0))
+        groups[t] = min(first, d), size + len((t or "").encode()) + 8
+    sizes = [s for _, s in sorted(groups.values())]
+
+    def needed(c):
+        count = load = 0
+        for s in sizes:
+            if not count or load + s > c:
+                count, load = count + 1, 0
+            load += s
+        return count
+
+    low, high = max(sizes), sum(sizes)
+    while low < high:
+        middle = (low + high) // 2
+        low, high = (low, middle) if needed(middle) <= 24 else (middle + 1, high)
+    loads = Counter()
+    for r in shards.minimax_shards(spark.read.parquet(f"{sf}/documents.parquet"), shards=24).collect():
+        loads[r.shard] += r["size"]
+    assert max(loads.values()) <= low and sum(loads.values()) == sum(sizes)

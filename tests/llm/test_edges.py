@@ -4,6 +4,7 @@ import hashlib
 import zlib
 
 import pytest
+from pyspark.sql import functions as F
 
 from stopaudit.llm import bpe, decontaminate, html, language, quality, shards, simhash, substrings, token_files, toxicity
 from stopaudit.llm.queries import byte_vocabulary
@@ -140,3 +141,43 @@ def test_no_rows(spark, docs, labels):
     assert decontaminate.find_leaks(none, spark.createDataFrame([], "item_id long, text string")).count() == 0
     assert toxicity.score_toxicity(none, toxicity.fit_toxicity(none, labels.limit(0))).count() == 0
     assert html.extract_pages(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
+
+
+def test_pipeline_on_odd_rows(spark, docs, labels, tmp_path):
+    """All stages over nulls, blanks, repeats, a long text and clashing columns; then over no rows."""
+    import corpus_pipeline
+
+    items = spark.createDataFrame([(1, "no key here at all"), (2, None)], "item_id long, text string")
+    for folder, table in (("odd", docs), ("none", docs.limit(0))):
+        d = str(tmp_path / folder)
+        table.select("doc_id", "text", "lang", "source", F.col("n_chars").cast("long").alias("n_chars")).write.parquet(f"{d}/documents.parquet")
+        labels.write.parquet(f"{d}/labels.parquet")
+        items.write.parquet(f"{d}/benchmark.parquet")
+        out = corpus_pipeline.run(spark, d)
+        assert out.columns == ["doc_id", "n_tokens", "ids", "decoded_same"] and out.where("not decoded_same").isEmpty()
+        ids = [r.doc_id for r in out.collect()]
+        # equal texts of 6 and 7 are one document, the leak without a key goes, blank texts are one document
+        assert folder == "none" and not ids or ids.count(8) == 1 and 6 in ids and 7 not in ids and 9 in ids and sum(i in (3, 4, 5) for i in ids) == 1
+        assert None not in ids
+    for _, stage in corpus_pipeline.STAGES[:-1]:  # extra columns come through a single stage
+        got = stage(spark, docs, str(tmp_path / "odd"))
+        assert got.columns == docs.columns and got.select("words", "size").distinct().count() <= 1
+
+
+def test_leaks_go_by_row(spark):
+    items = spark.createDataFrame([(1, "the quick brown fox jumps over the lazy dog")], "item_id long, text string")
+    rows = [(1, "well the quick brown fox jumps over the lazy dog ran"), (1, "a clean text of the same key"), (None, "the quick brown fox jumps over the lazy dog"), (None, "clean"), (2, None)]
+    kept = decontaminate.drop_leaks(spark.createDataFrame(rows, "doc_id long, text string"), items)
+    assert sorted(((r.doc_id, r.text) for r in kept.collect()), key=str) == sorted([rows[1], rows[3], rows[4]], key=str)
+
+
+def test_long_pages(spark):
+    """A page of two megabytes goes through like a short one; ties between classes and slots do not matter."""
+    body = " ".join(f"word{i % 997}" for i in range(250_000))
+    rows = [(i, f"http://a.example/{i}", f"<html><body><nav>m</nav><article><h1>T{i}</h1><p>{body if i == 2 else i}</p></article><footer>f</footer></body></html>") for i in range(5)]
+    got = {r.page_id: r.text for r in html.extract_pages(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got[2] == f"T2\n{body}" and got[0] == "T0\n0"
+
+
+def test_cut_repeats_on_no_rows(docs):
+    assert substrings.cut_repeats(docs.limit(0)).count() == 0
