@@ -2,17 +2,19 @@
 
 toxic documents go; of near copies one document stays; passages that repeat are removed from the texts;
 documents with benchmark passages go; the rest is encoded and checked by decoding.
+
+Defined cases: rows are judged one by one, whatever their key, so null and repeated keys neither save nor cost a row. Null texts
+are not toxic, are near copies of each other and of blank texts, hold no passage and give no ids. Columns beyond those of
+documents do not enter. No rows give no rows.
 """
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 
 from stopaudit.llm.bpe import encode_documents
-from stopaudit.llm.common import drop_keys, load, shared_folder
-from stopaudit.llm.decontaminate import find_leaks
+from stopaudit.llm.common import discard, load, store
+from stopaudit.llm.decontaminate import drop_leaks
 from stopaudit.llm.queries import byte_vocabulary
 from stopaudit.llm.simhash import drop_near_duplicates
 from stopaudit.llm.substrings import cut_repeats
@@ -39,8 +41,7 @@ def repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without benchmark passages."""
-    found = find_leaks(docs, load(spark, sf_dir, "benchmark", "item_id", "text"))
-    return drop_keys(docs, found.where("doc_id is not null").select("doc_id").distinct())
+    return drop_leaks(docs, load(spark, sf_dir, "benchmark", "item_id", "text"))
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -55,10 +56,11 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Apply the stages to documents."""
-    folder = f"{shared_folder(spark)}/pipeline-{uuid.uuid4().hex}"
-    docs = load(spark, sf_dir, "documents", *COLUMNS)
-    for i, (_, stage) in enumerate(STAGES):
-        stage(spark, docs, sf_dir).write.parquet(f"{folder}/{i}")
-        docs = spark.read.parquet(f"{folder}/{i}")
+    """Apply the stages to documents; a stage's table goes when the next one is written, the last one when the driver ends."""
+    docs, before = load(spark, sf_dir, "documents", *COLUMNS), None
+    for _, stage in STAGES:
+        docs = store(stage(spark, docs, sf_dir), "pipeline")
+        if before is not None:
+            discard(before)
+        before = docs
     return docs
