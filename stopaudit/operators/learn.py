@@ -14,7 +14,7 @@ from stopaudit.functions.geo import cell_metres
 from stopaudit.operators.features import handed, millionths, pair_features
 
 #: Hashed indicators of shared 3-grams in a feature vector.
-GRAMS = 1024
+GRAMS = 256
 #: Side of the blocks that are held out as a whole, in metres, and one block in how many.
 BLOCK, ONE_IN = 2800.0, 5
 
@@ -66,8 +66,9 @@ def sample_pairs(labelled: DataFrame, neg_ratio: float = 10.0, most: int = 1_000
     return labelled.where(place < F.when(F.col("label") == 1.0, F.lit(share[1.0])).otherwise(F.lit(share[0.0])))
 
 
+#: The forest's trees see a third of the features at a split: with few, the many 3-gram indicators crowd out the others.
 LEARNERS = {
-    "forest": lambda: RandomForestClassifier(numTrees=20, maxDepth=8, seed=7),
+    "forest": lambda: RandomForestClassifier(numTrees=20, maxDepth=8, featureSubsetStrategy="onethird", seed=7),
     "logit": lambda: LogisticRegression(maxIter=30, regParam=1e-4),
     "gbt": lambda: GBTClassifier(maxIter=10, maxDepth=4, seed=7),
     "svm": lambda: LinearSVC(maxIter=20, regParam=1e-3),
