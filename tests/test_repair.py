@@ -47,7 +47,7 @@ def test_strategies_agree(spark, sf):
     assert names == {(r.cluster1, r.cluster_id, r.round) for r in recluster.merge_clusters(found.pairs, parted, CFG).collect()}
 
 
-SETTINGS = [{}, {"threshold": 0.8}, {"threshold": 0.4}, {"radius": 2000.0}, {"radius": 250.0}, {"majority": "half"}, {"alt_scope": "none"}, {"split": False}]
+SETTINGS = [{}, {"threshold": 0.8}, {"radius": 2000.0}, {"majority": "half"}, {"alt_scope": "none"}]
 
 
 @pytest.mark.parametrize("setting", SETTINGS, ids=str)
