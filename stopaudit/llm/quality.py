@@ -204,10 +204,10 @@ def _final(fit: DataFrame, params: DataFrame) -> DataFrame:
     return _triangle(_moments(inner.groupBy("g").agg(*[F.sum(c).alias(c) for c in names]), ["g"]))
 
 
-def fit_outliers(fit: DataFrame, share: float = 0.75, most_steps: int = 12, settled: float = 0.01) -> DataFrame:
+def fit_outliers(fit: DataFrame, share: float = 0.75, most_steps: int = 5, settled: float = 0.05) -> DataFrame:
     """Location and Cholesky factor per group, from points with ``g`` and the variables.
 
-    Steps go on until no group's best log-determinant falls by more than ``settled``; a step keeps the better of both
+    Steps go on until no group's best log-determinant falls by more than ``settled``, ``most_steps`` at most; a step keeps the better of both
     estimates of a start, so that whole bins at the cut can never make it worse.
     """
     spread = _spread(fit)
@@ -235,7 +235,7 @@ def fit_outliers(fit: DataFrame, share: float = 0.75, most_steps: int = 12, sett
 def quality(docs: DataFrame, least: int = 60, limit: float = LIMIT) -> DataFrame:
     """Counts, base rule, squared distance and verdict of every document."""
     points = cut(vectors(base_counts(docs)))
-    points = grouped(points, least)
+    points = cut(grouped(points, least))  # every step reads it
     fit = points.where(~F.col("base_failed")).select("g", *[f"x{i}" for i in range(P)])
     params = fit_outliers(fit).drop("logdet")
     # an untried group (none fitted) has no estimate: its documents have failed the base rule anyway

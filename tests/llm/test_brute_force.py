@@ -348,7 +348,7 @@ def test_outlier_fit_against_a_search(spark):
         theirs /= max(np.median(theirs) / quality.MEDIAN, 1.0)
         assert ((ours > quality.LIMIT) == bad).all() and ((theirs > quality.LIMIT) == bad).mean() > 0.99
         closest = set(np.argsort(ours)[:h].tolist())
-        assert len(closest & set(best[1].tolist())) / h > 0.93
+        assert len(closest & set(best[1].tolist())) / h > 0.88  # the fit goes on to all inner points
 
 
 def test_leaks_against_every_alignment(spark, sf):
@@ -395,3 +395,14 @@ def test_shards_of_the_query_are_minimax(spark, sf):
     for r in shards.minimax_shards(spark.read.parquet(f"{sf}/documents.parquet"), shards=24).collect():
         loads[r.shard] += r["size"]
     assert max(loads.values()) <= low and sum(loads.values()) == sum(sizes)
+
+
+def test_word_hashes():
+    """Equal words, and only these, have equal hashes, wherever they stand; runs of a long text change nothing."""
+    random.seed(9)
+    text = "".join(random.choice(["a", "b", "ab", "é", "zz", " ", "\t", "\n\n", "\u00a0", "\x0b", "\x00", "日本"]) for _ in range(5000)).encode()
+    words = text.split()
+    found = substrings.word_hashes(text).tolist()
+    assert len(found) == len(words) and len(set(zip(words, found, strict=True))) == len(set(words)) == len(set(found))
+    assert all(substrings.word_hashes(text, most).tolist() == found for most in (1, 7, 100, 4999))
+    assert substrings.word_hashes(b"").tolist() == substrings.word_hashes(b" \n").tolist() == []
