@@ -36,7 +36,7 @@ def split_words(text: str | None) -> list[bytes]:
     return text.encode("utf-8", "replace").split() if text else []
 
 
-def slices(batch: pa.RecordBatch, column: str, most_bytes: int = 8 << 20) -> Iterator[pa.RecordBatch]:
+def slices(batch: pa.RecordBatch, column: str, most_bytes: int = 2 << 20) -> Iterator[pa.RecordBatch]:
     """Cut a batch into runs of bounded text size, so that very long texts do not pile up in Python."""
     sizes = pc.binary_length(batch.column(column)).fill_null(0).to_pylist()
     start = total = 0
@@ -49,7 +49,7 @@ def slices(batch: pa.RecordBatch, column: str, most_bytes: int = 8 << 20) -> Ite
         yield batch.slice(start)
 
 
-def text_slices(texts: pa.Array, most_bytes: int = 8 << 20) -> Iterator[pa.Array]:
+def text_slices(texts: pa.Array, most_bytes: int = 2 << 20) -> Iterator[pa.Array]:
     """``slices`` for a single column."""
     for some in slices(pa.RecordBatch.from_arrays([texts], ["t"]), "t", most_bytes):
         yield some["t"]

@@ -39,7 +39,6 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType
@@ -55,16 +54,6 @@ MOST_KEYS = 1_000_000
 PACK = 256  # position = start * PACK + windows of the segment
 
 
-class _Hashes(dict):
-    """64-bit hash of words, worked out once each."""
-
-    def __missing__(self, word: bytes) -> int:
-        if len(self) > 200_000:
-            self.clear()
-        value = self[word] = xxhash.xxh64_intdigest(word, 9)
-        return value
-
-
 class Rolling:
     """Hashes of all stretches of a word sequence from prefix sums of a polynomial modulo 2^64."""
 
@@ -97,8 +86,26 @@ class Rolling:
         return x ^ (x >> np.uint64(29))
 
 
-def word_values(words: list[bytes], hashes: dict) -> np.ndarray:
-    return np.fromiter(map(hashes.__getitem__, words), np.uint64, len(words))
+_SEPARATES = np.zeros(256, bool)
+_SEPARATES[[*range(9, 14), 32]] = True
+_SEPARATOR_BYTES = [bytes([c]) for c in (*range(9, 14), 32)]
+
+
+def word_hashes(raw: bytes, most: int = 1 << 22) -> np.ndarray:
+    """64-bit hashes of the words of a text in UTF-8, worked out on its bytes at once; very long texts in runs that end between words."""
+    found, at = [], 0
+    while True:
+        end = len(raw)
+        if end - at > most:  # the last separator of the run, or the first one behind it where a word is longer
+            end = max(raw.rfind(c, at, at + most) for c in _SEPARATOR_BYTES)
+            if end < 0:
+                end = min((x for c in _SEPARATOR_BYTES if (x := raw.find(c, at + most)) >= 0), default=len(raw))
+        data = np.frombuffer(raw, np.uint8, end - at, at) if end > at else np.zeros(0, np.uint8)
+        edge = np.diff((~_SEPARATES[data]).astype(np.int8), prepend=0, append=0)
+        found.append(Rolling(data.astype(np.uint64) + np.uint64(1)).of(np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)))
+        at = end + 1
+        if at >= len(raw):
+            return np.concatenate(found)
 
 
 def segments(values: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -123,16 +130,15 @@ def anchors_of(rolling: Rolling, n: int, window: int) -> tuple[np.ndarray, np.nd
 
 def _anchor_rows(window: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes = _Hashes()
         for batch in batches:
             for some in slices(batch, "text"):
                 found, row = [], []
                 for i, text in enumerate(some["text"].to_pylist()):
-                    words = split_words(text)
-                    if len(words) >= window:
-                        with np.errstate(over="ignore"):
-                            found.append(segments(word_values(words, hashes), window))
-                        row.append(np.full(len(found[-1][0]), i))
+                    with np.errstate(over="ignore"):
+                        values = word_hashes(text.encode("utf-8", "replace"))
+                        if len(values) >= window:
+                            found.append(segments(values, window))
+                            row.append(np.full(len(found[-1][0]), i))
                 if found:
                     anchor, segment, first, count = (np.concatenate(x) for x in zip(*found, strict=True))
                     at = pa.array(np.concatenate(row))
@@ -203,12 +209,11 @@ def _block_rows(window: int):
     """Blocks of windows of the segments of crowded anchors, with the hashes of their core, of all their words and of each window."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes = _Hashes()
         for batch in batches:
             out: dict[str, list] = {c.split()[0]: [] for c in BLOCKS.split(", ")}
             for doc, mark, anchor, start, weight, text in zip(*(batch[c].to_pylist() for c in ("doc", "mark", "anchor", "start", "weight", "words")), strict=True):
-                values = word_values(text.encode().split(), hashes)
                 with np.errstate(over="ignore"):
+                    values = word_hashes(text.encode())
                     rolls = [Rolling(values), Rolling(values ^ np.uint64(0x5555555555555555))]
                     at = int(anchors_of(rolls[0], len(values), window)[1][0])
                     windows = np.arange(len(values) - window + 1)
