@@ -14,10 +14,13 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from stopaudit.functions.geo import band_columns, band_height, haversine, lat_band, on_plane, planar_distance, shape_distance, tile_of
+from stopaudit.operators.graph import cut
 
 AROUND = [(dx, dy) for dx in (-1, 0, 1) for dy in (-1, 0, 1)]
 #: Own tile and the four neighbours that come after it: every pair of neighbouring tiles once.
 FORWARD = [(0, 0), (1, -1), (1, 0), (1, 1), (0, 1)]
+#: Points in a block of the method ``cross``.
+BLOCK = 2000
 
 
 def _spread(rows: DataFrame, offsets) -> DataFrame:
@@ -49,7 +52,7 @@ def pairs_within(points: DataFrame, radius: float = 1000.0, method: str = "half"
     left = rows.select(F.col("i").alias("ia"), F.col("x").alias("ax"), F.col("y").alias("ay"), F.col("c").alias("ca"), "tx", "ty")
     right = rows.select(F.col("i").alias("ib"), F.col("x").alias("bx"), F.col("y").alias("by"), F.col("c").alias("cb"), "tx", "ty")
     if method == "cross":
-        met = left.drop("tx", "ty").crossJoin(right.drop("tx", "ty")).where("ia < ib")
+        met = _block_pairs(rows, radius)
     elif method == "tile":
         met = _spread(left, AROUND).join(right, ["tx", "ty"]).where("ia < ib")
     elif method == "half":
@@ -60,6 +63,25 @@ def pairs_within(points: DataFrame, radius: float = 1000.0, method: str = "half"
     return _finish(met.withColumn("dist", dist), radius, carry)
 
 
+def _block_pairs(rows: DataFrame, radius: float) -> DataFrame:
+    """All points with all others, block by block and without tiles.
+
+    Points in order of y are dealt into blocks, and every block meets every other. Two blocks whose boxes are farther apart
+    than the radius hold no pair within it and end there; in the others each point is compared with each. Points that
+    all lie together are so compared all with all, a task for each pair of blocks.
+    """
+    tasks = 4 * rows.sparkSession.sparkContext.defaultParallelism
+    dealt = rows.drop("tx", "ty").repartitionByRange(tasks, "y", "x", "i").sortWithinPartitions("y", "x", "i")
+    dealt = cut(dealt.withColumn("block", F.expr(f"monotonically_increasing_id() div {BLOCK}")))  # the numbers must not change between reads
+    boxes = dealt.groupBy("block").agg(*[f(F.nanvl(c, F.lit(None))).alias(f"{c}{n}") for c in "xy" for n, f in ((0, F.min), (1, F.max))])
+    of = lambda e: boxes.select(*[F.col(c).alias(f"{c}_{e}") for c in boxes.columns])
+    gap = lambda c: F.greatest(F.col(f"{c}0_a") - F.col(f"{c}1_b"), F.col(f"{c}0_b") - F.col(f"{c}1_a"), F.lit(0.0))
+    near = cut(of("a").crossJoin(of("b")).where("block_a <= block_b").where((gap("x") <= radius) & (gap("y") <= radius)).select("block_a", "block_b"))
+    end = lambda e: dealt.select(F.col("block").alias(f"block_{e}"), F.col("i").alias(f"i{e}"), F.col("x").alias(f"{e}x"), F.col("y").alias(f"{e}y"), F.col("c").alias(f"c{e}"))
+    deal = lambda e: end(e).join(near, f"block_{e}").repartition(tasks, "block_a", "block_b")
+    return deal("a").join(deal("b"), ["block_a", "block_b"]).where("block_a < block_b or ia < ib")
+
+
 def pairs_lonlat(points: DataFrame, radius: float, key: str = "ident_id", carry: Sequence[str] = ()) -> DataFrame:
     """Pairs on the globe: x is longitude, y latitude, in degrees.
 

@@ -76,6 +76,21 @@ def test_pair_methods_agree(spark, sf):
     assert sets[0] == sets[1] == sets[2] and len(sets[0]) == 2499 and all(a < b for a, b in sets[0])
 
 
+def test_cross_compares_blocks_and_loses_nothing(spark, monkeypatch):
+    from math import hypot, isnan
+
+    monkeypatch.setattr(pairs, "BLOCK", 7)
+    random.seed(11)
+    nan = float("nan")
+    pts = [(i, random.uniform(0, 9000), random.uniform(0, 9000)) for i in range(300)] + [(i, 4000.0, 4000.0) for i in range(300, 340)] + [(340, nan, 4000.0), (341, 4000.0, nan), (342, nan, nan), (343, 4000.0, 9500.0)]
+    got = pairs.pairs_within(spark.createDataFrame(pts, "ident_id long, x double, y double"), 1000.0, "cross")
+    assert "NestedLoop" not in (plan := got._jdf.queryExecution().toString()) and "CartesianProduct" not in plan  # points meet by an equi-join of blocks
+    want = sorted((a[0], b[0]) for a in pts for b in pts if a[0] < b[0] and not isnan(d := hypot(a[1] - b[1], a[2] - b[2])) and d <= 1000)
+    assert sorted((r.ia, r.ib) for r in got.collect()) == want
+    none = spark.createDataFrame([(1, None, 1.0), (2, None, 1.0)], "ident_id long, x double, y double")
+    assert pairs.pairs_within(none, 1000.0, "cross").count() == pairs.pairs_within(none.limit(0), 1000.0, "cross").count() == 0
+
+
 def test_globe_against_brute_force(spark):
     import math
 
