@@ -156,11 +156,13 @@ def calibration_town(spark: SparkSession, d: str) -> DataFrame:
 
 @query("blocking_quality_town", sql("SELECT count(*) pairs, (SELECT count(*) FROM idents) n, round(1 - count(*) / ((SELECT count(*) FROM idents) * ((SELECT count(*) FROM idents) - 1) / 2), 6) reduction, CAST(1 AS DOUBLE) completeness FROM pairs"))
 def blocking_quality_town(spark: SparkSession, d: str) -> DataFrame:
-    idents = town_idents(spark, d)
-    tile, cross = pairs.pairs_within(idents, CFG.radius, "half"), pairs.pairs_within(idents, CFG.radius, "cross")
-    kept = tile.join(cross.select("ia", "ib"), ["ia", "ib"], "left_semi").agg(F.count(F.lit(1)).alias("kept"))
-    n = idents.agg(F.count(F.lit(1)).alias("n"))
-    one = tile.agg(F.count(F.lit(1)).alias("pairs")).crossJoin(n).crossJoin(kept).crossJoin(cross.agg(F.count(F.lit(1)).alias("all")))  # single rows
+    idents = cut(town_idents(spark, d))
+    found = lambda method, *seen: pairs.pairs_within(idents, CFG.radius, method).select("ia", "ib", *[F.lit(n).alias(c) for c, n in zip(("tile", "cross"), seen, strict=True)])
+    # both sets meet in one shuffle
+    rows = found("half", 1, 0).unionByName(found("cross", 0, 1)).groupBy("ia", "ib").agg(F.sum("tile").alias("tile"), F.sum("cross").alias("cross"))
+    total = lambda c: F.coalesce(F.sum(c), F.lit(0))
+    sums = rows.agg(total("tile").alias("pairs"), total(F.when(F.col("cross") > 0, F.col("tile"))).alias("kept"), total("cross").alias("all"))
+    one = sums.crossJoin(idents.agg(F.count(F.lit(1)).alias("n")))  # single rows
     return one.select("pairs", "n", F.round(1 - F.col("pairs") / (F.col("n") * (F.col("n") - 1) / 2), 6).alias("reduction"), (F.col("kept") / F.col("all")).alias("completeness"))
 
 

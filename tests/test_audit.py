@@ -91,6 +91,19 @@ def test_cross_compares_blocks_and_loses_nothing(spark, monkeypatch):
     assert pairs.pairs_within(none, 1000.0, "cross").count() == pairs.pairs_within(none.limit(0), 1000.0, "cross").count() == 0
 
 
+def test_blocking_quality_looks_at_pairs_once_and_sees_losses(spark, sf, monkeypatch):
+    from stopaudit.queries import measures
+
+    got = measures.blocking_quality_town(spark, sf)
+    plan = got._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Join Cross") == 1  # the number of identifiers meets the sums; points and pairs never meet by a nested loop
+    assert got.first().pairs == 2499 and got.first().completeness == 1.0
+    whole = pairs.pairs_within
+    monkeypatch.setattr(pairs, "pairs_within", lambda points, radius, method: whole(points, radius / 2 if method == "half" else radius, method))
+    less = measures.blocking_quality_town(spark, sf).first()
+    assert less.pairs < 2499 and less.completeness == less.pairs / 2499
+
+
 def test_globe_against_brute_force(spark):
     import math
 
