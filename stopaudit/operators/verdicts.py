@@ -107,9 +107,14 @@ def fold_area_moves(verdicts: DataFrame, members: DataFrame, areas: DataFrame |
     both = F.col("from_group").isNotNull() & F.col("to_group").isNotNull()
     action = F.when(both & (F.col("from_group") == F.col("to_group")), "already_grouped").when(F.coalesce("from_group", "to_group").isNull() | both, "merge_or_group").otherwise("join_group")
     rows = known.select("from_area", "to_area", action.alias("action"), F.when(action == "join_group", F.coalesce("from_group", "to_group")).alias("to_group"))
-    rest = verdicts.join(rows.select("from_area"), "from_area", "left_anti").select(*verdicts.columns)
-    withdrawn = verdicts.join(rows.select("from_area"), "from_area", "left_semi").select("object_id", F.lit("OK").alias("verdict"), F.lit(None).cast("long").alias("from_area"), F.lit(None).cast("long").alias("to_area"), F.lit(None).cast("string").alias("proposed"))
-    return rows, rest.unionByName(withdrawn)
+    return rows, without_moves(verdicts, rows)
+
+
+def without_moves(verdicts: DataFrame, area_moves: DataFrame) -> DataFrame:
+    """Verdicts without the single moves of areas that move as a whole."""
+    rest = verdicts.join(area_moves.select("from_area"), "from_area", "left_anti").select(*verdicts.columns)
+    withdrawn = verdicts.join(area_moves.select("from_area"), "from_area", "left_semi").select("object_id", F.lit("OK").alias("verdict"), F.lit(None).cast("long").alias("from_area"), F.lit(None).cast("long").alias("to_area"), F.lit(None).cast("string").alias("proposed"))
+    return rest.unionByName(withdrawn)
 
 
 def unmatched(faulty: DataFrame, dest: DataFrame, pairs: DataFrame, cfg: AuditConfig) -> DataFrame:

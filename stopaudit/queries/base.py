@@ -3,12 +3,11 @@
 from __future__ import annotations
 
 from collections.abc import Callable
-from functools import lru_cache
 
 from pyspark.sql import DataFrame, SparkSession
 
 from stopaudit.config import AuditConfig
-from stopaudit.plans.engine import AuditResult, audit_carrier
+from stopaudit.plans.engine import AuditResult, on_demand
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -29,11 +28,6 @@ def query(name: str, oracle: str | None = None) -> Callable[[Query], Query]:
     return add
 
 
-@lru_cache(maxsize=24)
-def _audit(application: str, spark: SparkSession, sf_dir: str, carrier: str, cfg: AuditConfig) -> AuditResult:
-    return audit_carrier(spark, sf_dir, carrier, cfg)
-
-
 def audited(spark: SparkSession, sf_dir: str, carrier: str = "town", cfg: AuditConfig | None = None) -> AuditResult:
-    """An audit, shared by the queries of one application that look at its tables. bench.py does not use it."""
-    return _audit(spark.sparkContext.applicationId, spark, sf_dir, carrier, cfg or AuditConfig())
+    """The audit behind a query. Every query reads its tables anew: nothing is kept from another one, or from a table since rewritten."""
+    return on_demand(spark, sf_dir, carrier, cfg)

@@ -9,6 +9,7 @@ from stopaudit.functions import geo
 from stopaudit.functions.text import expand, token_sort
 from stopaudit.operators import report
 from stopaudit.operators.graph import connected_components, degrees
+from stopaudit.plans.engine import AuditResult
 from stopaudit.queries.base import audited, query
 from stopaudit.queries.core import CFG, WEB, labels_town, labels_web, town_idents, town_shapes
 from stopaudit.queries.town_sql import GRAMS, sql
@@ -138,10 +139,9 @@ IN0 = "SELECT oa, label_a, ob, label_b FROM scored s JOIN idents a ON a.i = s.ia
 IN1 = "SELECT oa, label_a, ob, label_b FROM scored s JOIN clustered a ON a.i = s.ia JOIN clustered b ON b.i = s.ib WHERE a.cluster_id = b.cluster_id"
 
 
-def _grouped_pairs(spark: SparkSession, d: str, column: str) -> DataFrame:
+def _grouped_pairs(a: AuditResult, column: str) -> DataFrame:
     from stopaudit.queries.core import named
 
-    a = audited(spark, d)
     of = lambda e: a.clustered.select(F.col("ident_id").alias(f"i{e}"), F.col(column).alias(f"c{e}"))
     rows = named(a.pairs.join(of("a"), "ia").join(of("b"), "ib").where("ca = cb").select("ia", "ib", "dist"), a.identifiers)
     return rows.select(F.col("object_a").alias("oa"), "label_a", F.col("object_b").alias("ob"), "label_b")
@@ -149,12 +149,14 @@ def _grouped_pairs(spark: SparkSession, d: str, column: str) -> DataFrame:
 
 @query("kept_pairs_town", sql(f"{IN0} INTERSECT {IN1}"))
 def kept_pairs_town(spark: SparkSession, d: str) -> DataFrame:
-    return _grouped_pairs(spark, d, "cluster0").intersect(_grouped_pairs(spark, d, "cluster_id"))
+    a = audited(spark, d)
+    return _grouped_pairs(a, "cluster0").intersect(_grouped_pairs(a, "cluster_id"))
 
 
 @query("lost_pairs_town", sql(f"{IN0} EXCEPT {IN1}"))
 def lost_pairs_town(spark: SparkSession, d: str) -> DataFrame:
-    return _grouped_pairs(spark, d, "cluster0").exceptAll(_grouped_pairs(spark, d, "cluster_id"))
+    a = audited(spark, d)
+    return _grouped_pairs(a, "cluster0").exceptAll(_grouped_pairs(a, "cluster_id"))
 
 
 @query("label_union_town", sql("SELECT label FROM labels UNION SELECT nm FROM areas"))
