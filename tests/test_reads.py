@@ -6,7 +6,7 @@ from py4j.protocol import Py4JJavaError
 from stopaudit.queries import registry
 
 NAMES = [
-    "alt_rule_town", "changeset_town", "cluster_agreement_town",
+    "alt_rule_town", "changeset_town", "cluster_agreement_town", "cluster_diff_town",
 ]
 
 
