@@ -6,7 +6,7 @@ from py4j.protocol import Py4JJavaError
 from stopaudit.queries import registry
 
 NAMES = [
-    "alt_rule_town", "changeset_town", "cluster_agreement_town", "cluster_diff_town", "cluster_edges_town",
+    "alt_rule_town", "changeset_town", "cluster_agreement_town", "cluster_diff_town", "cluster_edges_town", "clusters_component_town",
 ]
 
 
