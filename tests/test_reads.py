@@ -7,7 +7,7 @@ from stopaudit.queries import registry
 
 NAMES = [
     "alt_rule_town", "changeset_town", "cluster_agreement_town", "cluster_diff_town", "cluster_edges_town", "clusters_component_town",
-    "degrees_town", "er_causes_town", "lost_pairs_town", "merge_join_town",
+    "degrees_town", "er_causes_town", "lost_pairs_town", "merge_join_town", "mg_town",
 ]
 
 
