@@ -17,7 +17,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from stopaudit.config import UNIT, AuditConfig
-from stopaudit.operators.graph import connected_components, cut
+from stopaudit.operators.graph import connected_components, cut, discard, store
 
 #: Strict order of merge candidates: similarity, then the smaller key, then the larger.
 ORDER = ("ca", "cb")
@@ -253,11 +253,13 @@ def matching_edges(pairs: DataFrame, idents: DataFrame, clusters: DataFrame, cfg
     A mean can only reach the threshold if one pair does, and that stays true for sums of clusters. So edges between
     such sets never matter, and a set is merged without looking at the others.
     """
-    sums = cut(cluster_sums(pairs, idents))
+    sums = store(cluster_sums(pairs, idents), "sums")  # where clusters fell apart, as many rows as pairs
     strong = sums.where(F.col("best") >= int(cfg.merge_threshold * UNIT)).select(F.col("x").alias("a"), F.col("y").alias("b"))
     parts = cut(connected_components(strong, MOST_EDGES))
     inner = sums.join(parts.select(F.col("node").alias("x"), F.col("component").alias("part")), "x").join(parts.select(F.col("node").alias("y"), F.col("component").alias("part_y")), "y").where("part = part_y")
-    return cut(inner.select("x", "y", "total", "part")), parts
+    inner = cut(inner.select("x", "y", "total", "part"))
+    discard(sums)
+    return inner, parts
 
 
 def merge_clusters(pairs: DataFrame, idents: DataFrame, cfg: AuditConfig, log: list | None = None, most_clusters: int = MOST_CLUSTERS, most_edges: int = MOST_EDGES) -> DataFrame:

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from stopaudit.config import AuditConfig
 from stopaudit.operators import features, ingest, pairs, recluster, verdicts
-from stopaudit.operators.graph import cut
+from stopaudit.operators.graph import cut, discard, store
 from stopaudit.sources import carriers
 
 
@@ -33,9 +33,11 @@ class AuditResult:
 
     @cached_property
     def pairs(self) -> DataFrame:
-        # read twice, for the distinct label pairs and for the scores
-        near = cut(pairs.identifier_pairs(self.identifiers, self.cfg.radius, self.cfg.tiling, self.cfg.crs))
-        return cut(self.scorer(near, self.identifiers, self.cfg))
+        # the largest tables of an audit, so in compressed columns; the first is read twice, for the distinct label pairs and for the scores
+        near = store(pairs.identifier_pairs(self.identifiers, self.cfg.radius, self.cfg.tiling, self.cfg.crs), "near")
+        scored = store(self.scorer(near, self.identifiers, self.cfg), "scored")
+        discard(near)
+        return scored
 
     @cached_property
     def clustered(self) -> DataFrame:
