@@ -22,6 +22,7 @@ class AuditConfig:
     multi_parent: str = "smallest"  # a stop in several areas: smallest area, or closure of areas that share stops
     tiling: str = "half"  # tile, half, cross
     crs: str = "plane"
+    keep_pairs: bool = True  # else the repair scores pairs as it meets them, where nothing else asks for them
     grids: tuple[tuple[float, float], ...] = field(default=((5000.0, 0.0), (5000.0, 0.5), (50000.0, 0.0), (50000.0, 0.5), (500000.0, 0.0), (500000.0, 0.5)))
 
 

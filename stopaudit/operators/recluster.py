@@ -59,12 +59,12 @@ def good_matches(idents: DataFrame, pairs: DataFrame, threshold: float) -> DataF
     return tall.groupBy("ident_id").agg(F.count(F.lit(1)).alias("good"), F.sum(F.col("alt").cast("int")).alias("good_alt"))
 
 
-def split_outliers(idents: DataFrame, pairs: DataFrame, cfg: AuditConfig) -> DataFrame:
-    """Identifiers with ``removed``, ``cluster1`` and ``k1``: those that fail half or more of their cluster stand alone."""
+def split_outliers(idents: DataFrame, pairs: DataFrame | None, cfg: AuditConfig, good: DataFrame | None = None) -> DataFrame:
+    """Identifiers with ``removed``, ``cluster1`` and ``k1``: those that fail half or more of their cluster stand alone. ``good`` is the result of ``good_matches``, if known."""
     if not cfg.split:
         return idents.select("*", F.lit(False).alias("removed"), F.col("cluster0").alias("cluster1"), F.col("k0").alias("k1"))
     sizes = idents.groupBy("k0").agg(F.count(F.lit(1)).alias("size"), F.sum(F.col("is_alt").cast("int")).alias("alts"))
-    good = good_matches(idents, pairs, cfg.threshold)
+    good = good_matches(idents, pairs, cfg.threshold) if good is None else good
     rows = idents.join(sizes, "k0").join(good, "ident_id", "left").na.fill(0, ["good", "good_alt"])
     others = F.col("size") - 1
     if cfg.alt_scope in ("both", "removal"):  # failed matches with alternative names do not count
@@ -285,9 +285,14 @@ def merge_clusters(pairs: DataFrame, idents: DataFrame, cfg: AuditConfig, log: l
     else:
         nodes = clusters.join(parts.select(F.col("node").alias("k")), "k", "left_semi")
         names = merge_rounds(named_edges(edges, clusters), nodes, cfg)
+    log_rounds(names, log)
+    return names
+
+
+def log_rounds(names: DataFrame, log: list | None) -> None:
+    """Add the number of merges of each round."""
     if log is not None:  # as many rows as there were rounds
         log += [r.n for r in names.where("absorbed is not null").groupBy("absorbed").agg(F.count(F.lit(1)).alias("n")).orderBy("absorbed").collect()] + [0]
-    return names
 
 
 PART = "part long, x long, y long, total long, c string, n long, area long"
@@ -430,6 +435,11 @@ def recluster(idents: DataFrame, pairs: DataFrame, cfg: AuditConfig, log: list |
     pairs = with_clusters(pairs, idents)
     parted = cut(split_outliers(idents, pairs, cfg))
     names = merge_one_by_one(pairs, parted, cfg) if cfg.merge_policy == "one" else merge_clusters(pairs, parted, cfg, log)
+    return with_names(parted, names)
+
+
+def with_names(parted: DataFrame, names: DataFrame) -> DataFrame:
+    """Identifiers with what merges made of their clusters."""
     rows = parted.join(names, "cluster1", "left").withColumns({"cluster_id": F.coalesce("cluster_id", "cluster1"), "round": F.coalesce("round", F.lit(0))})
     # a cluster's key tells its area: the surviving side of every merge keeps both
     area = F.when(F.col("cluster_id").startswith("R"), F.expr("try_cast(substring(cluster_id, 2) as bigint)"))

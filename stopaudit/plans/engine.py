@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from stopaudit.config import AuditConfig
-from stopaudit.operators import features, ingest, pairs, recluster, verdicts
+from stopaudit.operators import crowds, features, ingest, pairs, recluster, verdicts
 from stopaudit.operators.graph import cut, discard, store
 from stopaudit.sources import carriers
 
@@ -29,7 +29,7 @@ class AuditResult:
 
     @cached_property
     def identifiers(self) -> DataFrame:
-        return cut(ingest.build_identifiers(self.objects, self.members, _areas(self.members, self.cfg)))
+        return store(ingest.build_identifiers(self.objects, self.members, _areas(self.members, self.cfg)), "identifiers")
 
     @cached_property
     def pairs(self) -> DataFrame:
@@ -41,7 +41,9 @@ class AuditResult:
 
     @cached_property
     def clustered(self) -> DataFrame:
-        return cut(recluster.recluster(self.identifiers, self.pairs, self.cfg, self.rounds))
+        if not self.cfg.keep_pairs and "pairs" not in self.__dict__ and self.scorer is features.score_rule and crowds.can_repair(self.identifiers, self.cfg):
+            return store(crowds.recluster_crowd(self.identifiers, self.cfg, self.rounds), "clustered")
+        return store(recluster.recluster(self.identifiers, self.pairs, self.cfg, self.rounds), "clustered")
 
     @cached_property
     def dest(self) -> DataFrame:
@@ -50,7 +52,7 @@ class AuditResult:
     @cached_property
     def single(self) -> DataFrame:
         """Verdicts before moves of whole areas are folded."""
-        return cut(verdicts.object_verdicts(self.dest, self.objects.where("level = 0"), self.cfg))
+        return store(verdicts.object_verdicts(self.dest, self.objects.where("level = 0"), self.cfg), "single")
 
     @cached_property
     def area_moves(self) -> DataFrame:
@@ -58,7 +60,7 @@ class AuditResult:
 
     @cached_property
     def verdicts(self) -> DataFrame:
-        return cut(verdicts.without_moves(self.single, self.area_moves))
+        return store(verdicts.without_moves(self.single, self.area_moves), "verdicts")
 
     @cached_property
     def status(self) -> DataFrame:
